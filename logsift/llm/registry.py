@@ -2,15 +2,17 @@
 
 from __future__ import annotations
 
-from . import mixing, url_filter
+from . import decontaminate, mixing, token_files, url_filter
 
 
 def queries() -> dict:
     return {
+        "op2_decontamination": decontaminate.op2_decontamination,
         "op5_url_filters": url_filter.op5_url_filters,
         "op8_mixing": mixing.op8_mixing,
+        "op10_token_files": token_files.op10_token_files,
     }
 
 
 def oracle_sql() -> dict[str, str]:
-    return {"op5_url_filters": url_filter.ORACLE, "op8_mixing": mixing.ORACLE}
+    return {"op2_decontamination": decontaminate.ORACLE, "op5_url_filters": url_filter.ORACLE, "op8_mixing": mixing.ORACLE}
