@@ -2,11 +2,12 @@
 
 from __future__ import annotations
 
-from . import decontaminate, mixing, token_files, url_filter
+from . import decontaminate, fingerprint, mixing, token_files, url_filter
 
 
 def queries() -> dict:
     return {
+        "op1_fingerprints": fingerprint.op1_fingerprints,
         "op2_decontamination": decontaminate.op2_decontamination,
         "op5_url_filters": url_filter.op5_url_filters,
         "op8_mixing": mixing.op8_mixing,
