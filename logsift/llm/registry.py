@@ -2,7 +2,7 @@
 
 from __future__ import annotations
 
-from . import decontaminate, fingerprint, mixing, token_files, url_filter
+from . import decontaminate, fingerprint, mixing, token_files, url_filter, warc
 
 
 def queries() -> dict:
@@ -10,10 +10,11 @@ def queries() -> dict:
         "op1_fingerprints": fingerprint.op1_fingerprints,
         "op2_decontamination": decontaminate.op2_decontamination,
         "op5_url_filters": url_filter.op5_url_filters,
+        "op6_warc": warc.op6_warc,
         "op8_mixing": mixing.op8_mixing,
         "op10_token_files": token_files.op10_token_files,
     }
 
 
 def oracle_sql() -> dict[str, str]:
-    return {"op2_decontamination": decontaminate.ORACLE, "op5_url_filters": url_filter.ORACLE, "op8_mixing": mixing.ORACLE}
+    return {"op2_decontamination": decontaminate.ORACLE, "op5_url_filters": url_filter.ORACLE, "op6_warc": warc.ORACLE, "op8_mixing": mixing.ORACLE}
