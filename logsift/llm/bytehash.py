@@ -83,10 +83,10 @@ class Words:
             if b - a >= width:
                 out.append(np.unique(run[a : b - width + 1]))
             elif b > a:
-                x = np.uint64(b - a)
+                x = np.array([b - a], np.uint64)
                 for k in range(a, b):
-                    x = mix(np.array([x * np.uint64(0x5851F42D4C957F2D) + h[k]], np.uint64))[0]
-                out.append(np.array([x], np.uint64))
+                    x = mix(x * np.uint64(0x5851F42D4C957F2D) + h[k : k + 1])
+                out.append(x)
             else:
                 out.append(np.zeros(0, np.uint64))
         return out

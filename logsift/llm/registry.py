@@ -2,13 +2,14 @@
 
 from __future__ import annotations
 
-from . import decontaminate, fingerprint, mixing, token_files, url_filter, warc
+from . import decontaminate, fingerprint, mixing, near_duplicates, token_files, url_filter, warc
 
 
 def queries() -> dict:
     return {
         "op1_fingerprints": fingerprint.op1_fingerprints,
         "op2_decontamination": decontaminate.op2_decontamination,
+        "op3_near_duplicates": near_duplicates.op3_near_duplicates,
         "op5_url_filters": url_filter.op5_url_filters,
         "op6_warc": warc.op6_warc,
         "op8_mixing": mixing.op8_mixing,
@@ -17,4 +18,4 @@ def queries() -> dict:
 
 
 def oracle_sql() -> dict[str, str]:
-    return {"op2_decontamination": decontaminate.ORACLE, "op5_url_filters": url_filter.ORACLE, "op6_warc": warc.ORACLE, "op8_mixing": mixing.ORACLE}
+    return {"op2_decontamination": decontaminate.ORACLE, "op3_near_duplicates": near_duplicates.ORACLE, "op5_url_filters": url_filter.ORACLE, "op6_warc": warc.ORACLE, "op8_mixing": mixing.ORACLE}
