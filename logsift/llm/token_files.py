@@ -94,6 +94,16 @@ class Encoder(dict):
         return b"".join(map(self.__getitem__, _CHUNK.findall(text))) + self.end
 
 
+_ENCODERS: dict[tuple, Encoder] = {}
+
+
+def encoder_of(path: str, end_id: int) -> Encoder:
+    """One per Python worker: its chunks stay known from task to task."""
+    if (path, end_id) not in _ENCODERS:
+        _ENCODERS[path, end_id] = Encoder(path, end_id)
+    return _ENCODERS[path, end_id]
+
+
 def write(docs: DataFrame, path: str, vocabulary_path: str | None = None, end_id: int = 0) -> DataFrame:
     """Writes the shards of docs below path; returns the manifest, which is stored beside them."""
     vocabulary_path = vocabulary_path or vocabulary()
@@ -110,7 +120,7 @@ def write(docs: DataFrame, path: str, vocabulary_path: str | None = None, end_id
             return
         fs, folder = open_fs(path)
         fs.create_dir(folder, recursive=True)
-        encoder = Encoder(vocabulary_path, end_id)
+        encoder = encoder_of(vocabulary_path, end_id)
         name = f"{folder}/shard-{shard:06d}"
         doc_ids, ends, total = [], [0], 0
 
@@ -166,7 +176,7 @@ READ = "doc_id long, start long, n_tokens long, ids_crc32 long"
 def read(manifest: DataFrame) -> DataFrame:
     """doc_id, start (ids of all documents before it), n_tokens, ids_crc32 of each document in the files."""
     before = F.coalesce(F.sum("n_ids").over(Window.orderBy("shard").rowsBetween(Window.unboundedPreceding, -1)), F.lit(0))
-    placed = manifest.withColumn("start", before).repartition("shard")
+    placed = manifest.withColumn("start", before).repartition(int(manifest.sparkSession.conf.get("spark.sql.shuffle.partitions")), "shard")
 
     def get(batches):
         import pyarrow as pa
