@@ -2,7 +2,7 @@
 
 from __future__ import annotations
 
-from . import decontaminate, fingerprint, mixing, near_duplicates, token_files, url_filter, warc
+from . import decontaminate, fingerprint, lm_score, mixing, near_duplicates, token_files, toxicity, url_filter, warc
 
 
 def queries() -> dict:
@@ -10,8 +10,10 @@ def queries() -> dict:
         "op1_fingerprints": fingerprint.op1_fingerprints,
         "op2_decontamination": decontaminate.op2_decontamination,
         "op3_near_duplicates": near_duplicates.op3_near_duplicates,
+        "op4_toxicity": toxicity.op4_toxicity,
         "op5_url_filters": url_filter.op5_url_filters,
         "op6_warc": warc.op6_warc,
+        "op7_lm_score": lm_score.op7_lm_score,
         "op8_mixing": mixing.op8_mixing,
         "op10_token_files": token_files.op10_token_files,
     }
