@@ -12,13 +12,14 @@ have Jaccard similarity of at least 75 %.
 3. In each band bucket members are paired with its smallest id only. Pairs whose
    sketches are far below 75 % (UNLIKE) are dropped, the others are confirmed on
    their full sets, and linked nodes become components.
-4. A bucket that still holds several components has all its pairs between
-   components looked at, as a join whose condition is the sketch distance, so that
-   no link is lost and pairs inside a group are never made. Survivors are confirmed
-   and added.
+4. In buckets that still hold several components, members meet others by lot in
+   MEETINGS rounds, which are linear in the members; then all pairs between different
+   components are looked at, as a join whose condition is the sketch distance. So no
+   link is lost, and pairs inside a component are never made. Survivors are
+   confirmed and added.
 
 A pair at 75 % shares no band with probability (1 - 0.75**4)**32 < 1e-5, less
-above; a linked pair falls below the sketch limit with less than 1e-9.
+above; a linked pair falls below the sketch limit with about 1e-5 at 75 %, less above.
 
 Null and empty texts, and texts of white space, have an empty set, are linked with
 nothing and are their own component. Rows that repeat a doc_id and text are one
@@ -42,8 +43,10 @@ SHINGLE, PERCENT = 5, 75
 BANDS, ROWS = 32, 4
 SAMPLES = BANDS * ROWS
 SKETCH = 1024
-#: Bits in which two sketches differ at a similarity of one half or less, on average; linked pairs differ in 60 on average, with a deviation of 9.
-UNLIKE = 116
+#: Linked pairs differ in 60 bits on average or fewer, with a deviation of 9; pairs of similarity one half in 113.
+UNLIKE = 100
+#: Rounds in which members of a bucket meet by lot, in places of about SLOT members, before all pairs between its components are looked at.
+MEETINGS, SLOT = 3, 8
 CHUNK = 1 << 18
 
 _RANDOM = np.random.default_rng(75)
@@ -140,6 +143,11 @@ def confirmed(pairs: DataFrame, texts: DataFrame) -> DataFrame:
     return pairs.select("a", "b").join(t, "b").join(u, "a").select("a", "b", "left", "right").mapInArrow(run, "a long, b long")
 
 
+def slot(k: int):
+    """Where a member of a bucket of n is in round k: one of about n / SLOT places."""
+    return F.pmod(F.xxhash64("doc_id", F.lit(k)), F.ceil(F.col("n") / SLOT))
+
+
 def classes(docs: DataFrame) -> DataFrame:
     """doc_id, n_shingles, component_id, kept; one row per row of docs."""
     seen = stored(features(docs), "features")
@@ -163,20 +171,29 @@ def classes(docs: DataFrame) -> DataFrame:
     texts = stored(texts, "texts")
     links = stored(confirmed(stars, texts), "links")
 
-    # what is left: buckets that hold several components
     part = components(links)
-    labelled = members.join(part.withColumnRenamed("id", "doc_id"), "doc_id", "left").select("bucket", "doc_id", F.coalesce("component", "doc_id").alias("component"))
-    mixed = labelled.groupBy("bucket").agg(F.min("component").alias("low"), F.max("component").alias("high")).where("low < high").select("bucket")
-    left = labelled.join(mixed, "bucket", "left_semi").join(sketches.withColumnRenamed("id", "doc_id"), "doc_id")
-    left = stored(left, "mixed")
-    x = left.select("bucket", F.col("doc_id").alias("a"), F.col("component").alias("ca"), F.col("sketch").alias("x"))
-    y = left.select("bucket", F.col("doc_id").alias("b"), F.col("component").alias("cb"), F.col("sketch").alias("y"))
-    across = x.join(y, (x["bucket"] == y["bucket"]) & (F.col("ca") < F.col("cb")) & (differing("x", "y") < UNLIKE))
-    across = across.select(F.least("a", "b").alias("a"), F.greatest("a", "b").alias("b")).distinct()
-    across = across.join(stars, ["a", "b"], "left_anti")
-    more = stored(confirmed(across, texts), "more")
-    if not more.isEmpty():
-        part = components(links.union(more))
+    tested = stars
+    for k in range(MEETINGS + 1):
+        # what is left: members of buckets that hold several components
+        labelled = members.join(part.withColumnRenamed("id", "doc_id"), "doc_id", "left").select("bucket", "doc_id", F.coalesce("component", "doc_id").alias("component"))
+        sizes = labelled.groupBy("bucket").agg(F.min("component").alias("low"), F.max("component").alias("high"), F.count(F.lit(1)).alias("n")).where("low < high").select("bucket", "n")
+        left = stored(labelled.join(sizes, "bucket").join(sketches.withColumnRenamed("id", "doc_id"), "doc_id"), f"mixed{k}")
+        if left.isEmpty():
+            break
+        y = left.select(F.col("bucket").alias("_bucket"), F.col("doc_id").alias("b"), F.col("component").alias("cb"), F.col("sketch").alias("y"), slot(k).alias("_slot"))
+        if k < MEETINGS:
+            # each member meets one other of its bucket, by lot: large groups become one component in a few such rounds
+            y = y.groupBy("_bucket", "_slot").agg(F.min_by(F.struct("b", "cb", "y"), F.xxhash64("b", F.lit(k))).alias("one")).select("_bucket", "_slot", "one.*")
+        x = left.select("bucket", F.col("doc_id").alias("a"), F.col("component").alias("ca"), F.col("sketch").alias("x"), slot(k).alias("slot"))
+        where = (F.col("bucket") == F.col("_bucket")) & (F.col("ca") != F.col("cb")) & (differing("x", "y") < UNLIKE)
+        where = where & (F.col("slot") == F.col("_slot")) if k < MEETINGS else where & (F.col("a") < F.col("b"))
+        met = x.join(y, where).select(F.least("a", "b").alias("a"), F.greatest("a", "b").alias("b")).distinct()
+        met = stored(met.join(tested, ["a", "b"], "left_anti"), f"met{k}")
+        more = stored(confirmed(met, texts), f"links{k}")
+        tested = tested.union(met)
+        if not more.isEmpty():
+            links = links.union(more)
+            part = components(links)
 
     by_key = same.join(part.withColumnRenamed("id", "node"), "node", "left").select("key", F.coalesce("component", "node").alias("component_id"))
     got = seen.select("doc_id", "n_shingles", F.when(F.col("doc_id").isNotNull(), F.col("key")).alias("key")).join(by_key, "key", "left")
