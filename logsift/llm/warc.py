@@ -25,9 +25,11 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 from pyspark.sql.datasource import DataSource, DataSourceReader, EqualTo, In, InputPartition
 
-from .scratch import new_path, open_fs
+from .scratch import new_path, open_fs, stored
 
 MIN_REVISIT = 100
+#: Groups of equal payloads (about 100 bytes each) that are sent to all executors; more are joined by digest.
+BROADCAST_GROUPS = 200_000
 DATE = "2024-01-01T00:00:00Z"
 SCHEMA = "record_type string, record_id string, target_uri string, page_id long, payload_bytes long, payload_digest string, refers_to long, payload binary"
 
@@ -44,7 +46,10 @@ def records(pages: DataFrame) -> DataFrame:
     rows = rows.withColumn("size", F.octet_length("body")).withColumn("digest", F.sha2(F.col("body").cast("binary"), 256))
     # the groups are counted before anything is joined, so a group with a third of all rows is one row here
     groups = rows.where(F.col("size") >= MIN_REVISIT).groupBy("digest").agg(F.min("page_id").alias("first"), F.count(F.lit(1)).alias("n")).where("n > 1").select("digest", "first")
-    rows = rows.join(groups, "digest", "left")
+    groups = stored(groups, "copies")
+    # the payloads stay where they are while the table of groups is small
+    small = groups.count() <= BROADCAST_GROUPS
+    rows = rows.join(F.broadcast(groups) if small else groups, "digest", "left")
     again = F.col("first").isNotNull() & ~F.col("page_id").eqNullSafe(F.col("first"))
     end = "\r\n"
     head = lambda name, value: F.when(value.isNotNull(), F.concat(F.lit(f"{name}: "), value, F.lit(end))).otherwise(F.lit(""))
