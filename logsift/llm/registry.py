@@ -2,7 +2,9 @@
 
 from __future__ import annotations
 
-from . import decontaminate, fingerprint, lm_score, mixing, near_duplicates, token_files, toxicity, url_filter, warc
+import corpus_pipeline
+
+from . import decontaminate, fingerprint, lm_score, mixing, near_duplicates, repeated_text, token_files, toxicity, url_filter, warc
 
 
 def queries() -> dict:
@@ -15,7 +17,9 @@ def queries() -> dict:
         "op6_warc": warc.op6_warc,
         "op7_lm_score": lm_score.op7_lm_score,
         "op8_mixing": mixing.op8_mixing,
+        "op9_repeated_text": repeated_text.op9_repeated_text,
         "op10_token_files": token_files.op10_token_files,
+        "pipeline": corpus_pipeline.run,
     }
 
 
