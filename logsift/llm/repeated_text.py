@@ -15,8 +15,9 @@ are taken together as long as they share their fate:
  whole blocks  starts of one anchor fall into blocks of BLOCK distances. The rank of
                a block is that of all bytes its strings cover; if it repeats, so do
                all of its starts.
- offset LENGTH where blocks of one anchor and distance differ, one of each kind is
-               resolved start by start: the ranks of the LENGTH-byte strings.
+ offset LENGTH where blocks of one anchor and distance, equal in the bytes that all of
+               their strings share, differ as a whole, one of each kind is resolved start
+               by start: the ranks of the LENGTH-byte strings.
 
 Equal texts are one text here; copies of at least LENGTH bytes go whole. Only
 texts that hold a repeated anchor are moved, once.
@@ -140,7 +141,9 @@ def blocks(texts: DataFrame, length: int, gram: int) -> DataFrame:
                 edge = np.flatnonzero(np.concatenate([[True], (keep[1:] != keep[:-1] + 1) | (s.anchor[keep[1:]] != s.anchor[keep[:-1]]) | (group[1:] != group[:-1]) | (s.part[keep[1:]] != s.part[keep[:-1]])]))
                 last = np.concatenate([edge[1:], [len(keep)]]) - 1
                 a, b = keep[edge], keep[last]
-                place = mix(gram_of[a] + mix(group[edge].astype(np.uint64) + np.uint64(3)))
+                # all strings of a block share these bytes: blocks that differ in them have no string in common
+                core = s.anchor[a] - BLOCK * group[edge]
+                place = mix(gram_of[a] + mix(group[edge].astype(np.uint64) + np.uint64(3)) + s.roll.spans(core, core - (BLOCK - 1) + length))
                 kind = mix(s.roll.spans(s.at[a], s.at[b] + length) + mix(distance[edge].astype(np.uint64) + np.uint64(11)))
                 t = s.text[a]
                 yield pa.RecordBatch.from_arrays([pa.array(place.view(np.int64)), pa.array(kind.view(np.int64)), pa.array(k1[t]), pa.array(k2[t]), pa.array(s.offset[a]), pa.array((b - a + 1).astype(np.int32))], names=["place", "kind", "k1", "k2", "first", "n"])
