@@ -49,7 +49,7 @@ UNLIKE = 100
 #: The same for the last round's finer sketches of FINE samples: linked pairs differ in 120 bits of FINE_SKETCH or fewer, with a deviation of 13.
 FINE, FINE_SKETCH, FINE_UNLIKE = 256, 2048, 177
 #: Rounds in which members of a bucket meet by lot, in places of about SLOT members, before all pairs between its components are looked at.
-MEETINGS, SLOT = 3, 8
+MEETINGS, SLOT = 1, 8
 CHUNK = 1 << 18
 
 _RANDOM = np.random.default_rng(75)

@@ -39,7 +39,7 @@ from .bytehash import Rolling, as_bytes, in_runs, mix
 from .scratch import stored
 
 LENGTH, GRAM, BLOCK = 400, 100, 32
-CHUNK, MOST = 1 << 20, 1 << 23
+CHUNK, MOST = 1 << 19, 1 << 22
 _POS = np.uint64((1 << 24) - 1)
 
 

@@ -33,7 +33,7 @@ from pyspark.sql import functions as F
 from .bytehash import Words, as_bytes
 from .near_duplicates import min_hashes
 
-SAMPLE, SAMPLE_CHARS = 2500, 20_000
+SAMPLE, SAMPLE_CHARS = 1200, 10_000
 BASE, EXTRA = 4096, 1500
 STEM = 5
 LEVELS = (3, 4, 5, 6, 8)
