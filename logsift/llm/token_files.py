@@ -37,7 +37,7 @@ from .scratch import new_path, open_fs, stored
 _WHITE = r"\t-\r \x85\xa0\u1680\u2000-\u200a\u2028\u2029\u202f\u205f\u3000"
 _CHUNK = re.compile(rf" ?[^{_WHITE}]+|[{_WHITE}]+(?![^{_WHITE}])|[{_WHITE}]")
 MAGIC = b"LSTOK01\n"
-CACHE = 1_000_000
+CACHE = 700_000
 MANIFEST = "shard int, path string, n_docs long, n_ids long"
 
 

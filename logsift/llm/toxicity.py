@@ -24,6 +24,7 @@ has no label.
 from __future__ import annotations
 
 import math
+import pickle
 from collections import Counter, defaultdict
 
 import numpy as np
@@ -37,7 +38,7 @@ SAMPLE, SAMPLE_CHARS = 1200, 10_000
 BASE, EXTRA = 4096, 1500
 STEM = 5
 LEVELS = (3, 4, 5, 6, 8)
-CACHE = 1_000_000
+CACHE = 300_000
 _MARKS = np.random.default_rng(5).integers(128, 255, 36, dtype=np.uint8).tobytes()
 HEAD, TAIL = _MARKS[:24], _MARKS[24:]
 
@@ -154,9 +155,24 @@ def fit(docs: DataFrame, labels: DataFrame, sample: int = SAMPLE) -> dict:
     for k in (0, 1):
         part = labels.where(F.col("toxic") == k).orderBy(F.xxhash64("doc_id"), "doc_id").limit(sample)
         ids = part if ids is None else ids.union(part)
-    # at most 2 * sample rows
-    rows = docs.select("doc_id", "text").where(F.length("text") <= SAMPLE_CHARS).join(F.broadcast(ids), "doc_id").orderBy(F.xxhash64("doc_id"), "doc_id").collect()
-    both = [distinct_texts([r["text"].encode() for r in rows if r["toxic"] == k]) for k in (0, 1)]
+    rows = docs.select("doc_id", "text").where(F.length("text") <= SAMPLE_CHARS).join(F.broadcast(ids), "doc_id")
+    rows = rows.select(F.xxhash64("doc_id").alias("h"), F.col("doc_id").cast("string").alias("id"), "text", "toxic")
+
+    def learn(batches):
+        import pyarrow as pa
+
+        seen = sorted(r for b in batches for r in zip(*(b.column(c).to_pylist() for c in ("h", "id", "text", "toxic"))))
+        model = learnt([[t.encode() for _, _, t, y in seen if y == k] for k in (0, 1)], share)
+        yield pa.RecordBatch.from_arrays([pa.array([pickle.dumps(model)])], names=["model"])
+
+    # at most 2 * sample rows, in one task; the driver gets the dictionaries and a few weights
+    got = rows.coalesce(1).mapInArrow(learn, "model binary").collect()
+    return pickle.loads(bytes(got[0]["model"])) if got else {"share": share}
+
+
+def learnt(texts: list[list[bytes]], share: float) -> dict:
+    """The model of ordinary texts [0] and toxic texts [1]."""
+    both = [distinct_texts(x) for x in texts]
     if not both[0] or not both[1]:
         return {"share": share}
     cut = [x[: max(1, len(x) * 3 // 5)] for x in both]
