@@ -107,7 +107,7 @@ class WarcReader(DataSourceReader):
                 total = 0
             packed[-1].append(x.base_name)
             total += x.size
-        return [Piece([f"{self.path.rstrip('/')}/{n}" for n in p]) for p in packed if p]
+        return [Piece([f"{self.path.rstrip('/')}/{n}" for n in p]) for p in packed]  # at least one, if empty
 
     def read(self, partition):
         for name in partition.files:
