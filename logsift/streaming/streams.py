@@ -29,10 +29,10 @@ def error_counts(log: DataFrame, delay: str = "10 minutes") -> DataFrame:
     return got.select(F.col("window.start").alias("start"), "sym", "n")
 
 
-def tupling(log: DataFrame, eps_us: int, delay: str = "10 minutes") -> DataFrame:
-    """start_us, n of each tuple. The session window joins at its gap, so the gap is a microsecond less than eps."""
-    got = log.withWatermark("at", delay).groupBy(F.session_window("at", F.lit(f"{eps_us - 1} microseconds"))).agg(F.min("ts_us").alias("start_us"), F.count(F.lit(1)).alias("n"))
-    return got.select("start_us", "n")
+def tupling(log: DataFrame, eps_us: int, key: str, delay: str = "10 minutes") -> DataFrame:
+    """key, start_us, n of each tuple of a key (the system a log is of). The session window joins at its gap, so the gap is a microsecond less than eps."""
+    got = log.withWatermark("at", delay).groupBy(key, F.session_window("at", F.lit(f"{eps_us - 1} microseconds"))).agg(F.min("ts_us").alias("start_us"), F.count(F.lit(1)).alias("n"))
+    return got.select(key, "start_us", "n")
 
 
 def dedupe(log: DataFrame, keys: list[str], delay: str = "10 minutes") -> DataFrame:
@@ -44,11 +44,11 @@ def stamped(log: DataFrame, ids: DataFrame, masked: str = "masked") -> DataFrame
     return log.join(F.broadcast(ids.select(masked, "error_id")), masked, "left")
 
 
-def matched(warnings: DataFrame, failures: DataFrame, lead_s: int, period_s: int, delay: str = "10 minutes") -> DataFrame:
-    """warning_id, failure_id of warnings at `at` with a failure (failed_at) within (at + lead, at + lead + period]."""
+def matched(warnings: DataFrame, failures: DataFrame, key: str, lead_s: int, period_s: int, delay: str = "10 minutes") -> DataFrame:
+    """warning_id, failure_id of warnings at `at` with a failure (failed_at) of the same key within (at + lead, at + lead + period]."""
     w = warnings.withWatermark("at", delay)
     f = failures.withWatermark("failed_at", delay)
-    near = F.expr(f"failed_at > at + interval {lead_s} seconds and failed_at <= at + interval {lead_s + period_s} seconds")
+    near = (w[key] == f[key]) & F.expr(f"failed_at > at + interval {lead_s} seconds and failed_at <= at + interval {lead_s + period_s} seconds")
     return w.join(f, near).select("warning_id", "failure_id")
 
 
