@@ -13,9 +13,9 @@ have Jaccard similarity of at least 75 %.
    sketches are far below 75 % (UNLIKE) are dropped, the others are confirmed on
    their full sets, and linked nodes become components.
 4. In buckets that still hold several components, members meet others by lot in
-   MEETINGS rounds, which are linear in the members; then all pairs between different
+   MEETINGS round, which are linear in the members; then all pairs between different
    components are looked at, as a join whose condition is the sketch distance and
-   the bound that shingles found in one text only put on a similarity. So no link is
+   an upper bound of the similarity from bit maps of the whole sets. So no link is
    lost, and pairs inside a component are never made. Survivors are confirmed and
    added.
 
@@ -46,32 +46,37 @@ SAMPLES = BANDS * ROWS
 SKETCH = 1024
 #: Linked pairs differ in 60 bits on average or fewer, with a deviation of 9; pairs of similarity one half in 113.
 UNLIKE = 100
-#: The same for the last round's finer sketches of FINE samples: linked pairs differ in 120 bits of FINE_SKETCH or fewer, with a deviation of 13.
-FINE, FINE_SKETCH, FINE_UNLIKE = 256, 2048, 177
+#: Bits of the maps of whole sets that bound a similarity in the last round.
+MAP = 2048
 #: Rounds in which members of a bucket meet by lot, in places of about SLOT members, before all pairs between its components are looked at.
 MEETINGS, SLOT = 1, 8
 CHUNK = 1 << 18
 
 _RANDOM = np.random.default_rng(75)
-_FLIP = _RANDOM.integers(1, 2**63, FINE, dtype=np.uint64)
-_TIMES = _RANDOM.integers(1, 2**63, FINE, dtype=np.uint64) | np.uint64(1)
-_ORDER = np.arange(FINE, dtype=np.uint64) * np.uint64(0x9E3779B97F4A7C15)
+_FLIP = _RANDOM.integers(1, 2**63, SAMPLES, dtype=np.uint64)
+_TIMES = _RANDOM.integers(1, 2**63, SAMPLES, dtype=np.uint64) | np.uint64(1)
+_ORDER = np.arange(SAMPLES, dtype=np.uint64) * np.uint64(0x9E3779B97F4A7C15)
 
 FEATURES = "doc_id long, n_shingles long, key binary, bands array<long>, sketch array<long>"
 
 
-def min_hashes(shingles: np.ndarray, samples: int = SAMPLES) -> np.ndarray:
-    out = np.full(samples, np.iinfo(np.uint64).max, np.uint64)
+def min_hashes(shingles: np.ndarray) -> np.ndarray:
+    out = np.full(SAMPLES, np.iinfo(np.uint64).max, np.uint64)
     for a in range(0, len(shingles), 4096):
-        x = (shingles[a : a + 4096][None, :] ^ _FLIP[:samples, None]) * _TIMES[:samples, None]
+        x = (shingles[a : a + 4096][None, :] ^ _FLIP[:, None]) * _TIMES[:, None]
         np.minimum(out, x.min(axis=1), out=out)
     return out
 
 
-def odd_sketch(samples: np.ndarray, bits: int = SKETCH) -> np.ndarray:
-    """Parity bits as signed 64-bit integers."""
-    bit = (mix(samples + _ORDER[: len(samples)]) % np.uint64(bits)).astype(np.int64)
-    return np.packbits(np.bincount(bit, minlength=bits) & 1).view(np.int64)
+def odd_sketch(samples: np.ndarray) -> np.ndarray:
+    """SKETCH parity bits as signed 64-bit integers."""
+    bit = (mix(samples + _ORDER) % np.uint64(SKETCH)).astype(np.int64)
+    return np.packbits(np.bincount(bit, minlength=SKETCH) & 1).view(np.int64)
+
+
+def bit_map(shingles: np.ndarray) -> np.ndarray:
+    """MAP bits, set where any shingle falls."""
+    return np.packbits(np.bincount((shingles % np.uint64(MAP)).astype(np.int64), minlength=MAP) > 0).view(np.int64)
 
 
 def estimate(differing: float) -> float:
@@ -111,9 +116,15 @@ def features(docs: DataFrame) -> DataFrame:
     return docs.select(F.col("doc_id").cast("long").alias("doc_id"), "text").mapInArrow(run, FEATURES)
 
 
-def differing(x: str, y: str, bits: int = SKETCH):
+def differing(x: str, y: str):
     """Bits in which two sketch columns differ."""
-    return F.expr("+".join(f"bit_count({x}[{k}] ^ {y}[{k}])" for k in range(bits // 64)))
+    return F.expr("+".join(f"bit_count({x}[{k}] ^ {y}[{k}])" for k in range(SKETCH // 64)))
+
+
+def may_reach(nx: str, x: str, ny: str, y: str):
+    """Whether two sets of nx and ny shingles with bit maps x and y can be similar enough. A bit that only one map has is a shingle that only one set has, so no linked pair is turned away."""
+    only = lambda a, b: F.expr(f"aggregate(zip_with({a}, {b}, (p, q) -> bit_count(p & ~q)), 0, (s, v) -> s + v)")
+    return 100 * (F.col(nx) - only(x, y)) >= PERCENT * (F.col(nx) + only(y, x))
 
 
 def confirmed(pairs: DataFrame, texts: DataFrame) -> DataFrame:
@@ -146,28 +157,17 @@ def confirmed(pairs: DataFrame, texts: DataFrame) -> DataFrame:
     return pairs.select("a", "b").join(t, "b").join(u, "a").select("a", "b", "left", "right").mapInArrow(run, "a long, b long")
 
 
-def alone_in(texts: DataFrame) -> DataFrame:
-    """doc_id, alone: how many shingles of its set occur in no other of these texts (they bound its similarity to any of them), fine: its finer sketch."""
+def bit_maps(texts: DataFrame) -> DataFrame:
+    """doc_id, bits of the set of each text."""
 
     def run(batches):
         import pyarrow as pa
 
         for batch in batches:
             sets = Words(as_bytes(batch.column("text"))).shingles(SHINGLE)
-            h = np.concatenate([*sets, np.zeros(0, np.uint64)]).view(np.int64)
-            yield pa.RecordBatch.from_arrays([pa.array(np.repeat(np.asarray(batch.column("doc_id")), [len(x) for x in sets])), pa.array(h)], names=["doc_id", "h"])
-
-    def sketch(batches):
-        import pyarrow as pa
-
-        for batch in batches:
-            sets = Words(as_bytes(batch.column("text"))).shingles(SHINGLE)
-            yield pa.RecordBatch.from_arrays([batch.column("doc_id"), pa.array([odd_sketch(min_hashes(x, FINE), FINE_SKETCH) for x in sets], pa.list_(pa.int64()))], names=["doc_id", "fine"])
+            yield pa.RecordBatch.from_arrays([batch.column("doc_id"), pa.array([bit_map(x) for x in sets], pa.list_(pa.int64()))], names=["doc_id", "bits"])
 
-    texts = texts.select("doc_id", "text")
-    rows = texts.mapInArrow(run, "doc_id long, h long")
-    alone = rows.groupBy("h").agg(F.count(F.lit(1)).alias("n"), F.min("doc_id").alias("doc_id")).where("n = 1").groupBy("doc_id").agg(F.count(F.lit(1)).alias("alone"))
-    return texts.mapInArrow(sketch, "doc_id long, fine array<long>").join(alone, "doc_id", "left")
+    return texts.select("doc_id", "text").mapInArrow(run, "doc_id long, bits array<long>")
 
 
 def slot(k: int):
@@ -209,21 +209,19 @@ def classes(docs: DataFrame) -> DataFrame:
         if left.isEmpty():
             break
         if k == MEETINGS:
-            left = left.join(alone_in(texts.join(left.select("doc_id").distinct(), "doc_id", "left_semi")), "doc_id").drop("sketch").withColumnRenamed("fine", "sketch")
+            left = left.join(bit_maps(texts.join(left.select("doc_id").distinct(), "doc_id", "left_semi")), "doc_id")
         else:
-            left = left.withColumn("alone", F.lit(0))
-        left = left.withColumn("common", F.col("n_shingles") - F.coalesce("alone", F.lit(0)))
-        y = left.select(F.col("bucket").alias("_bucket"), F.col("doc_id").alias("b"), F.col("component").alias("cb"), F.col("sketch").alias("y"), F.col("n_shingles").alias("nb"), F.col("common").alias("kb"), slot(k).alias("_slot"))
+            left = left.withColumn("bits", F.lit(None))
+        y = left.select(F.col("bucket").alias("_bucket"), F.col("doc_id").alias("b"), F.col("component").alias("cb"), F.col("sketch").alias("y"), F.col("n_shingles").alias("nb"), F.col("bits").alias("by"), slot(k).alias("_slot"))
         if k < MEETINGS:
             # each member meets one other of its bucket, by lot: large groups become one component in a few such rounds
             y = y.groupBy("_bucket", "_slot").agg(F.min_by(F.struct("b", "cb", "y"), F.xxhash64("b", F.lit(k))).alias("one")).select("_bucket", "_slot", "one.*")
-        x = left.select("bucket", F.col("doc_id").alias("a"), F.col("component").alias("ca"), F.col("sketch").alias("x"), F.col("n_shingles").alias("na"), F.col("common").alias("ka"), slot(k).alias("slot"))
+        x = left.select("bucket", F.col("doc_id").alias("a"), F.col("component").alias("ca"), F.col("sketch").alias("x"), F.col("n_shingles").alias("na"), F.col("bits").alias("bx"), slot(k).alias("slot"))
         where = (F.col("bucket") == F.col("_bucket")) & (F.col("ca") != F.col("cb"))
         if k < MEETINGS:
             where = where & (F.col("slot") == F.col("_slot")) & (differing("x", "y") < UNLIKE)
         else:
-            most = F.least("ka", "kb")  # shingles that the two can share at most
-            where = where & (F.col("a") < F.col("b")) & (100 * most >= PERCENT * (F.col("na") + F.col("nb") - most)) & (differing("x", "y", FINE_SKETCH) < FINE_UNLIKE)
+            where = where & (F.col("a") < F.col("b")) & (differing("x", "y") < UNLIKE) & may_reach("na", "bx", "nb", "by")
         met = x.join(y, where).select(F.least("a", "b").alias("a"), F.greatest("a", "b").alias("b")).distinct()
         met = stored(met.join(tested, ["a", "b"], "left_anti"), f"met{k}")
         more = stored(confirmed(met, texts), f"links{k}")
