@@ -20,3 +20,4 @@ def query(name: str, sql: str | None = None):
 
 def load() -> None:
     from . import operations, workloads  # noqa: F401  they register what they define
+    from .streaming import queries  # noqa: F401
