@@ -12,7 +12,7 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from logsift.llm import decontaminate, mixing, near_duplicates, token_files, toxicity
-from logsift.llm.scratch import stored
+from logsift.llm.scratch import small_batches, stored
 
 #: SQL can't express the first and the last stage; tests hold them against plain Python.
 ORACLE_SQL = None
@@ -25,18 +25,21 @@ def whole_rows(docs: DataFrame) -> DataFrame:
 
 def drop_toxic(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     """Documents that the classifier does not take for toxic."""
+    small_batches(spark)
     model = toxicity.fit(docs, spark.read.parquet(f"{sf_dir}/labels.parquet"))
     return toxicity.scored(whole_rows(docs), model, "_score").where("_score < 0.5").select("_row.*")
 
 
 def drop_near_duplicates(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     """One document of each group: the one with the smallest id."""
+    small_batches(spark)
     gone = near_duplicates.classes(docs).where("not kept").select(F.col("doc_id").alias("_gone")).distinct()
     return whole_rows(docs).join(gone, F.col("doc_id") == F.col("_gone"), "left_anti").select("_row.*")
 
 
 def drop_contaminated(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     """Documents without any passage of the benchmark."""
+    small_batches(spark)
     found = decontaminate.find(whole_rows(docs).select("_row", "text"), spark.read.parquet(f"{sf_dir}/benchmark.parquet"), keep=("_row",))
     return found.where(F.size("hits") == 0).select("_row.*")
 
@@ -48,6 +51,7 @@ def mix_sources(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
 
 def write_tokens(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     """doc_id, start, n_tokens, ids_crc32 of each document, from the files written."""
+    small_batches(spark)
     return token_files.encode_and_read(docs)
 
 

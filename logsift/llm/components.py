@@ -1,37 +1,5 @@
 """Connected components of a graph given as an edge table."""
 
-from __future__ import annotations
+from ..plans.components import components
 
-from pyspark.sql import DataFrame
-from pyspark.sql import functions as F
-
-from .scratch import stored
-
-
-def components(edges: DataFrame, rounds: int = 60) -> DataFrame:
-    """edges: a, b (longs). id, component: the smallest id reachable from each id that has an edge.
-
-    Alternates two steps until nothing moves: each node's larger neighbours, then its smaller ones, are tied to the smallest of them. The number of
-    rounds grows with the logarithm of the graph's width; each one's edges are stored in the shared folder, and only a count and a sum come to the driver.
-    """
-    now = stored(edges.where("a <> b").select(F.greatest("a", "b").alias("u"), F.least("a", "b").alias("v")).distinct(), "edges")
-    seen = _mark(now)
-    for k in range(rounds):
-        both = now.union(now.select(F.col("v").alias("u"), F.col("u").alias("v")))
-        least = both.groupBy("u").agg(F.least(F.col("u"), F.min("v")).alias("m"))
-        large = both.where("v > u").join(least, "u").select(F.col("v").alias("u"), F.col("m").alias("v")).where("u <> v").distinct()
-        small = large.groupBy("u").agg(F.min("v").alias("m"))
-        tied = large.join(small, "u")
-        now = stored(tied.select("u", F.col("m").alias("v")).union(tied.where("v <> m").select(F.col("v").alias("u"), F.col("m").alias("v"))).distinct(), f"edges{k}")
-        mark = _mark(now)
-        if mark == seen:
-            break
-        seen = mark
-    else:
-        raise RuntimeError(f"components did not settle in {rounds} rounds")
-    pairs = now.groupBy("u").agg(F.min("v").alias("component")).select(F.col("u").alias("id"), "component")
-    return pairs.union(pairs.select(F.col("component").alias("id"), "component").distinct())
-
-
-def _mark(edges: DataFrame) -> tuple:
-    return tuple(edges.agg(F.count(F.lit(1)), F.sum(F.xxhash64("u", "v").cast("decimal(38,0)"))).first())
+__all__ = ["components"]

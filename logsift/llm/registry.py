@@ -5,22 +5,33 @@ from __future__ import annotations
 import corpus_pipeline
 
 from . import decontaminate, fingerprint, lm_score, mixing, near_duplicates, repeated_text, token_files, toxicity, url_filter, warc
+from .scratch import small_batches
+
+_QUERIES = {
+    "op1_fingerprints": fingerprint.op1_fingerprints,
+    "op2_decontamination": decontaminate.op2_decontamination,
+    "op3_near_duplicates": near_duplicates.op3_near_duplicates,
+    "op4_toxicity": toxicity.op4_toxicity,
+    "op5_url_filters": url_filter.op5_url_filters,
+    "op6_warc": warc.op6_warc,
+    "op7_lm_score": lm_score.op7_lm_score,
+    "op8_mixing": mixing.op8_mixing,
+    "op9_repeated_text": repeated_text.op9_repeated_text,
+    "op10_token_files": token_files.op10_token_files,
+    "pipeline": corpus_pipeline.run,
+}
+
+
+def bounded(query):
+    def run(spark, sf_dir):
+        small_batches(spark)
+        return query(spark, sf_dir)
+
+    return run
 
 
 def queries() -> dict:
-    return {
-        "op1_fingerprints": fingerprint.op1_fingerprints,
-        "op2_decontamination": decontaminate.op2_decontamination,
-        "op3_near_duplicates": near_duplicates.op3_near_duplicates,
-        "op4_toxicity": toxicity.op4_toxicity,
-        "op5_url_filters": url_filter.op5_url_filters,
-        "op6_warc": warc.op6_warc,
-        "op7_lm_score": lm_score.op7_lm_score,
-        "op8_mixing": mixing.op8_mixing,
-        "op9_repeated_text": repeated_text.op9_repeated_text,
-        "op10_token_files": token_files.op10_token_files,
-        "pipeline": corpus_pipeline.run,
-    }
+    return {name: bounded(f) for name, f in _QUERIES.items()}
 
 
 def oracle_sql() -> dict[str, str]:

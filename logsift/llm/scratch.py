@@ -1,43 +1,16 @@
-"""Tables and files in the folder that all executors share.
-
-The folder is the session's ``spark.checkpoint.dir``. Only where that is unset
-(tests, notebooks on one machine) a temporary folder is made and set.
-"""
+"""Tables and files in the shared folder, and the size of what Python workers get at once."""
 
 from __future__ import annotations
 
-import tempfile
-import uuid
-
-from pyspark.sql import DataFrame, SparkSession
-
-
-def shared_dir(spark: SparkSession) -> str:
-    sc = spark.sparkContext
-    found = spark.conf.get("spark.checkpoint.dir", None) or sc.getConf().get("spark.checkpoint.dir", None)
-    if not found and sc._jsc.sc().getCheckpointDir().isDefined():
-        found = sc._jsc.sc().getCheckpointDir().get()
-    if not found:
-        found = "file://" + tempfile.mkdtemp(prefix="logsift-")
-        sc.setCheckpointDir(found)
-    return found if "://" in found or found.startswith("file:") else "file://" + found
-
-
-def new_path(spark: SparkSession, name: str) -> str:
-    return f"{shared_dir(spark).rstrip('/')}/logsift-{uuid.uuid4().hex}/{name}"
+from pyspark.sql import SparkSession
 
+from ..plans.scratch import new_path, open_fs, shared_dir, stored
 
-def stored(df: DataFrame, name: str) -> DataFrame:
-    """df written as Parquet to the shared folder and read again: its lineage ends there, and it outlives a lost executor."""
-    path = new_path(df.sparkSession, name)
-    df.write.option("compression", "zstd").parquet(path)
-    return df.sparkSession.read.schema(df.schema).parquet(path)
+__all__ = ["new_path", "open_fs", "shared_dir", "small_batches", "stored"]
 
+BATCH_BYTES = 16 << 20
 
-def open_fs(uri: str):
-    """(pyarrow file system, path) for a folder that executors write with Python."""
-    from pyarrow import fs
 
-    if uri.startswith("file:"):
-        return fs.LocalFileSystem(), "/" + uri[5:].lstrip("/")
-    return fs.FileSystem.from_uri(uri)
+def small_batches(spark: SparkSession) -> None:
+    """Bounds the bytes of a batch of texts, however long they are; batches are bounded by rows alone, or by 64 MB, else."""
+    spark.conf.set("spark.sql.execution.arrow.maxBytesPerBatch", str(BATCH_BYTES))
