@@ -6,6 +6,8 @@ The folder is the session's ``spark.checkpoint.dir``. Only where that is unset
 
 from __future__ import annotations
 
+import atexit
+import shutil
 import tempfile
 import uuid
 
@@ -18,7 +20,9 @@ def shared_dir(spark: SparkSession) -> str:
     if not found and sc._jsc.sc().getCheckpointDir().isDefined():
         found = sc._jsc.sc().getCheckpointDir().get()
     if not found:
-        found = "file://" + tempfile.mkdtemp(prefix="logsift-")
+        own = tempfile.mkdtemp(prefix="logsift-")
+        atexit.register(shutil.rmtree, own, ignore_errors=True)
+        found = "file://" + own
         sc.setCheckpointDir(found)
     return found if "://" in found or found.startswith("file:") else "file://" + found
 
