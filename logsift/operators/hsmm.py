@@ -10,7 +10,7 @@ emitted with (1 - w) b_j(o) + w q(o), q uniform or given.
 from __future__ import annotations
 
 import hashlib
-from dataclasses import dataclass, field
+from dataclasses import dataclass
 
 import numpy as np
 import pandas as pd
@@ -29,14 +29,13 @@ class Model:
     bg: float = 0.25
     q: np.ndarray | None = None
     duration: str = "exponential"
-    scale: float = field(default=1.0)
 
     @property
     def n_states(self) -> int:
         return len(self.pi)
 
     def emission(self) -> np.ndarray:
-        q = np.full(self.b.shape[1], 1.0 / self.b.shape[1]) if self.q is None else self.q
+        q = np.full(self.b.shape[1], 1.0 / self.b.shape[1]) if self.q is None else np.asarray(self.q)
         return (1 - self.bg) * self.b + self.bg * q
 
     def reach(self, tau: np.ndarray) -> np.ndarray:
@@ -204,17 +203,17 @@ def min_states(mean_len: float) -> int:
     return int(np.ceil(np.sqrt(mean_len)))
 
 
-MODEL = "model_id long, n_states int, n_symbols int, pi array<double>, p array<double>, rate array<double>, b array<double>, bg double, duration string"
+MODEL = "model_id long, n_states int, n_symbols int, pi array<double>, p array<double>, rate array<double>, b array<double>, bg double, q array<double>, duration string"
 
 
 def to_row(model_id: int, m: Model) -> tuple:
-    return (int(model_id), m.n_states, m.b.shape[1], m.pi.tolist(), m.p.ravel().tolist(), m.rate.ravel().tolist(), m.b.ravel().tolist(), float(m.bg), m.duration)
+    return (int(model_id), m.n_states, m.b.shape[1], m.pi.tolist(), m.p.ravel().tolist(), m.rate.ravel().tolist(), m.b.ravel().tolist(), float(m.bg), None if m.q is None else [float(x) for x in m.q], m.duration)
 
 
 def from_row(r) -> Model:
     n, s = int(r["n_states"]), int(r["n_symbols"])
     a = lambda k, shape: np.asarray(r[k], float).reshape(shape)
-    return Model(a("pi", n), a("p", (n, n)), a("rate", (n, n)), a("b", (n, s)), float(r["bg"]), None, str(r["duration"]))
+    return Model(a("pi", n), a("p", (n, n)), a("rate", (n, n)), a("b", (n, s)), float(r["bg"]), None if r["q"] is None else a("q", s), str(r["duration"]))
 
 
 def arrays_of(events) -> tuple[np.ndarray, np.ndarray]:

@@ -35,7 +35,7 @@ def ban_intervals(found: DataFrame, margin: int = MARGIN) -> DataFrame:
 
 def sample_anchors(anchors: DataFrame, rate: float = 1.0, seed: int = 0) -> DataFrame:
     """A selection by a multiplicative hash of event_id, the same in every run."""
-    return anchors if rate >= 1 else anchors.where(F.pmod((F.col("event_id") + seed) * F.lit(2654435761), F.lit(1000)) < round(rate * 1000))
+    return anchors if rate >= 1 else anchors.where(F.pmod((F.pmod("event_id", F.lit(1000)) + seed) * F.lit(2654435761), F.lit(1000)) < round(rate * 1000))
 
 
 def nonfailure_anchors(log: DataFrame, found: DataFrame, window: int = WINDOW_US, margin: int = MARGIN, ban: str = "window", rate: float = 1.0) -> DataFrame:

@@ -894,3 +894,39 @@ def predictor_mixture(spark, d):
 @query("ablation")
 def ablation(spark, d):
     return baselines.ablation(fx.planted_log(spark, d), fx.failures(spark, d), CUT_US, iters=4, n_states=2, group_states=3)
+
+
+# ---------------------------------------------------------------- from raw text to the forecast
+
+
+def text_log(spark, d, merge_ids: bool = True, tupling: bool = True, eps: int = EPS) -> DataFrame:
+    """event_id, ts_us, sym: the raw log files of a ring, parsed, masked, numbered and tupled. Without merge_ids each masked message is a symbol."""
+    path = new_path(spark, "ring")
+    io.write_rotated(fx.error_text(spark, d), path)
+    good, _ = parse.split_bad(io.read_rotated(spark, path))
+    r = stored(parse.to_columns(parse.assemble_records(good)).withColumn("masked", mask.mask_numbers("message")), "records")
+    m = editdist.dictionary(r, raw="message")
+    ids = editdist.assign_ids(m, editdist.pairs(m, 2 if merge_ids else 0))
+    log = editdist.stamp(r, ids).select(F.xxhash64("ts_us", "message").alias("event_id"), "ts_us", F.col("error_id").cast("int").alias("sym"))
+    log = tuples.tupling(log, eps, tie=("event_id",), emit="distinct_symbol").select("event_id", "ts_us", "sym") if tupling else log
+    return stored(log, "log")
+
+
+@query("whole_chain")
+def whole_chain(spark, d):
+    """variant, f of the chain that starts at the text files, and of chains without ID merging or tupling. The text holds no signal of failures, so F stays near that of guessing."""
+    out = None
+    for name, how in (("full", {}), ("no_id_merging", {"merge_ids": False}), ("no_tupling", {"tupling": False})):
+        s = stored(baselines.run(text_log(spark, d, **how), fx.failures(spark, d), CUT_US, iters=3, n_states=2, group_states=2), name)
+        f = metrics.max_f(s).select(F.lit(name).alias("variant"), r6("f", "f"))
+        out = f if out is None else out.union(f)
+    return out
+
+
+@query("background_prior")
+def background_prior(spark, d):
+    """A data-driven background: symbol frequencies of all failure sequences instead of equal shares."""
+    packed, n = coded_failures(spark, d)
+    q = [r["n"] for r in packed.select(F.explode("events.code").alias("code")).groupBy("code").agg(F.count(F.lit(1)).alias("n")).orderBy("code").collect()]  # a row a symbol
+    m = stored(hsmm.train_each(packed.where("seq_id <= 40"), 3, n, 5, q=[x / sum(q) for x in q]), "models")
+    return cluster.compare(stored(dissim.symmetrise(dissim.loglik_matrix(packed.where("seq_id <= 40"), m)), "d"))

@@ -6,7 +6,7 @@ from compare import connect, rows_of, sql_rows
 from logsift import registry
 
 registry.load()
-SLOW = {"ablation", "predictor", "predictor_mixture", "states_sweep", "background_sweep"}
+SLOW = {"whole_chain", "ablation", "predictor", "predictor_mixture", "states_sweep", "background_sweep"}
 
 
 @pytest.fixture(scope="module")
