@@ -18,7 +18,6 @@ clash.
 
 from __future__ import annotations
 
-import hashlib
 import re
 
 import numpy as np
