@@ -11,9 +11,6 @@ from pyspark.sql import functions as F
 from pyspark.sql.streaming.stateful_processor import StatefulProcessor, StatefulProcessorHandle
 
 from ..operators import hsmm
-from ..operators.failures import with_type
-
-__all__ = ["availability", "error_counts", "tupling", "dedupe", "stamped", "matched", "OnlinePredictor", "predict", "with_type"]
 
 
 def availability(calls: DataFrame, limit_ms: float = 250.0, delay: str = "10 minutes") -> DataFrame:
