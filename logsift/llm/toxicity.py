@@ -38,7 +38,7 @@ SAMPLE, SAMPLE_CHARS = 1200, 10_000
 BASE, EXTRA = 4096, 1500
 STEM = 5
 LEVELS = (3, 4, 5, 6, 8)
-CACHE = 300_000
+CACHE = 100_000
 _MARKS = np.random.default_rng(5).integers(128, 255, 36, dtype=np.uint8).tobytes()
 HEAD, TAIL = _MARKS[:24], _MARKS[24:]
 
