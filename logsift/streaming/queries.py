@@ -13,6 +13,8 @@ from . import streams
 
 BASE = f"with {fx.SQL_EVENTS}"
 PLANTED = f"{BASE}, {fx.SQL_FAILURES}, {fx.SQL_PLANTED}"
+#: A delay longer than the tables last: replayed files may come in any order, and no row is late.
+WHOLE = "40 days"
 PROVIDER = "spark.sql.streaming.stateStore.providerClass"
 ROCKS = "org.apache.spark.sql.execution.streaming.state.RocksDBStateStoreProvider"
 
@@ -65,13 +67,13 @@ def st_sliding(spark, d):
 t as (select *, sum((gap is null or gap >= 60000000)::int) over (partition by part order by ts_us rows unbounded preceding) as id from g) select part, min(ts_us) as start_us, count(*) as n from t group by part, id""")
 def st_session(spark, d):
     s = log(spark, d).withColumn("part", F.col("sym") % 2)
-    return drained(streams.tupling(s, 60_000_000, "part"), "complete")
+    return drained(streams.tupling(s, 60_000_000, "part", WHOLE), "complete")
 
 
 @query("st_dedupe", f"{PLANTED} select event_id from pl")
 def st_dedupe(spark, d):
     s = log(spark, d)
-    return drained(streams.dedupe(s.union(s), ["event_id", "at"]).select("event_id"))
+    return drained(streams.dedupe(s.union(s), ["event_id", "at"], WHOLE).select("event_id"))
 
 
 @query("st_static_join", f"{PLANTED} select event_id, sym * 10 as error_id from pl where sym < 100")
@@ -84,7 +86,7 @@ def st_static_join(spark, d):
 def st_interval_join(spark, d):
     w = fx.planted_log(spark, d).where("sym >= 100").select(F.col("event_id").alias("warning_id"), F.lit("a").alias("host"), F.timestamp_micros("ts_us").alias("at"))
     f = fx.failures(spark, d).select("failure_id", F.lit("a").alias("host"), F.timestamp_micros("t_us").alias("at"))
-    return drained(streams.matched(replay(spark, w), replay(spark, f).withColumnRenamed("at", "failed_at"), "host", 300, 300, "40 days"))
+    return drained(streams.matched(replay(spark, w), replay(spark, f).withColumnRenamed("at", "failed_at"), "host", 300, 300, WHOLE))
 
 
 @query("st_state")
@@ -102,7 +104,7 @@ def st_late(spark, d):
     rows.where("event_id % 100 <> 7").coalesce(1).write.parquet(path)
     rows.where("event_id % 100 = 7").coalesce(1).write.mode("append").parquet(path)
     s = spark.readStream.schema(rows.schema).option("maxFilesPerTrigger", 1).parquet(path)
-    return drained(streams.error_counts(s, "40 days"), "complete").agg((F.sum("n") / 5).cast("long").alias("n"))
+    return drained(streams.error_counts(s, WHOLE), "complete").agg((F.sum("n") / 5).cast("long").alias("n"))
 
 
 @query("st_restart", f"{PLANTED} select event_id from pl")
