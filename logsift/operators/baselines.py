@@ -58,10 +58,11 @@ def markov_score(train: DataFrame, test: DataFrame, weight: float = 0.25) -> Dat
 
 def run(log: DataFrame, found: DataFrame, t_cut_us: int, group: bool = True, filter: bool = True, lead: int = sequences.LEAD, window: int = sequences.WINDOW_US, margin: int = sequences.MARGIN,
         rate: float = 0.05, c: float = 3.0, k: int = 2, n_states: int = 3, group_states: int = 4, iters: int = 8, method: str = "ward", mode: str = "max") -> DataFrame:
-    """seq_id, label, score of the test sequences. Groups, rules and models are learnt before t_cut_us only; group and filter are the two steps an ablation leaves out."""
+    """seq_id, label, score of the test sequences. Groups, rules and models are learnt before t_cut_us only; group and filter are the two steps an ablation leaves out.
+    rate thins the non-failure sequences of training only; each anchor from t_cut_us on is scored."""
     fail = sequences.failure_sequences(log, found, lead, window).withColumn("label", F.lit(1))
     # non-failure windows are aged as if the failure came a lead time after their anchor
-    non = sequences.nonfailure_sequences(log, found, window, margin, "window", rate).withColumn("age_us", F.col("age_us") + lead + 1).withColumn("label", F.lit(0))
+    non = sequences.nonfailure_sequences(log, found, window, margin, "window", rate, t_cut_us).withColumn("age_us", F.col("age_us") + lead + 1).withColumn("label", F.lit(0))
     both = stored(fail.union(non.select(*fail.columns)), "chain")
     train, test = sequences.split(both, t_cut_us)
     codes = stored(sequences.codebook(train), "codes")

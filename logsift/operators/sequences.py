@@ -38,18 +38,21 @@ def sample_anchors(anchors: DataFrame, rate: float = 1.0, seed: int = 0) -> Data
     return anchors if rate >= 1 else anchors.where(F.pmod((F.pmod("event_id", F.lit(1000)) + seed) * F.lit(2654435761), F.lit(1000)) < round(rate * 1000))
 
 
-def nonfailure_anchors(log: DataFrame, found: DataFrame, window: int = WINDOW_US, margin: int = MARGIN, ban: str = "window", rate: float = 1.0) -> DataFrame:
-    """event_id, ts_us of events at which a prediction outside all bans ends. ban: window (all of it must be clear) or anchor (its end)."""
-    anchors = sample_anchors(log.select("event_id", "ts_us"), rate)
+def nonfailure_anchors(log: DataFrame, found: DataFrame, window: int = WINDOW_US, margin: int = MARGIN, ban: str = "window", rate: float = 1.0, whole_from_us: int | None = None) -> DataFrame:
+    """event_id, ts_us of events at which a prediction outside all bans ends. ban: window (all of it must be clear) or anchor (its end). From whole_from_us on all are taken, whatever the rate."""
+    every = log.select("event_id", "ts_us")
+    anchors = sample_anchors(every, rate)
+    if whole_from_us is not None:
+        anchors = sample_anchors(every.where(F.col("ts_us") < whole_from_us), rate).union(every.where(F.col("ts_us") >= whole_from_us))
     bans = ban_intervals(found, margin)
     # the window [t - window, t] misses [low, high] unless low <= t <= high + window
     bans = bans.select("low_us", (F.col("high_us") + (window if ban == "window" else 0)).alias("end_us"))
     return interval_join(anchors, "ts_us", bans, "low_us", "end_us", margin * 2 or MINUTE, "both", "left_anti")
 
 
-def nonfailure_sequences(log: DataFrame, found: DataFrame, window: int = WINDOW_US, margin: int = MARGIN, ban: str = "window", rate: float = 1.0) -> DataFrame:
-    """seq_id (the anchor event), t_us, event_id, ts_us, age_us, sym with 0 <= age < window. Anchors are sampled before events are joined to them."""
-    a = nonfailure_anchors(log, found, window, margin, ban, rate)
+def nonfailure_sequences(log: DataFrame, found: DataFrame, window: int = WINDOW_US, margin: int = MARGIN, ban: str = "window", rate: float = 1.0, whole_from_us: int | None = None) -> DataFrame:
+    """seq_id (the anchor event), t_us, event_id, ts_us, age_us, sym with 0 <= age < window. Anchors are sampled (before whole_from_us, if given) before events are joined to them."""
+    a = nonfailure_anchors(log, found, window, margin, ban, rate, whole_from_us)
     spans = a.select(F.col("event_id").alias("seq_id"), F.col("ts_us").alias("t_us"), (F.col("ts_us") - window).alias("_low"))
     got = interval_join(log.select("event_id", "ts_us", "sym"), "ts_us", spans, "_low", "t_us", window, "newer")
     return got.select("seq_id", "t_us", "event_id", "ts_us", (F.col("t_us") - F.col("ts_us")).alias("age_us"), "sym")

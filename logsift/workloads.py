@@ -11,7 +11,7 @@ from .operators import failures as fl
 from .plans.scale import ordered_lag
 from .plans.scratch import new_path, stored
 from .plans.tables import events, table
-from .registry import query
+from .registry import ORACLES, query
 from .sources import io
 
 MINUTE = 60_000_000
@@ -877,6 +877,56 @@ def warning_match(spark, d):
     return metrics.match_warnings(w, fx.failures(spark, d), 5 * MINUTE, 5 * MINUTE)
 
 
+# The measures over every non-failure anchor. Failures have negative seq_id, so that no anchor has to be left out for sharing a number.
+_SAMPLED = "(((event_id * 2654435761) % 1000) + 1000) % 1000 < 200"
+_LABELLED_ALL = _LABELLED.replace(f"{_SAMPLED} and ", "").replace("select seq_id, 1 as label", "select -seq_id as seq_id, 1 as label").replace(" where seq_id not in (select seq_id from fs)", "")
+_COUNT_ALL = _COUNT.replace(_LABELLED, _LABELLED_ALL)
+_SPLIT_ALL = _SPLIT.replace(_LABELLED, _LABELLED_ALL.replace("from pl where not exists", f"from pl where ({_SAMPLED} or ts_us >= {CUT_US}) and not exists"))
+
+
+def labelled_all(spark, d, rate: float = 1.0) -> DataFrame:
+    """All failure sequences and those of all non-failure anchors; rate thins the anchors before CUT_US, which only train."""
+    f = failure_seqs(spark, d).withColumns({"seq_id": -F.col("seq_id"), "label": F.lit(1)})
+    n = sequences.nonfailure_sequences(fx.planted_log(spark, d), fx.failures(spark, d), rate=rate, whole_from_us=CUT_US).withColumn("label", F.lit(0))
+    return f.select("seq_id", "label", "event_id", "ts_us", "sym", "t_us").union(n.select("seq_id", "label", "event_id", "ts_us", "sym", "t_us"))
+
+
+def halves_all(spark, d):
+    return sequences.split(stored(labelled_all(spark, d, 0.2), "labelled"), CUT_US)
+
+
+@query("baseline_count_all", f"{_COUNT_ALL} select * from sc")
+def baseline_count_all(spark, d):
+    return baselines.count_rule(labelled_all(spark, d))
+
+
+@query("pr_curve_all", ORACLES["pr_curve"].replace(_COUNT, _COUNT_ALL))
+def pr_curve_all(spark, d):
+    return metrics.pr_curve(baseline_count_all(spark, d)).withColumns({c: F.round(c, 6) for c in ("prec", "rec", "f")})
+
+
+@query("max_f_all", ORACLES["max_f"].replace(_COUNT, _COUNT_ALL))
+def max_f_all(spark, d):
+    return metrics.max_f(baseline_count_all(spark, d)).withColumns({c: F.round(c, 6) for c in ("prec", "rec", "f")})
+
+
+@query("precision_recall_all", ORACLES["precision_recall"].replace(_COUNT, _COUNT_ALL))
+def precision_recall_all(spark, d):
+    return metrics.confusion(baseline_count_all(spark, d), 4.0).withColumns({c: F.round(c, 6) for c in ("prec", "rec")})
+
+
+@query("baseline_symbol_set_all", ORACLES["baseline_symbol_set"].replace(_SPLIT, _SPLIT_ALL))
+def baseline_symbol_set_all(spark, d):
+    train, test = halves_all(spark, d)
+    return baselines.symbol_set(train, test).withColumn("score", F.round("score", 5))
+
+
+@query("markov_loglik_all", ORACLES["markov_loglik"].replace(_SPLIT, _SPLIT_ALL))
+def markov_loglik_all(spark, d):
+    train, test = halves_all(spark, d)
+    return baselines.markov_score(train, test).withColumn("score", F.round("score", 4))
+
+
 def _chain(spark, d, **how):
     return baselines.run(fx.planted_log(spark, d), fx.failures(spark, d), CUT_US, **{"iters": 4, "n_states": 2, "group_states": 3, **how})
 
