@@ -2,20 +2,21 @@
 
 A text is its words (A-Z lower-cased) and one end. A word's probability sums over
 all its segmentations into pieces of an existing vocabulary, whose scores are the
-first weights and are re-estimated on all training documents; the HOT most
-frequent training words are one more segmentation, the word as a whole. The
-forward recursion runs in log space (lattice.py).
+first weights and are re-estimated on all training words; every training word is one
+more segmentation, the word as a whole, by its count: with n words of v kinds in
+training, P(w) = (count(w) + v * pieces(w)) / (n + v). The forward recursion runs in
+log space (lattice.py).
 
 Passes over the texts:
- 1. words that are frequent somewhere (at least OFTEN times in a partition of the
-    training documents), summed: the HOT most frequent of them, a bounded list that
-    is broadcast. It only decides how a word is counted, not whether.
- 2. all documents: occurrences of hot words are summed per task, every other
-    (document, word) is a row. Rows are dealt by word: each word's training count is
-    complete there, gives its part of the base score of each document, and expected
-    piece counts. What leaves is one row per document and task, and per piece and
-    task.
- 3. all documents: the hot words' part of the base score, and the lattice score.
+ 1. training documents: words with their counts, summed per task, then dealt by word
+    and stored: a table that grows with the corpus. Pieces are re-estimated on it.
+    The HOT most frequent words are broadcast; this list only saves shuffling, since
+    the others get the same treatment where their rows meet.
+ 2. all documents: every (document, word) that is not hot is a row. Rows are dealt by
+    word: each word's training count is complete there and gives its part of the
+    base score and of the lattice score of each document. What leaves is one row per
+    document and task.
+ 3. all documents: the hot words' part of both scores.
 
 Null and empty texts are one end. A null doc_id is never held out. Rows that
 repeat a document get equal scores (sums over rows are divided by their number)
@@ -35,9 +36,10 @@ from .bytehash import Words, as_bytes, in_runs
 from .lattice import Lattice, Trie, existing_vocabulary, reestimate
 from .scratch import stored
 
-HOT, OFTEN = 65_536, 4
+HOT = 65_536
+HELD = 400_000  # distinct words that a task holds before it passes their counts on
 CHUNK = 1 << 20
-LN10 = np.log(10.0)
+LN10 = float(np.log(10.0))
 
 
 def vocabulary() -> str:
@@ -54,13 +56,22 @@ def _rows(docs: DataFrame) -> DataFrame:
     return docs.select(F.col("doc_id").cast("long").alias("doc_id"), "text", held_out(F.col("doc_id")).alias("out"))
 
 
-def frequent(docs: DataFrame, most: int = HOT, often: int = OFTEN) -> list[tuple[int, bytes, int]]:
-    """(hash, word, count in the partitions where it is frequent) of the most frequent training words."""
+def word_counts(docs: DataFrame) -> DataFrame:
+    """h, word, n: every training word with its count, stored."""
+    names, schema = ["h", "word", "n"], "h long, word binary, n long"
 
-    def count(batches):
+    def merged(h, n, w):
+        u, first, inverse = np.unique(h, return_index=True, return_inverse=True)
+        return u, np.bincount(inverse, weights=n, minlength=len(u)).astype(np.int64), w[first]
+
+    def made(h, n, w):
         import pyarrow as pa
 
-        h, n, w = np.zeros(0, np.uint64), np.zeros(0, np.int64), np.zeros(0, object)
+        return pa.RecordBatch.from_arrays([pa.array(h.view(np.int64)), pa.array(list(w), pa.binary()), pa.array(n)], names=names)
+
+    def count(batches):
+        none = np.zeros(0, np.uint64), np.zeros(0, np.int64), np.zeros(0, object)
+        h, n, w = none
         for batch in batches:
             texts = as_bytes(batch.column("text"))
             for part in in_runs([len(x) for x in texts], CHUNK):
@@ -68,15 +79,51 @@ def frequent(docs: DataFrame, most: int = HOT, often: int = OFTEN) -> list[tuple
                 u, first, k = np.unique(words.hash, return_index=True, return_counts=True)
                 spelt = np.array([words.buf[a:b] for a, b in zip(words.start[first], words.end[first])] + [None], object)[:-1]
                 h, n, w = np.concatenate([h, u]), np.concatenate([n, k]), np.concatenate([w, spelt])
-            if len(h):
-                u, first, inverse = np.unique(h, return_index=True, return_inverse=True)
-                h, n, w = u, np.bincount(inverse, weights=n).astype(np.int64), w[first]
-        keep = n >= often
-        yield pa.RecordBatch.from_arrays([pa.array(h[keep].view(np.int64)), pa.array(list(w[keep]), pa.binary()), pa.array(n[keep])], names=["h", "word", "n"])
+            h, n, w = merged(h, n, w)
+            if len(h) > HELD:
+                yield made(h, n, w)
+                h, n, w = none
+        yield made(h, n, w)
+
+    def add(batches):
+        parts = [(b.column(0).to_numpy().view(np.uint64), b.column(2).to_numpy(), np.array(b.column(1).to_pylist() + [None], object)[:-1]) for b in batches]
+        if parts:
+            yield made(*merged(*(np.concatenate(x) for x in zip(*parts))))
+
+    got = _rows(docs).where("not out").select("text").mapInArrow(count, schema)
+    return stored(got.repartition("h").mapInArrow(add, schema), "words")
 
-    got = _rows(docs).where("not out").select("text").mapInArrow(count, "h long, word binary, n long")
-    top = got.groupBy("h").agg(F.sum("n").alias("n"), F.first("word").alias("word")).orderBy(F.desc("n"), "h").limit(most)
-    return [(r["h"], bytes(r["word"]), r["n"]) for r in top.collect()]  # at most `most` rows
+
+def frequent(words: DataFrame, most: int = HOT) -> list[tuple[int, bytes, int]]:
+    """(hash, word, count) of the most frequent training words."""
+    return [(r["h"], bytes(r["word"]), r["n"]) for r in words.orderBy(F.desc("n"), "h").limit(most).collect()]  # at most `most` rows
+
+
+def log_word(counts: np.ndarray, by_pieces: np.ndarray, v: int) -> np.ndarray:
+    """Log of count + v * pieces, which is a word's probability times n + v."""
+    with np.errstate(divide="ignore"):
+        return np.logaddexp(np.log(counts), np.log(v) + by_pieces)
+
+
+def expected_pieces(words: DataFrame, pieces, first, v: int) -> np.ndarray:
+    """Expected counts of the pieces over all training words, each as far as it is not taken as a whole."""
+
+    def run(batches):
+        import pyarrow as pa
+
+        lattice, expected = lattice_of(pieces.value, first.value), np.zeros(len(pieces.value))
+        for batch in batches:
+            spelt = [b" " + w for w in batch.column("word").to_pylist()]
+            if spelt:
+                counts, by_pieces = batch.column("n").to_numpy().astype(float), lattice.log_probability(spelt)
+                lattice.log_probability(spelt, counts * np.exp(np.log(v) + by_pieces - log_word(counts, by_pieces, v)), expected)
+        found = np.flatnonzero(expected > 1e-12)
+        yield pa.RecordBatch.from_arrays([pa.array(found, pa.int64()), pa.array(expected[found])], names=["id", "value"])
+
+    out = np.zeros(len(pieces.value))
+    for r in words.select("word", "n").mapInArrow(run, "id long, value double").groupBy("id").agg(F.sum("value").alias("v")).collect():  # at most a row a piece
+        out[r["id"]] = r["v"]
+    return out
 
 
 _LATTICES: dict[int, tuple] = {}
@@ -92,13 +139,12 @@ def lattice_of(pieces: list[bytes], log_p: np.ndarray) -> Lattice:
 
 
 def spread(docs: DataFrame, hot) -> DataFrame:
-    """h, doc, tf, train, word: each (document, word) that is not hot; doc null: a task's training count of a hot word; h null: a document."""
+    """h, doc, tf, train, word: each (document, word) that is not hot; h null: a document."""
 
     def run(batches):
         import pyarrow as pa
 
         hashes = np.sort(np.array([h for h, _, _ in hot.value], np.int64).view(np.uint64))
-        seen = np.zeros(len(hashes) + 1, np.int64)
         names = ["h", "doc", "tf", "train", "word"]
         for batch in batches:
             texts, ids, out = as_bytes(batch.column("text")), batch.column("doc_id").to_pylist(), np.array(batch.column("out").to_pylist(), bool)
@@ -107,7 +153,6 @@ def spread(docs: DataFrame, hot) -> DataFrame:
                 words, k, train = Words(texts[part]), keys[part], ~out[part]
                 at = np.minimum(np.searchsorted(hashes, words.hash), len(hashes) - 1) if len(hashes) else np.zeros(len(words.hash), np.int64)
                 is_hot = hashes[at] == words.hash if len(hashes) else np.zeros(len(at), bool)
-                seen += np.bincount(at[is_hot & train[words.text]], minlength=len(seen))
                 h, doc, start, end = words.hash[~is_hot], words.text[~is_hot], words.start[~is_hot], words.end[~is_hot]
                 order = np.lexsort((h, doc))
                 h, doc, start, end = h[order], doc[order], start[order], end[order]
@@ -116,8 +161,6 @@ def spread(docs: DataFrame, hot) -> DataFrame:
                 spelt = [words.buf[a:b] for a, b in zip(start[first], end[first])]
                 yield pa.RecordBatch.from_arrays([pa.array(h[first].view(np.int64)), pa.array(k[doc[first]]), pa.array(tf, pa.int64()), pa.array(train[doc[first]]), pa.array(spelt, pa.binary())], names=names)
                 yield pa.RecordBatch.from_arrays([pa.nulls(len(k), pa.int64()), pa.array(k), pa.array(np.ones(len(k), np.int64)), pa.array(train), pa.nulls(len(k), pa.binary())], names=names)
-        found = np.flatnonzero(seen[:-1])
-        yield pa.RecordBatch.from_arrays([pa.array(hashes[found].view(np.int64)), pa.nulls(len(found), pa.int64()), pa.array(seen[found]), pa.array(np.ones(len(found), bool)), pa.nulls(len(found), pa.binary())], names=names)
 
     return _rows(docs).mapInArrow(run, "h long, doc long, tf long, train boolean, word binary")
 
@@ -126,11 +169,11 @@ def key_of(doc_id, text: bytes) -> int:
     return int.from_bytes(hashlib.blake2b(text, digest_size=8, key=str(doc_id).encode()).digest(), "little", signed=True)
 
 
-GATHERED = "kind string, id long, n long, value double"
+GATHERED = "kind string, id long, n long, value double, score double"
 
 
-def gathered(rows: DataFrame, pieces, first) -> DataFrame:
-    """What the rows of `spread`, dealt by word, add up to: per document (kind doc: known occurrences, sum of log10(count + 0.5); kind row: its rows), hot words, pieces and totals."""
+def gathered(rows: DataFrame, pieces, log_p, v: int) -> DataFrame:
+    """What the rows of `spread`, dealt by word, add up to per document. kind doc: known occurrences, sum of log10(count + 0.5), sum of log_word; kind row: its rows."""
 
     def run(batches):
         import pyarrow as pa
@@ -142,78 +185,56 @@ def gathered(rows: DataFrame, pieces, first) -> DataFrame:
         columns = [pa.chunked_array(p) if p else None for p in parts]
         if columns[0] is None:
             return
-        h_null, doc_null = (np.asarray(columns[k].is_null()) for k in (0, 1))
+        h_null = np.asarray(columns[0].is_null())
         h, doc, tf = (np.asarray(columns[k].fill_null(0)) for k in (0, 1, 2))
         train = np.asarray(columns[3]).astype(bool)
 
-        def out(kind, id_, n, value):
-            n_rows = len(id_)
-            return pa.RecordBatch.from_arrays([pa.array([kind] * n_rows, pa.string()), pa.array(id_, pa.int64()), pa.array(n, pa.int64()), pa.array(value, pa.float64())], names=["kind", "id", "n", "value"])
+        def out(kind, id_, n, value, score):
+            return pa.RecordBatch.from_arrays([pa.array([kind] * len(id_), pa.string()), pa.array(id_, pa.int64()), pa.array(n, pa.int64()), pa.array(value), pa.array(score)], names=["kind", "id", "n", "value", "score"])
 
         if h_null.any():
             u, k = np.unique(doc[h_null], return_counts=True)
-            yield out("row", u, k, np.zeros(len(u)))
-            ends = int(np.count_nonzero(h_null & train))
-            yield out("end", [0], [ends], [0.0])
-        if (hot := doc_null & ~h_null).any():
-            u, inverse = np.unique(h[hot], return_inverse=True)
-            yield out("hot", u, np.bincount(inverse, weights=tf[hot]).astype(np.int64), np.zeros(len(u)))
-        rare = ~h_null & ~doc_null
+            yield out("row", u, k, np.zeros(len(u)), np.zeros(len(u)))
+        rare = ~h_null
         if not rare.any():
             return
         u, where, inverse = np.unique(h[rare], return_index=True, return_inverse=True)
         count = np.bincount(inverse, weights=tf[rare] * train[rare])
+        spelt = columns[4].take(pa.array(np.flatnonzero(rare)[where])).to_pylist()
+        lattice, log = lattice_of(pieces.value, log_p.value), np.zeros(len(u))
+        for a in range(0, len(spelt), 50_000):
+            log[a : a + 50_000] = log_word(count[a : a + 50_000], lattice.log_probability([b" " + w for w in spelt[a : a + 50_000]]), v)
         docs, at = np.unique(doc[rare], return_inverse=True)
         known = np.bincount(at, weights=tf[rare] * (count[inverse] > 0)).astype(np.int64)
-        yield out("doc", docs, known, np.bincount(at, weights=tf[rare] * np.log10(count[inverse] + 0.5)))
-        learnt = count > 0
-        yield out("total", [0], [int(learnt.sum())], [float(count.sum())])
-        rows_at = np.flatnonzero(rare)[where[learnt]]
-        expected = np.zeros(len(pieces.value))
-        spelt = columns[4].take(pa.array(rows_at)).to_pylist()
-        lattice = lattice_of(pieces.value, first.value)
-        for a in range(0, len(spelt), 50_000):
-            lattice.log_probability([b" " + w for w in spelt[a : a + 50_000]], count[learnt][a : a + 50_000], expected)
-        found = np.flatnonzero(expected > 1e-12)
-        yield out("piece", found, np.zeros(len(found), np.int64), expected[found])
+        yield out("doc", docs, known, np.bincount(at, weights=tf[rare] * np.log10(count[inverse] + 0.5)), np.bincount(at, weights=tf[rare] * log[inverse]))
 
     return rows.repartition("h", F.when(F.col("h").isNull(), F.col("doc"))).mapInArrow(run, GATHERED)
 
 
-def model(docs: DataFrame, path: str | None = None) -> tuple[dict, DataFrame]:
+def model(docs: DataFrame, path: str | None = None, most: int = HOT) -> tuple[dict, DataFrame]:
     """The model as plain values, and the stored sums per document of the words that are not hot."""
     sc = docs.sparkSession.sparkContext
     pieces, log_p = existing_vocabulary(path or vocabulary())
-    hot = frequent(docs)
-    words, counts = [b" " + w for _, w, _ in hot], np.array([n for _, _, n in hot], float)
-    for _ in range(3 if hot else 0):  # the first weights, on the frequent words alone
+    words = word_counts(docs)
+    total = words.agg(F.count(F.lit(1)).alias("v"), F.coalesce(F.sum("n"), F.lit(0)).alias("n")).first()
+    ends = _rows(docs).where("not out").count()
+    n, kinds = total["n"], total["v"]
+    v = max(1, kinds)
+    top = frequent(words)
+    spelt, counts = [b" " + w for _, w, _ in top], np.array([k for _, _, k in top], float)
+    for _ in range(3 if top else 0):  # the first weights, on the frequent words alone
         expected = np.zeros(len(pieces))
-        lattice_of(pieces, log_p).log_probability(words, counts, expected)
+        lattice_of(pieces, log_p).log_probability(spelt, counts, expected)
         log_p = reestimate(log_p, expected)
-    sums = stored(gathered(spread(docs, sc.broadcast(hot)), sc.broadcast(pieces), sc.broadcast(log_p)), "counts")
-    exact = {r["id"]: r["n"] for r in sums.where("kind = 'hot'").groupBy("id").agg(F.sum("n").alias("n")).collect()}  # at most HOT rows
-    total = {r["kind"]: r for r in sums.where("kind in ('total', 'end')").groupBy("kind").agg(F.sum("n").alias("n"), F.sum("value").alias("v")).collect()}
-    counts = np.array([exact.get(h, 0) for h, _, _ in hot], float)
-    ends = total["end"]["n"] if "end" in total else 0
-    rare_n, rare_v = (total["total"]["v"], total["total"]["n"]) if "total" in total else (0.0, 0)
-    n = counts.sum() + rare_n + ends
-    v = int((counts > 0).sum()) + rare_v + (ends > 0)
-    # re-estimate: all rare words, and hot words by the share that their pieces have
-    expected = np.zeros(len(pieces))
-    for r in sums.where("kind = 'piece'").groupBy("id").agg(F.sum("value").alias("v")).collect():  # at most a row a piece
-        expected[r["id"]] = r["v"]
-    share = counts.sum() / max(1.0, counts.sum() + rare_n) if hot else 0.0
-    share = min(share, 0.999)
-    whole = share * counts / max(1.0, counts.sum())
-    if hot:
-        by_pieces = (1 - share) * np.exp(lattice_of(pieces, log_p).log_probability(words))
-        lattice_of(pieces, log_p).log_probability(words, counts * by_pieces / np.maximum(whole + by_pieces, 1e-300), expected)
-    log_p = reestimate(log_p, expected)
-    log_hot = np.log(whole + (1 - share) * np.exp(lattice_of(pieces, log_p).log_probability(words))) if hot else np.zeros(0)
-    p_end = (ends + 0.5) / (n + 1)
+    shared = sc.broadcast(pieces)
+    log_p = reestimate(log_p, expected_pieces(words, shared, sc.broadcast(log_p), v))
+    hot, spelt, counts = top[:most], spelt[:most], counts[:most]
+    sums = stored(gathered(spread(docs, sc.broadcast(hot)), shared, sc.broadcast(log_p), v), "counts")
+    log_hot = log_word(counts, lattice_of(pieces, log_p).log_probability(spelt), v) if hot else np.zeros(0)
+    p_end = (ends + 0.5) / (n + ends + 1)
     return {
-        "pieces": pieces, "log_p": log_p, "hashes": np.array([h for h, _, _ in hot], np.int64), "counts": counts, "log_hot": log_hot + np.log1p(-p_end),
-        "log_other": float(np.log(1 - share) + np.log1p(-p_end)), "log_end": float(np.log(p_end)), "ends": int(ends), "n": int(round(n)), "v": int(v),
+        "hashes": np.array([h for h, _, _ in hot], np.int64), "counts": counts, "log_hot": log_hot,
+        "log_scale": float(np.log1p(-p_end) - np.log(n + v)), "log_end": float(np.log(p_end)), "ends": int(ends), "n": int(n + ends), "v": int(kinds + (ends > 0)),
     }, sums
 
 
@@ -221,7 +242,7 @@ SCORED = "doc_id long, held_out boolean, key long, n_tokens long, known long, pa
 
 
 def scored(docs: DataFrame, m: dict) -> DataFrame:
-    """Lattice score of each document (log10), and the hot words' part of its base score."""
+    """The hot words' part of each document's lattice score (log10) and base score, with the constants of all its words."""
     shared = docs.sparkSession.sparkContext.broadcast(m)
 
     def run(batches):
@@ -233,7 +254,6 @@ def scored(docs: DataFrame, m: dict) -> DataFrame:
         hashes, log_hot = hashes[order], m["log_hot"][order]
         log_count = np.log10(m["counts"][order] + 0.5)
         is_known = m["counts"][order] > 0
-        lattice = lattice_of(m["pieces"], m["log_p"])
         for batch in batches:
             texts, ids = as_bytes(batch.column("text")), batch.column("doc_id")
             for part in in_runs([len(x) for x in texts], CHUNK):
@@ -243,11 +263,8 @@ def scored(docs: DataFrame, m: dict) -> DataFrame:
                 score = np.bincount(words.text[hot], weights=log_hot[at[hot]], minlength=n)
                 base = np.bincount(words.text[hot], weights=log_count[at[hot]], minlength=n)
                 known = np.bincount(words.text[hot], weights=is_known[at[hot]], minlength=n).astype(np.int64)
-                u, first, inverse = np.unique(words.hash[~hot], return_index=True, return_inverse=True)
-                start, end = words.start[~hot][first], words.end[~hot][first]
-                log = lattice.log_probability([b" " + words.buf[a:b] for a, b in zip(start, end)]) + m["log_other"] if len(u) else np.zeros(0)
-                score += np.bincount(words.text[~hot], weights=log[inverse], minlength=n) + m["log_end"]
-                base += np.log10(m["ends"] + 0.5)
+                score = score + np.diff(words.first) * m["log_scale"] + m["log_end"]
+                base = base + np.log10(m["ends"] + 0.5)
                 tokens = np.diff(words.first) + 1
                 keys = [key_of(i, t) for i, t in zip(ids[part.start : part.stop].to_pylist(), texts[part])]
                 made = [ids[part.start : part.stop], batch.column("out")[part.start : part.stop], pa.array(keys, pa.int64()), pa.array(tokens, pa.int64()), pa.array(known + (m["ends"] > 0)), pa.array(base), pa.array(score / LN10)]
@@ -256,18 +273,19 @@ def scored(docs: DataFrame, m: dict) -> DataFrame:
     return _rows(docs).mapInArrow(run, SCORED)
 
 
-def score_documents(docs: DataFrame, path: str | None = None) -> DataFrame:
+def score_documents(docs: DataFrame, path: str | None = None, most: int = HOT) -> DataFrame:
     """doc_id, held_out, n_tokens, n_known, train_tokens, base_score, score; one row per row of docs."""
-    m, sums = model(docs, path)
+    m, sums = model(docs, path, most)
     rare = sums.where("kind in ('doc', 'row')").groupBy(F.col("id").alias("key")).agg(
-        F.sum(F.when(F.col("kind") == "doc", F.col("n"))).alias("rare_known"), F.sum("value").alias("rare_part"), F.sum(F.when(F.col("kind") == "row", F.col("n"))).alias("rows")
+        F.sum(F.when(F.col("kind") == "doc", F.col("n"))).alias("rare_known"), F.sum("value").alias("rare_part"), (F.sum("score") / LN10).alias("rare_score"), F.sum(F.when(F.col("kind") == "row", F.col("n"))).alias("rows")
     )
     got = scored(docs, m).join(rare, "key", "left")
     rows = F.coalesce("rows", F.lit(1))
     below = float(np.log10(m["n"] + 0.5 * (m["v"] + 1)))
     return got.select(
         "doc_id", "held_out", "n_tokens", (F.col("known") + F.coalesce(F.col("rare_known") / rows, F.lit(0))).cast("long").alias("n_known"), F.lit(m["n"]).cast("long").alias("train_tokens"),
-        (F.col("part") + F.coalesce(F.col("rare_part") / rows, F.lit(0.0)) - F.col("n_tokens") * below).alias("base_score"), "score",
+        (F.col("part") + F.coalesce(F.col("rare_part") / rows, F.lit(0.0)) - F.col("n_tokens") * below).alias("base_score"),
+        (F.col("score") + F.coalesce(F.col("rare_score") / rows, F.lit(0.0))).alias("score"),
     )
 
 

@@ -269,6 +269,19 @@ def test_base_scores(docs):
         assert (r["held_out"], r["n_tokens"], r["n_known"], r["train_tokens"]) == w[:4] and abs(r["base_score"] - w[4]) < 1e-6 and r["score"] <= 0
 
 
+def test_scores_do_not_depend_on_the_split_or_on_the_hot_list(spark):
+    # thrice "seldom" in each of four parts: frequent overall, never four times in one
+    rows = [(k, f"seldom zq{k % 3}xj seldom word{k} seldom") for k in range(40)] + [(100 + k, prose(40, k)) for k in range(20)]
+    df = spark.createDataFrame(rows, "doc_id long, text string")
+    want = {r["doc_id"]: r["score"] for r in lm_score.score_documents(df.coalesce(1)).collect()}
+    for other in (lm_score.score_documents(df.repartition(30)), lm_score.score_documents(df, most=2), lm_score.score_documents(df, most=0)):
+        got = {r["doc_id"]: r["score"] for r in other.collect()}
+        assert got.keys() == want.keys() and all(abs(got[k] - want[k]) < 1e-8 for k in want)
+    counts = {bytes(r["word"]): r["n"] for r in lm_score.word_counts(df.repartition(30)).collect()}
+    out = lambda i: zlib.crc32(str(i).encode()) % 5 == 1
+    assert counts == collections.Counter(w for i, t in rows if not out(i) for w in t.encode().lower().split())
+
+
 # ---------------------------------------------------------------- 8 mixing
 
 
