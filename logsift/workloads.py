@@ -645,7 +645,7 @@ def hsmm_train_groups(spark, d):
 
 @query("loglik_matrix")
 def loglik_matrix(spark, d):
-    p, m = small_models(spark, d, 40)
+    p, m = small_models(spark, d)
     return dissim.loglik_matrix(p, m)
 
 
@@ -657,12 +657,12 @@ ids as (select distinct seq_id as j from st), ll as (select st.seq_id as i, ids.
 dd as (select least(i, j) as i, greatest(i, j) as j, abs(avg(loglik)) as d from ll where i <> j group by 1, 2)"""
 
 
-def markov_matrix(spark, d):
-    """i, j, loglik of the closed-form stand-in: sequence i under the chain of sequence j."""
+def markov_matrix(spark, d, limit: int | None = None):
+    """i, j, loglik of the closed-form stand-in: sequence i under the chain of sequence j. limit: of the first failures by time only."""
     s = failure_seqs(spark, d)
     z = s.agg(F.count_distinct("sym").alias("z"))
     order = Window.partitionBy("seq_id").orderBy("ts_us", "event_id")
-    st = s.where("seq_id <= 40").select(F.col("seq_id").alias("i"), F.coalesce(F.lag("sym").over(order), F.lit(-1)).alias("a"), F.col("sym").alias("b"))
+    st = (s.where(F.col("seq_id") <= limit) if limit else s).select(F.col("seq_id").alias("i"), F.coalesce(F.lag("sym").over(order), F.lit(-1)).alias("a"), F.col("sym").alias("b"))
     n = st.groupBy(F.col("i").alias("j"), "a", "b").agg(F.count(F.lit(1)).alias("n"))
     p = n.select("j", "a", "b", (F.col("n") / F.sum("n").over(Window.partitionBy("j", "a"))).alias("p"))
     grid = st.crossJoin(F.broadcast(n.select("j").distinct())).crossJoin(F.broadcast(z))
@@ -671,22 +671,22 @@ def markov_matrix(spark, d):
 
 @query("loglik_matrix_markov", f"{_markov_sql()} select i, j, round(loglik, 4) as loglik from ll")
 def loglik_matrix_markov(spark, d):
-    return markov_matrix(spark, d).withColumn("loglik", F.round("loglik", 4))
+    return markov_matrix(spark, d, 40).withColumn("loglik", F.round("loglik", 4))
 
 
 @query("dissimilarity", f"{_markov_sql()} select i, j, round(d, 4) as d from dd")
 def dissimilarity(spark, d):
-    return dissim.symmetrise(markov_matrix(spark, d)).withColumn("d", F.round("d", 4))
+    return dissim.symmetrise(markov_matrix(spark, d, 40)).withColumn("d", F.round("d", 4))
 
 
 @query("dissimilarity_diagonal", f"{_markov_sql()} select i, round(abs(loglik), 4) as d from ll where i = j")
 def dissimilarity_diagonal(spark, d):
-    return dissim.diagonal(markov_matrix(spark, d)).withColumn("d", F.round("d", 4))
+    return dissim.diagonal(markov_matrix(spark, d, 40)).withColumn("d", F.round("d", 4))
 
 
 @query("own_model_rank")
 def own_model_rank(spark, d):
-    p, m = small_models(spark, d, 40)
+    p, m = small_models(spark, d)
     return dissim.own_model_rank(dissim.loglik_matrix(p, m))
 
 
@@ -694,7 +694,11 @@ def own_model_rank(spark, d):
 nd as (select i as s from dd union select j from dd), wk as (select s, s as r from nd union select w.s, ed.j from wk w join ed on ed.i = w.r), cp as (select s, min(r) as root from wk group by s)
 select s as seq_id, dense_rank() over (order by root)::bigint as group_id from cp""")
 def cluster_single_cut(spark, d):
-    dd = stored(dissimilarity(spark, d), "d")
+    return single_cut(dissimilarity(spark, d))
+
+
+def single_cut(dd):
+    dd = stored(dd, "d")
     h = dd.agg(F.percentile_disc("d", 0.05) if hasattr(F, "percentile_disc") else F.expr("percentile_disc(0.05) within group (order by d)")).first()[0]
     return cluster.single_groups(dd, h)
 
@@ -708,8 +712,39 @@ def agglomerative_coefficient(spark, d):
     return cluster.coefficient(cluster.agnes(dd, "single")).select(F.lit("single").alias("method"), F.round("coefficient", 5).alias("coefficient"))
 
 
-def hsmm_d(spark, d, **how):
-    p, m = small_models(spark, d, 40, **how)
+# The queries above that have SQL are on the first forty failures; these are the same on all of them.
+def whole_sql(name: str) -> str:
+    return ORACLES[name].replace(" where seq_id <= 40", "")
+
+
+@query("loglik_matrix_markov_all", whole_sql("loglik_matrix_markov"))
+def loglik_matrix_markov_all(spark, d):
+    return markov_matrix(spark, d).withColumn("loglik", F.round("loglik", 4))
+
+
+@query("dissimilarity_all", whole_sql("dissimilarity"))
+def dissimilarity_all(spark, d):
+    return dissim.symmetrise(markov_matrix(spark, d)).withColumn("d", F.round("d", 4))
+
+
+@query("dissimilarity_diagonal_all", whole_sql("dissimilarity_diagonal"))
+def dissimilarity_diagonal_all(spark, d):
+    return dissim.diagonal(markov_matrix(spark, d)).withColumn("d", F.round("d", 4))
+
+
+@query("cluster_single_cut_all", whole_sql("cluster_single_cut"))
+def cluster_single_cut_all(spark, d):
+    return single_cut(dissimilarity_all(spark, d))
+
+
+@query("agglomerative_coefficient_all", whole_sql("agglomerative_coefficient"))
+def agglomerative_coefficient_all(spark, d):
+    dd = stored(dissimilarity_all(spark, d), "d")
+    return cluster.coefficient(cluster.agnes(dd, "single")).select(F.lit("single").alias("method"), F.round("coefficient", 5).alias("coefficient"))
+
+
+def hsmm_d(spark, d, limit: int | None = None, **how):
+    p, m = small_models(spark, d, limit, **how)
     return stored(dissim.symmetrise(dissim.loglik_matrix(p, m)), "d")
 
 
@@ -978,5 +1013,5 @@ def background_prior(spark, d):
     """A data-driven background: symbol frequencies of all failure sequences instead of equal shares."""
     packed, n = coded_failures(spark, d)
     q = [r["n"] for r in packed.select(F.explode("events.code").alias("code")).groupBy("code").agg(F.count(F.lit(1)).alias("n")).orderBy("code").collect()]  # a row a symbol
-    m = stored(hsmm.train_each(packed.where("seq_id <= 40"), 3, n, 5, q=[x / sum(q) for x in q]), "models")
-    return cluster.compare(stored(dissim.symmetrise(dissim.loglik_matrix(packed.where("seq_id <= 40"), m)), "d"))
+    m = stored(hsmm.train_each(packed, 3, n, 5, q=[x / sum(q) for x in q]), "models")
+    return cluster.compare(stored(dissim.symmetrise(dissim.loglik_matrix(packed, m)), "d"))
