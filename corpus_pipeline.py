@@ -50,9 +50,9 @@ def mix_sources(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
 
 
 def write_tokens(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    """doc_id, start, n_tokens, ids_crc32 of each document, from the files written."""
+    """doc_id, start, n_tokens, ids_crc32 of each document, from the files written. The files keep the order of docs, that of training."""
     small_batches(spark)
-    return token_files.encode_and_read(docs)
+    return token_files.encode_and_read(docs, order=token_files.stored_order(docs))
 
 
 STAGES = [

@@ -1,7 +1,7 @@
 """Token-id files with Elias-Fano document boundaries.
 
-Documents are range-partitioned and sorted by doc_id; each partition is a shard of
-two files in the shared folder: ``shard-k.ids``, the ids of its documents one after
+Documents are range-partitioned and sorted by doc_id, or by the columns of `order`;
+each partition is a shard of two files in the shared folder: ``shard-k.ids``, the ids of its documents one after
 another (16 bits each where the vocabulary allows, else 32), and ``shard-k.idx``,
 a header, the doc_ids and the document ends as an Elias-Fano code. Files are
 written under a name of the attempt and moved into place, so a lost executor's
@@ -104,11 +104,12 @@ def encoder_of(path: str, end_id: int) -> Encoder:
     return _ENCODERS[path, end_id]
 
 
-def write(docs: DataFrame, path: str, vocabulary_path: str | None = None, end_id: int = 0) -> DataFrame:
-    """Writes the shards of docs below path; returns the manifest, which is stored beside them."""
+def write(docs: DataFrame, path: str, vocabulary_path: str | None = None, end_id: int = 0, order: tuple = ()) -> DataFrame:
+    """Writes the shards of docs below path, by doc_id and text or in the order of the columns `order`; returns the manifest, which is stored beside them."""
     vocabulary_path = vocabulary_path or vocabulary()
-    rows = docs.select(F.col("doc_id").cast("long").alias("doc_id"), "text")
-    rows = rows.repartitionByRange("doc_id").sortWithinPartitions("doc_id", "text")
+    rows = docs.select(F.col("doc_id").cast("long").alias("doc_id"), docs["text"].alias("text"), *[c.alias(f"_order{k}") for k, c in enumerate(order)])
+    by = [f"_order{k}" for k in range(len(order))]
+    rows = rows.repartitionByRange(*by or ["doc_id"]).sortWithinPartitions(*by or ["doc_id", "text"]).select("doc_id", "text")
 
     def put(batches):
         import pyarrow as pa
@@ -196,8 +197,14 @@ def read(manifest: DataFrame) -> DataFrame:
     return placed.mapInArrow(get, READ)
 
 
-def encode_and_read(docs: DataFrame, vocabulary_path: str | None = None) -> DataFrame:
-    return read(write(docs, new_path(docs.sparkSession, "tokens"), vocabulary_path))
+def encode_and_read(docs: DataFrame, vocabulary_path: str | None = None, order: tuple = ()) -> DataFrame:
+    return read(write(docs, new_path(docs.sparkSession, "tokens"), vocabulary_path, order=order))
+
+
+def stored_order(docs: DataFrame) -> tuple:
+    """Columns that sort the rows of Parquet files that Spark wrote as they lie there: partition, its further files, row."""
+    of = docs.metadataColumn("_metadata")
+    return F.regexp_extract(of["file_name"], r"^part-(\d+)", 1).cast("long"), of["file_name"], of["row_index"]
 
 
 def op10_token_files(spark: SparkSession, sf_dir: str) -> DataFrame:

@@ -384,3 +384,15 @@ def test_pipeline_stages(spark, small):
     rows = p.run(spark, small).collect()
     assert sum(r["n_tokens"] for r in rows) == max(r["start"] + r["n_tokens"] for r in rows)
     assert [n for n, _ in p.STAGES] == ["toxicity", "near_duplicates", "decontamination", "mixing", "token_files"]
+
+
+def test_pipeline_writes_tokens_in_training_order(spark, small):
+    import corpus_pipeline as p
+
+    docs = spark.read.parquet(f"{small}/documents.parquet")
+    sized = docs.select("doc_id", "source", mixing.size_of(F.col("text")).alias("size"))
+    placed = mixing.plan(sized).where("passes > 0").select("doc_id", F.explode(F.transform(F.sequence(F.lit(0), F.col("passes") - 1), mixing.position_of)).alias("at"))
+    want = [r["doc_id"] for r in placed.orderBy("at", "doc_id").collect()]
+    mixed = p.stored(p.mix_sources(spark, docs, small), "mixing")
+    got = [r["doc_id"] for r in p.write_tokens(spark, mixed, small).orderBy("start").collect()]
+    assert got == want and got != sorted(got)
