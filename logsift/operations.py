@@ -233,8 +233,17 @@ def join_range(spark, d):
 
 @query("join_interval_overlap", f"{FAIL}, w as (select event_id, ts_us - 300000000 as a, ts_us as b from ev where event_id % 10 = 0) select distinct event_id from w join fl on a <= t_us + 60000000 and b >= t_us - 60000000")
 def join_interval_overlap(spark, d):
+    return touching(spark, d, events(spark, d).where("event_id % 10 = 0"))
+
+
+@query("join_interval_overlap_all", f"{FAIL}, w as (select event_id, ts_us - 300000000 as a, ts_us as b from ev) select distinct event_id from w join fl on a <= t_us + 60000000 and b >= t_us - 60000000")
+def join_interval_overlap_all(spark, d):
+    return touching(spark, d, events(spark, d))
+
+
+def touching(spark, d, ev):
     # a window of five minutes touches a span exactly if its end lies within the span, made longer by five minutes
-    ends = events(spark, d).where("event_id % 10 = 0").select("event_id", "ts_us")
+    ends = ev.select("event_id", "ts_us")
     spans = fx.failures(spark, d).select((F.col("t_us") - MINUTE).alias("low"), (F.col("t_us") + 6 * MINUTE).alias("high"))
     return interval_join(ends, "ts_us", spans, "low", "high", 10 * MINUTE, "both", "left_semi").select("event_id")
 
