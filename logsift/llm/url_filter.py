@@ -80,6 +80,10 @@ def judge(urls: DataFrame, rules: list[Rule], default: str = "allow") -> DataFra
     # a rule with a token that no URL holds can match nothing; it stays in the index under that token
     index = counted.groupBy("rule", "verdict", "regex", "rank").agg(F.min(F.struct("count", "token")).alias("least")).select("rule", "verdict", "regex", "rank", F.col("least.token").alias("token"))
     fits = tokens.join(small(index), "token").where(F.expr("line rlike regex"))
+    if bare := [(r.name, r.verdict, r.regex, r.rank) for r in rules if not r.tokens]:  # no token leads to them, so every URL is held against them
+        every = parts.select("url", F.concat_ws("\n", "host", "path").alias("line"))
+        more = every.crossJoin(F.broadcast(spark.createDataFrame(bare, "rule string, verdict string, regex string, rank int"))).where(F.expr("line rlike regex"))
+        fits = fits.select("url", "rule", "verdict", "rank").union(more.select("url", "rule", "verdict", "rank"))
     best = F.max_by(F.struct("rule", "verdict", "rank"), F.struct("rank", F.col("rule")))
     return fits.groupBy("url").agg(best.alias("best")).select("url", "best.*")
 

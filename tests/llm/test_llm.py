@@ -396,3 +396,9 @@ def test_pipeline_writes_tokens_in_training_order(spark, small):
     mixed = p.stored(p.mix_sources(spark, docs, small), "mixing")
     got = [r["doc_id"] for r in p.write_tokens(spark, mixed, small).orderBy("start").collect()]
     assert got == want and got != sorted(got)
+
+
+def test_url_rules_without_a_token_are_judged(spark):
+    urls = spark.createDataFrame([(1, "http://пример/x"), (2, "http://other.org/y")], "page_id long, url string")
+    got = {r["page_id"]: r["verdict"] for r in url_filter.filter_pages(urls, [url_filter.host_rule("block", "пример", "/"), url_filter.word_rule("allow", "other")]).collect()}
+    assert got == {1: "block", 2: "allow"}
