@@ -750,7 +750,7 @@ def hsmm_d(spark, d, limit: int | None = None, **how):
 
 @query("cluster_methods")
 def cluster_methods(spark, d):
-    return cluster.compare(hsmm_d(spark, d, n_states=5, iters=5))
+    return cluster.compare(hsmm_d(spark, d, n_states=20, iters=5))
 
 
 @query("banner")
@@ -792,8 +792,10 @@ def min_states(spark, d):
 @query("states_sweep")
 def states_sweep(spark, d):
     out = None
-    for n in (2, 3, 5):
-        c = cluster.compare(hsmm_d(spark, d, n_states=n, iters=4)).where("method = 'ward'").select(F.lit(n).alias("n_states"), "coefficient")
+    for n in (2, 3, 5, 10, 20, 50):
+        dd = hsmm_d(spark, d, n_states=n, iters=4)
+        g = cluster.cut(cluster.agnes(dd, "ward"), 2).withColumn("truth", F.col("seq_id") % 2)
+        c = cluster.compare(dd).where("method = 'ward'").select(F.lit(n).alias("n_states"), "coefficient").crossJoin(metrics.purity(g).select("purity"))
         out = c if out is None else out.union(c)
     return out
 
@@ -801,7 +803,7 @@ def states_sweep(spark, d):
 @query("background_sweep")
 def background_sweep(spark, d):
     out = None
-    for w in (0.05, 0.25, 0.75, 0.95):
+    for w in (0.0, 0.05, 0.1, 0.25, 0.5, 0.75, 0.95):
         c = cluster.compare(hsmm_d(spark, d, bg=w, iters=4)).where("method in ('ward', 'single')").select(F.lit(w).alias("weight"), "method", "coefficient")
         out = c if out is None else out.union(c)
     return out
