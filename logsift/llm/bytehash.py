@@ -10,10 +10,11 @@ from __future__ import annotations
 import numpy as np
 
 _SEED = np.random.default_rng(20240101)
-_BYTE = _SEED.integers(1, 2**63, 256, dtype=np.uint64) * np.uint64(2) + np.uint64(1)
-_BASE = 0x9E3779B97F4A7C15
-_INVERSE = pow(_BASE, -1, 2**64)
-_POWERS: list[np.ndarray] = [np.ones(1, np.uint64), np.ones(1, np.uint64)]
+#: Two independent families: values of the bytes, and bases. Ranges that must be told apart for certain carry a hash of each.
+_BYTE = [_SEED.integers(1, 2**63, 256, dtype=np.uint64) * np.uint64(2) + np.uint64(1) for _ in range(2)]
+_BASES = (0x9E3779B97F4A7C15, 0xD1342543DE82EF95)
+_BASE = _BASES[0]
+_POWERS: list[list[np.ndarray]] = [[np.ones(1, np.uint64), np.ones(1, np.uint64)] for _ in _BASES]
 
 
 def mix(x: np.ndarray) -> np.ndarray:
@@ -25,21 +26,25 @@ def mix(x: np.ndarray) -> np.ndarray:
     return x
 
 
-def _powers(n: int) -> tuple[np.ndarray, np.ndarray]:
-    if len(_POWERS[0]) < n:
+def _powers(n: int, family: int) -> tuple[np.ndarray, np.ndarray]:
+    own = _POWERS[family]
+    if len(own[0]) < n:
         size = 1 << int(n - 1).bit_length()
-        for k, base in enumerate((_BASE, _INVERSE)):
+        for k, base in enumerate((_BASES[family], pow(_BASES[family], -1, 2**64))):
             step = np.full(size, base, dtype=np.uint64)
             step[0] = 1
-            _POWERS[k] = np.cumprod(step, dtype=np.uint64)
-    return _POWERS[0][:n], _POWERS[1][:n]
+            own[k] = np.cumprod(step, dtype=np.uint64)
+    return own[0][:n], own[1][:n]
 
 
 class Rolling:
-    def __init__(self, buf: np.ndarray):
-        power, self.inverse = _powers(len(buf) + 1)
+    """Hashes of ranges of bytes, or of symbols that are given as 64-bit values."""
+
+    def __init__(self, buf: np.ndarray, family: int = 0):
+        power, self.inverse = _powers(len(buf) + 1, family)
+        values = _BYTE[family][buf] if buf.dtype == np.uint8 else mix(buf + np.uint64(family)) | np.uint64(1)
         self.sums = np.zeros(len(buf) + 1, np.uint64)
-        np.cumsum(_BYTE[buf] * power[:-1], out=self.sums[1:])
+        np.cumsum(values * power[:-1], out=self.sums[1:])
 
     def windows(self, width: int) -> np.ndarray:
         """Hash of each range of that width, by start."""

@@ -4,9 +4,9 @@ from __future__ import annotations
 
 from pyspark.sql import SparkSession
 
-from ..plans.scratch import new_path, open_fs, shared_dir, stored
+from ..plans.scratch import forget, new_path, open_fs, shared_dir, stored
 
-__all__ = ["new_path", "open_fs", "shared_dir", "small_batches", "stored"]
+__all__ = ["forget", "new_path", "open_fs", "shared_dir", "small_batches", "stored"]
 
 BATCH_BYTES = 16 << 20
 

@@ -402,3 +402,17 @@ def test_url_rules_without_a_token_are_judged(spark):
     urls = spark.createDataFrame([(1, "http://пример/x"), (2, "http://other.org/y")], "page_id long, url string")
     got = {r["page_id"]: r["verdict"] for r in url_filter.filter_pages(urls, [url_filter.host_rule("block", "пример", "/"), url_filter.word_rule("allow", "other")]).collect()}
     assert got == {1: "block", 2: "allow"}
+
+
+def test_sharing_of_words(spark, docs):
+    rng = np.random.default_rng(8)
+    parts = [" ".join(rng.choice(["a", "bo", "cat", "i"], int(rng.integers(5, 40)))) for _ in range(14)]
+    more = [(400 + k, " ".join(parts[j].upper() if k % 2 else parts[j] for j in rng.integers(0, 14, 4))) for k in range(25)]
+    more += [(500, "solo " * 90), (501, "q w e " * 3), (502, "q w e " * 3), (503, "same text here " * 9), (504, "same text here " * 9)]
+    both = docs.select("doc_id", "text", "n").union(spark.createDataFrame([(i, t, 0) for i, t in more], "doc_id long, text string, n int"))
+    rows = [(t or "").encode() for _, t in texts() + more]
+    of = [{tuple(w[k : k + 20]) for k in range(len(w) - 19)} for w in (t.lower().split() for t in rows)]
+    times = collections.Counter(x for s in of for x in s)
+    want = {repeated_text.keys_of(t) for t, s in zip(rows, of) if any(times[x] > 1 for x in s)}
+    assert {(r["k1"], r["k2"]) for r in repeated_text.sharing(both, 20, 6).collect()} == want
+    assert repeated_text.keys_of(more[-1][1].encode()) in want and repeated_text.keys_of(b"solo " * 90) not in want
