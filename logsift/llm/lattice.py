@@ -8,11 +8,14 @@ recursion gives expected piece counts for re-estimation.
 
 from __future__ import annotations
 
+import math
 from collections import Counter
 
 import numpy as np
 
 CHUNK = 1 << 15
+#: Words of more bytes are walked one at a time, in segments of starts, in memory linear in their length.
+LONG, SEGMENT = 1024, 1 << 16
 
 
 def existing_vocabulary(path: str) -> tuple[list[bytes], np.ndarray]:
@@ -74,13 +77,14 @@ class Lattice:
     def __init__(self, trie: Trie, log_p: np.ndarray):
         self.trie, self.log_p = trie, log_p
 
-    def _edges(self, words: list[bytes]):
-        """(word, start, length, piece) of every edge; words of one batch."""
+    def _edges(self, words: list[bytes], starts: int | None = None):
+        """(word, start, length, piece) of every edge, of the first `starts` starts; words of one batch."""
         size = np.array([len(w) for w in words])
         raw = self.trie.column[np.frombuffer(b"".join(words), np.uint8)]
         word = np.repeat(np.arange(len(words)), size)
         start = np.arange(len(raw)) - np.repeat(np.cumsum(size) - size, size)
-        at, node, left = np.arange(len(raw)), np.zeros(len(raw), np.int64), size[word] - start
+        at = np.arange(len(raw) if starts is None else starts)
+        node, left = np.zeros(len(at), np.int64), (size[word] - start)[at]
         out = []
         for k in range(self.trie.longest):
             go = left > k
@@ -95,6 +99,51 @@ class Lattice:
             out.append((word[at[hit]], start[at[hit]], k + 1, piece[hit]))
         return size, out
 
+    def _segment(self, word: bytes, a: int):
+        """Edges from starts a to a + SEGMENT of one word, by start: first edge of each start, lengths, pieces."""
+        n = min(SEGMENT, len(word) - a)
+        _, edges = self._edges([word[a : a + n + self.trie.longest]], n)
+        start, k, p = (np.concatenate(x) for x in ([e[1] for e in edges], [np.full(len(e[1]), e[2]) for e in edges], [e[3] for e in edges]))
+        order = np.argsort(start, kind="stable")
+        return n, np.searchsorted(start[order], np.arange(n + 1)), start[order], k[order], p[order]
+
+    def _long(self, word: bytes, count: float, expected: np.ndarray | None) -> float:
+        """As _run, for one word: probabilities of the last few ends, scaled anew as they get small."""
+        size, wide = len(word), self.trie.longest
+        ahead, scale = [1.0] + [0.0] * wide, 0.0  # ahead[k]: of the end k further on
+        alpha = np.empty(size + 1 if expected is not None else 1)
+        for a in range(0, size, SEGMENT):
+            n, first, _, k, p = self._segment(word, a)
+            first, k, weight = first.tolist(), k.tolist(), np.exp(self.log_p[p]).tolist()
+            for s in range(n):
+                here = ahead[0]
+                if here < 1e-150:
+                    scale += math.log(here)
+                    ahead, here = [x / here for x in ahead], 1.0
+                if expected is not None:
+                    alpha[a + s] = math.log(here) + scale
+                for e in range(first[s], first[s + 1]):
+                    ahead[k[e]] += here * weight[e]
+                del ahead[0]
+                ahead.append(0.0)
+        total = math.log(ahead[0]) + scale
+        if expected is not None:
+            beta, behind, scale = np.zeros(size + 1), [1.0] + [0.0] * wide, 0.0  # behind[k]: of the start k further on
+            for a in range((size - 1) // SEGMENT * SEGMENT, -1, -SEGMENT):
+                n, first, start, k, p = self._segment(word, a)
+                lengths, weight, firsts = k.tolist(), np.exp(self.log_p[p]).tolist(), first.tolist()
+                for s in range(n - 1, -1, -1):
+                    here = sum(behind[lengths[e] - 1] * weight[e] for e in range(firsts[s], firsts[s + 1]))
+                    if here < 1e-150:
+                        scale += math.log(here)
+                        behind, here = [x / here for x in behind], 1.0
+                    beta[a + s] = math.log(here) + scale
+                    behind.insert(0, here)
+                    del behind[-1]
+                share = np.exp(alpha[a + start] + self.log_p[p] + beta[a + start + k] - total) * count
+                expected += np.bincount(p, weights=share, minlength=len(expected))
+        return total
+
     def _run(self, words: list[bytes], counts: np.ndarray | None, expected: np.ndarray | None) -> np.ndarray:
         size, edges = self._edges(words)
         n, most = len(words), int(size.max())
@@ -136,8 +185,13 @@ class Lattice:
         a = 0
         while a < len(order):
             # batches of words of like length: the table is words * length * longest piece
+            if len(words[order[a]]) > LONG:
+                k = order[a]
+                out[k] = self._long(words[k], 0.0 if counts is None else float(counts[k]), expected)
+                a += 1
+                continue
             b, longest = a, 0
-            while b < len(order) and (b == a or (b - a + 1) * (len(words[order[b]]) + 1) <= CHUNK):
+            while b < len(order) and len(words[order[b]]) <= LONG and (b == a or (b - a + 1) * (len(words[order[b]]) + 1) <= CHUNK):
                 longest = len(words[order[b]])
                 if longest > 2 * len(words[order[a]]) + 8:
                     break

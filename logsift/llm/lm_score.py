@@ -8,14 +8,13 @@ training, P(w) = (count(w) + v * pieces(w)) / (n + v). The forward recursion run
 log space (lattice.py).
 
 Passes over the texts:
- 1. training documents: words with their counts, summed per task, then dealt by word
-    and stored: a table that grows with the corpus. Pieces are re-estimated on it.
+ 1. all documents: words with their counts in training documents (0: in others only),
+    summed per task, then dealt by word and stored: a table that grows with the corpus.
+    Pieces are re-estimated on it, and each word gets its log probability.
     The HOT most frequent words are broadcast; this list only saves shuffling, since
-    the others get the same treatment where their rows meet.
- 2. all documents: every (document, word) that is not hot is a row. Rows are dealt by
-    word: each word's training count is complete there and gives its part of the
-    base score and of the lattice score of each document. What leaves is one row per
-    document and task.
+    the others get the same values by a join.
+ 2. all documents: every (document, word) that is not hot is a row, joined with the
+    word's values and summed per document.
  3. all documents: the hot words' part of both scores.
 
 Null and empty texts are one end. A null doc_id is never held out. Rows that
@@ -37,7 +36,9 @@ from .lattice import Lattice, Trie, existing_vocabulary, reestimate
 from .scratch import stored
 
 HOT = 65_536
-HELD = 400_000  # distinct words that a task holds before it passes their counts on
+#: The first weights of the pieces come from this many of the most frequent words; then from all.
+FIRST = 16_384
+HELD, HELD_BYTES = 400_000, 32 << 20  # distinct words, and bytes of words, that a task holds before it passes their counts on
 CHUNK = 1 << 20
 LN10 = float(np.log(10.0))
 
@@ -57,7 +58,7 @@ def _rows(docs: DataFrame) -> DataFrame:
 
 
 def word_counts(docs: DataFrame) -> DataFrame:
-    """h, word, n: every training word with its count, stored."""
+    """h, word, n: every word with its count in training documents, stored."""
     names, schema = ["h", "word", "n"], "h long, word binary, n long"
 
     def merged(h, n, w):
@@ -72,31 +73,35 @@ def word_counts(docs: DataFrame) -> DataFrame:
     def count(batches):
         none = np.zeros(0, np.uint64), np.zeros(0, np.int64), np.zeros(0, object)
         h, n, w = none
+        size = 0
         for batch in batches:
-            texts = as_bytes(batch.column("text"))
+            texts, train = as_bytes(batch.column("text")), ~np.array(batch.column("out").to_pylist(), bool)
             for part in in_runs([len(x) for x in texts], CHUNK):
                 words = Words(texts[part])
-                u, first, k = np.unique(words.hash, return_index=True, return_counts=True)
+                u, first, inverse = np.unique(words.hash, return_index=True, return_inverse=True)
+                k = np.bincount(inverse, weights=train[part][words.text], minlength=len(u)).astype(np.int64)
                 spelt = np.array([words.buf[a:b] for a, b in zip(words.start[first], words.end[first])] + [None], object)[:-1]
+                size += int((words.end - words.start)[first].sum())
                 h, n, w = np.concatenate([h, u]), np.concatenate([n, k]), np.concatenate([w, spelt])
             h, n, w = merged(h, n, w)
-            if len(h) > HELD:
+            if len(h) > HELD or size > HELD_BYTES:
                 yield made(h, n, w)
                 h, n, w = none
+                size = 0
         yield made(h, n, w)
 
-    def add(batches):
-        parts = [(b.column(0).to_numpy().view(np.uint64), b.column(2).to_numpy(), np.array(b.column(1).to_pylist() + [None], object)[:-1]) for b in batches]
-        if parts:
-            yield made(*merged(*(np.concatenate(x) for x in zip(*parts))))
+    got = _rows(docs).select("text", "out").mapInArrow(count, schema)
+    return stored(got.groupBy("h").agg(F.min("word").alias("word"), F.sum("n").alias("n")).repartition("h"), "words")
 
-    got = _rows(docs).where("not out").select("text").mapInArrow(count, schema)
-    return stored(got.repartition("h").mapInArrow(add, schema), "words")
 
-
-def frequent(words: DataFrame, most: int = HOT) -> list[tuple[int, bytes, int]]:
-    """(hash, word, count) of the most frequent training words."""
-    return [(r["h"], bytes(r["word"]), r["n"]) for r in words.orderBy(F.desc("n"), "h").limit(most).collect()]  # at most `most` rows
+def frequent(words: DataFrame, most: int = HOT) -> list[tuple]:
+    """The rows of up to `most` words: all words of as many of the highest levels of frequency (eighths of a doubling) as have no more words together."""
+    level = F.floor(F.log2("n") * 8)
+    levels = sorted(((r["level"], r["k"]) for r in words.where("n > 0").groupBy(level.alias("level")).agg(F.count(F.lit(1)).alias("k")).collect()), reverse=True)  # 8 a doubling
+    kept = [at for (at, _), total in zip(levels, np.cumsum([k for _, k in levels])) if total <= most]
+    if not kept:
+        return []
+    return sorted((tuple(r) for r in words.where((F.col("n") > 0) & (level >= kept[-1])).collect()), key=lambda r: (-r[words.columns.index("n")], r[0]))  # at most `most` rows
 
 
 def log_word(counts: np.ndarray, by_pieces: np.ndarray, v: int) -> np.ndarray:
@@ -121,7 +126,7 @@ def expected_pieces(words: DataFrame, pieces, first, v: int) -> np.ndarray:
         yield pa.RecordBatch.from_arrays([pa.array(found, pa.int64()), pa.array(expected[found])], names=["id", "value"])
 
     out = np.zeros(len(pieces.value))
-    for r in words.select("word", "n").mapInArrow(run, "id long, value double").groupBy("id").agg(F.sum("value").alias("v")).collect():  # at most a row a piece
+    for r in words.where("n > 0").select("word", "n").mapInArrow(run, "id long, value double").groupBy("id").agg(F.sum("value").alias("v")).collect():  # at most a row a piece
         out[r["id"]] = r["v"]
     return out
 
@@ -138,104 +143,80 @@ def lattice_of(pieces: list[bytes], log_p: np.ndarray) -> Lattice:
     return Lattice(_LATTICES[key], log_p)
 
 
-def spread(docs: DataFrame, hot) -> DataFrame:
-    """h, doc, tf, train, word: each (document, word) that is not hot; h null: a document."""
+def with_values(words: DataFrame, pieces, log_p, v: int) -> DataFrame:
+    """h, n, log: log_word of every word, stored."""
 
     def run(batches):
         import pyarrow as pa
 
-        hashes = np.sort(np.array([h for h, _, _ in hot.value], np.int64).view(np.uint64))
-        names = ["h", "doc", "tf", "train", "word"]
+        lattice = lattice_of(pieces.value, log_p.value)
         for batch in batches:
-            texts, ids, out = as_bytes(batch.column("text")), batch.column("doc_id").to_pylist(), np.array(batch.column("out").to_pylist(), bool)
-            keys = np.array([key_of(i, t) for i, t in zip(ids, texts)], np.int64)
-            for part in in_runs([len(x) for x in texts], CHUNK):
-                words, k, train = Words(texts[part]), keys[part], ~out[part]
-                at = np.minimum(np.searchsorted(hashes, words.hash), len(hashes) - 1) if len(hashes) else np.zeros(len(words.hash), np.int64)
-                is_hot = hashes[at] == words.hash if len(hashes) else np.zeros(len(at), bool)
-                h, doc, start, end = words.hash[~is_hot], words.text[~is_hot], words.start[~is_hot], words.end[~is_hot]
-                order = np.lexsort((h, doc))
-                h, doc, start, end = h[order], doc[order], start[order], end[order]
-                first = np.flatnonzero(np.concatenate([[True], (h[1:] != h[:-1]) | (doc[1:] != doc[:-1])])) if len(h) else np.zeros(0, np.int64)
-                tf = np.diff(np.concatenate([first, [len(h)]]))
-                spelt = [words.buf[a:b] for a, b in zip(start[first], end[first])]
-                yield pa.RecordBatch.from_arrays([pa.array(h[first].view(np.int64)), pa.array(k[doc[first]]), pa.array(tf, pa.int64()), pa.array(train[doc[first]]), pa.array(spelt, pa.binary())], names=names)
-                yield pa.RecordBatch.from_arrays([pa.nulls(len(k), pa.int64()), pa.array(k), pa.array(np.ones(len(k), np.int64)), pa.array(train), pa.nulls(len(k), pa.binary())], names=names)
+            spelt = [b" " + w for w in batch.column("word").to_pylist()]
+            log = log_word(batch.column("n").to_numpy().astype(float), lattice.log_probability(spelt), v) if spelt else np.zeros(0)
+            yield pa.RecordBatch.from_arrays([batch.column("h"), batch.column("n"), pa.array(log, pa.float64())], names=["h", "n", "log"])
 
-    return _rows(docs).mapInArrow(run, "h long, doc long, tf long, train boolean, word binary")
+    return stored(words.mapInArrow(run, "h long, n long, log double"), "values")
 
 
 def key_of(doc_id, text: bytes) -> int:
     return int.from_bytes(hashlib.blake2b(text, digest_size=8, key=str(doc_id).encode()).digest(), "little", signed=True)
 
 
-GATHERED = "kind string, id long, n long, value double, score double"
+def find(hashes: np.ndarray, words: Words) -> tuple[np.ndarray, np.ndarray]:
+    """Where each word is in sorted hashes, and whether it is."""
+    if not len(hashes):
+        return np.zeros(len(words.hash), np.int64), np.zeros(len(words.hash), bool)
+    at = np.minimum(np.searchsorted(hashes, words.hash), len(hashes) - 1)
+    return at, hashes[at] == words.hash
 
 
-def gathered(rows: DataFrame, pieces, log_p, v: int) -> DataFrame:
-    """What the rows of `spread`, dealt by word, add up to per document. kind doc: known occurrences, sum of log10(count + 0.5), sum of log_word; kind row: its rows."""
+def spread(docs: DataFrame, hot) -> DataFrame:
+    """h, doc, tf: each (document, word) that is not hot; and a row of the document itself, with tf 0 and its key for h."""
 
     def run(batches):
         import pyarrow as pa
 
-        parts = [[] for _ in range(5)]
+        hashes = np.sort(hot.value[0])
         for batch in batches:
-            for k, c in enumerate(batch.columns):
-                parts[k].append(c)
-        columns = [pa.chunked_array(p) if p else None for p in parts]
-        if columns[0] is None:
-            return
-        h_null = np.asarray(columns[0].is_null())
-        h, doc, tf = (np.asarray(columns[k].fill_null(0)) for k in (0, 1, 2))
-        train = np.asarray(columns[3]).astype(bool)
-
-        def out(kind, id_, n, value, score):
-            return pa.RecordBatch.from_arrays([pa.array([kind] * len(id_), pa.string()), pa.array(id_, pa.int64()), pa.array(n, pa.int64()), pa.array(value), pa.array(score)], names=["kind", "id", "n", "value", "score"])
-
-        if h_null.any():
-            u, k = np.unique(doc[h_null], return_counts=True)
-            yield out("row", u, k, np.zeros(len(u)), np.zeros(len(u)))
-        rare = ~h_null
-        if not rare.any():
-            return
-        u, where, inverse = np.unique(h[rare], return_index=True, return_inverse=True)
-        count = np.bincount(inverse, weights=tf[rare] * train[rare])
-        spelt = columns[4].take(pa.array(np.flatnonzero(rare)[where])).to_pylist()
-        lattice, log = lattice_of(pieces.value, log_p.value), np.zeros(len(u))
-        for a in range(0, len(spelt), 50_000):
-            log[a : a + 50_000] = log_word(count[a : a + 50_000], lattice.log_probability([b" " + w for w in spelt[a : a + 50_000]]), v)
-        docs, at = np.unique(doc[rare], return_inverse=True)
-        known = np.bincount(at, weights=tf[rare] * (count[inverse] > 0)).astype(np.int64)
-        yield out("doc", docs, known, np.bincount(at, weights=tf[rare] * np.log10(count[inverse] + 0.5)), np.bincount(at, weights=tf[rare] * log[inverse]))
-
-    return rows.repartition("h", F.when(F.col("h").isNull(), F.col("doc"))).mapInArrow(run, GATHERED)
+            texts, ids = as_bytes(batch.column("text")), batch.column("doc_id").to_pylist()
+            keys = np.array([key_of(i, t) for i, t in zip(ids, texts)], np.int64)
+            for part in in_runs([len(x) for x in texts], CHUNK):
+                words, k = Words(texts[part]), keys[part]
+                rare = ~find(hashes, words)[1]
+                h, doc = words.hash[rare], words.text[rare]
+                order = np.lexsort((h, doc))
+                h, doc = h[order], doc[order]
+                first = np.flatnonzero(np.concatenate([[True], (h[1:] != h[:-1]) | (doc[1:] != doc[:-1])])) if len(h) else np.zeros(0, np.int64)
+                tf = np.diff(np.concatenate([first, [len(h)]]))
+                columns = np.concatenate([h[first].view(np.int64), k]), np.concatenate([k[doc[first]], k]), np.concatenate([tf, np.zeros(len(k), np.int64)])
+                yield pa.RecordBatch.from_arrays([pa.array(c) for c in columns], names=["h", "doc", "tf"])
+
+    return _rows(docs).mapInArrow(run, "h long, doc long, tf long")
 
 
 def model(docs: DataFrame, path: str | None = None, most: int = HOT) -> tuple[dict, DataFrame]:
-    """The model as plain values, and the stored sums per document of the words that are not hot."""
+    """The model as plain values, and the values of all words, stored."""
     sc = docs.sparkSession.sparkContext
     pieces, log_p = existing_vocabulary(path or vocabulary())
     words = word_counts(docs)
-    total = words.agg(F.count(F.lit(1)).alias("v"), F.coalesce(F.sum("n"), F.lit(0)).alias("n")).first()
+    total = words.where("n > 0").agg(F.count(F.lit(1)).alias("v"), F.coalesce(F.sum("n"), F.lit(0)).alias("n")).first()
     ends = _rows(docs).where("not out").count()
     n, kinds = total["n"], total["v"]
     v = max(1, kinds)
-    top = frequent(words)
-    spelt, counts = [b" " + w for _, w, _ in top], np.array([k for _, _, k in top], float)
+    top = frequent(words, FIRST)
     for _ in range(3 if top else 0):  # the first weights, on the frequent words alone
         expected = np.zeros(len(pieces))
-        lattice_of(pieces, log_p).log_probability(spelt, counts, expected)
+        lattice_of(pieces, log_p).log_probability([b" " + bytes(w) for _, w, _ in top], np.array([k for _, _, k in top], float), expected)
         log_p = reestimate(log_p, expected)
     shared = sc.broadcast(pieces)
     log_p = reestimate(log_p, expected_pieces(words, shared, sc.broadcast(log_p), v))
-    hot, spelt, counts = top[:most], spelt[:most], counts[:most]
-    sums = stored(gathered(spread(docs, sc.broadcast(hot)), shared, sc.broadcast(log_p), v), "counts")
-    log_hot = log_word(counts, lattice_of(pieces, log_p).log_probability(spelt), v) if hot else np.zeros(0)
+    values = with_values(words, shared, sc.broadcast(log_p), v)
+    hot = frequent(values, most) if most else []
     p_end = (ends + 0.5) / (n + ends + 1)
     return {
-        "hashes": np.array([h for h, _, _ in hot], np.int64), "counts": counts, "log_hot": log_hot,
-        "log_scale": float(np.log1p(-p_end) - np.log(n + v)), "log_end": float(np.log(p_end)), "ends": int(ends), "n": int(n + ends), "v": int(kinds + (ends > 0)),
-    }, sums
+        "pieces": pieces, "log_p": log_p, "hashes": np.array([h for h, _, _ in hot], np.int64), "counts": np.array([k for _, k, _ in hot], float), "log_hot": np.array([x for _, _, x in hot], float),
+        "log_scale": float(np.log1p(-p_end) - np.log(n + v)), "log_end": float(np.log(p_end)), "ends": int(ends), "n": int(n + ends), "v": int(kinds + (ends > 0)), "words": int(n), "kinds": v,
+    }, values
 
 
 SCORED = "doc_id long, held_out boolean, key long, n_tokens long, known long, part double, score double"
@@ -258,8 +239,7 @@ def scored(docs: DataFrame, m: dict) -> DataFrame:
             texts, ids = as_bytes(batch.column("text")), batch.column("doc_id")
             for part in in_runs([len(x) for x in texts], CHUNK):
                 words, n = Words(texts[part]), part.stop - part.start
-                at = np.minimum(np.searchsorted(hashes, words.hash), len(hashes) - 1) if len(hashes) else np.zeros(len(words.hash), np.int64)
-                hot = hashes[at] == words.hash if len(hashes) else np.zeros(len(at), bool)
+                at, hot = find(hashes, words)
                 score = np.bincount(words.text[hot], weights=log_hot[at[hot]], minlength=n)
                 base = np.bincount(words.text[hot], weights=log_count[at[hot]], minlength=n)
                 known = np.bincount(words.text[hot], weights=is_known[at[hot]], minlength=n).astype(np.int64)
@@ -275,11 +255,13 @@ def scored(docs: DataFrame, m: dict) -> DataFrame:
 
 def score_documents(docs: DataFrame, path: str | None = None, most: int = HOT) -> DataFrame:
     """doc_id, held_out, n_tokens, n_known, train_tokens, base_score, score; one row per row of docs."""
-    m, sums = model(docs, path, most)
-    rare = sums.where("kind in ('doc', 'row')").groupBy(F.col("id").alias("key")).agg(
-        F.sum(F.when(F.col("kind") == "doc", F.col("n"))).alias("rare_known"), F.sum("value").alias("rare_part"), (F.sum("score") / LN10).alias("rare_score"), F.sum(F.when(F.col("kind") == "row", F.col("n"))).alias("rows")
+    m, values = model(docs, path, most)
+    hot = docs.sparkSession.sparkContext.broadcast([m["hashes"].view(np.uint64)])
+    tf = F.col("tf")
+    rare = spread(docs, hot).join(values, "h", "left").groupBy(F.col("doc").alias("key")).agg(
+        F.sum(F.when(F.col("n") > 0, tf)).alias("rare_known"), F.sum(tf * F.log10(F.col("n") + 0.5)).alias("rare_part"), (F.sum(tf * F.col("log")) / LN10).alias("rare_score"), F.count(F.when(tf == 0, True)).alias("rows")
     )
-    got = scored(docs, m).join(rare, "key", "left")
+    got = scored(docs, {k: m[k] for k in ("hashes", "counts", "log_hot", "log_scale", "log_end", "ends")}).join(rare, "key", "left")
     rows = F.coalesce("rows", F.lit(1))
     below = float(np.log10(m["n"] + 0.5 * (m["v"] + 1)))
     return got.select(

@@ -277,11 +277,53 @@ def test_scores_do_not_depend_on_the_split_or_on_the_hot_list(spark):
     for other in (lm_score.score_documents(df.repartition(30)), lm_score.score_documents(df, most=2), lm_score.score_documents(df, most=0)):
         got = {r["doc_id"]: r["score"] for r in other.collect()}
         assert got.keys() == want.keys() and all(abs(got[k] - want[k]) < 1e-8 for k in want)
-    counts = {bytes(r["word"]): r["n"] for r in lm_score.word_counts(df.repartition(30)).collect()}
+    counts = {bytes(r["word"]): r["n"] for r in lm_score.word_counts(df.repartition(30)).collect() if r["n"]}
     out = lambda i: zlib.crc32(str(i).encode()) % 5 == 1
     assert counts == collections.Counter(w for i, t in rows if not out(i) for w in t.encode().lower().split())
 
 
+def test_scores_from_the_model_by_hand(docs):
+    m, _ = lm_score.model(docs)
+    of = dict(zip(m["pieces"], np.exp(m["log_p"]).tolist()))
+    assert np.isclose(sum(of.values()), 1)
+    out = lambda i: i is not None and zlib.crc32(str(i).encode()) % 5 == 1
+    rows = [(i, (t or "").encode().lower().split()) for i, t in texts()]
+    train = [w for i, w in rows if not out(i)]
+    c = collections.Counter(x for w in train for x in w)
+    n, v, ends = sum(c.values()), max(1, len(c)), len(train)
+    end = (ends + 0.5) / (n + ends + 1)
+
+    def log_word(w):  # over all segmentations, by a plain loop
+        p, scale = [1.0] + [0.0] * len(w), 0.0
+        for k in range(len(w)):
+            if 0 < p[k] < 1e-200:
+                p, scale = [x * 1e200 for x in p], scale - math.log(1e200)
+            for j in range(k + 1, min(len(w), k + 40) + 1):
+                p[j] += p[k] * of.get(w[k:j], 0.0)
+        return math.log(p[-1]) + scale
+
+    want = {}
+    for i, w in rows:
+        each = [np.logaddexp(math.log(c[x]) if c[x] else -np.inf, math.log(v) + log_word(b" " + x)) + math.log(1 - end) - math.log(n + v) for x in w]
+        want[i] = (sum(each) + math.log(end)) / math.log(10)
+    for most in (lm_score.HOT, 5, 0):
+        got = {r["doc_id"]: r["score"] for r in lm_score.score_documents(docs, most=most).collect()}
+        assert got.keys() == want.keys() and all(np.isclose(got[i], want[i], rtol=1e-9) for i in want)
+
+
+def test_long_words_are_walked_alike(monkeypatch):
+    pieces, log_p = lattice.existing_vocabulary(lm_score.vocabulary())
+    model = lattice.Lattice(lattice.Trie(pieces), log_p)
+    words = [b" " + "".join(np.random.default_rng(k).choice(list("theraninsz"), n)).encode() for k, n in enumerate((70, 200, 333, 900))]
+    plain, few = np.zeros(len(pieces)), np.zeros(len(pieces))
+    want = model.log_probability(words, np.arange(1.0, 5), plain)
+    monkeypatch.setattr(lattice, "LONG", 60)
+    monkeypatch.setattr(lattice, "SEGMENT", 64)
+    assert np.allclose(model.log_probability(words, np.arange(1.0, 5), few), want) and np.allclose(few, plain)
+    monkeypatch.undo()
+    assert model.log_probability([b" " + b"ab" * 150_000])[0] < -1e5  # in about a second
+
+
 # ---------------------------------------------------------------- 8 mixing
 
 
