@@ -8,24 +8,26 @@ have Jaccard similarity of at least 75 %.
    band keys of them, and the odd sketch: bit h(i, value i) of SKETCH bits is
    toggled for each sample, so the XOR of two sketches holds the symmetric
    difference of their samples and its population count tells the similarity.
-2. Texts with the same words are one node, whatever their number.
+2. Texts with the same words are one node, whatever their number and ids.
 3. In each band bucket members are paired with its smallest id only. Pairs whose
    sketches are far below 75 % (UNLIKE) are dropped, the others are confirmed on
    their full sets, and linked nodes become components.
-4. In buckets that still hold several components, members meet others by lot in
-   MEETINGS round, which are linear in the members; then all pairs between different
-   components are looked at, as a join whose condition is the sketch distance and
-   an upper bound of the similarity from bit maps of the whole sets. So no link is
-   lost, and pairs inside a component are never made. Survivors are confirmed and
-   added.
+4. In buckets that still hold several components, members meet others by lot, in
+   up to MEETINGS rounds that are linear in the members, while that finds links; then
+   all pairs between different components are looked at, as a join whose condition is
+   the sketch distance and an upper bound of the similarity from bit maps of the whole
+   sets. A bucket of more than SIDE members is dealt to several tasks, SIDE members
+   of one side to each. So no link is lost, and pairs inside a component are never
+   made. Survivors are confirmed and added.
 
 A pair at 75 % shares no band with probability (1 - 0.75**4)**32 < 1e-5, less
 above; a linked pair falls below the sketch limit with about 1e-5 at 75 %, less above.
 
 Null and empty texts, and texts of white space, have an empty set, are linked with
 nothing and are their own component. Rows that repeat a doc_id and text are one
-document and get the same answer. Null ids take part in no link. An empty table
-gives no rows. Only doc_id and text are read.
+document and get the same answer; a doc_id with several texts is a node for each,
+and each row gets the answer of its own text, whatever the order of rows. Null ids
+take part in no link. An empty table gives no rows. Only doc_id and text are read.
 """
 
 from __future__ import annotations
@@ -38,7 +40,7 @@ from pyspark.sql import functions as F
 
 from .bytehash import Words, as_bytes, in_runs, mix
 from .components import components
-from .scratch import stored
+from .scratch import forget, stored
 
 SHINGLE, PERCENT = 5, 75
 BANDS, ROWS = 32, 4
@@ -49,7 +51,9 @@ UNLIKE = 100
 #: Bits of the maps of whole sets that bound a similarity in the last round.
 MAP = 2048
 #: Rounds in which members of a bucket meet by lot, in places of about SLOT members, before all pairs between its components are looked at.
-MEETINGS, SLOT = 1, 8
+MEETINGS, SLOT = 3, 8
+#: Members of one side of a large bucket that a task holds against the other side.
+SIDE = 4096
 CHUNK = 1 << 18
 
 _RANDOM = np.random.default_rng(75)
@@ -57,7 +61,7 @@ _FLIP = _RANDOM.integers(1, 2**63, SAMPLES, dtype=np.uint64)
 _TIMES = _RANDOM.integers(1, 2**63, SAMPLES, dtype=np.uint64) | np.uint64(1)
 _ORDER = np.arange(SAMPLES, dtype=np.uint64) * np.uint64(0x9E3779B97F4A7C15)
 
-FEATURES = "doc_id long, n_shingles long, key binary, bands array<long>, sketch array<long>"
+FEATURES = "doc_id long, raw long, n_shingles long, key binary, bands array<long>, sketch array<long>"
 
 
 def min_hashes(shingles: np.ndarray) -> np.ndarray:
@@ -92,12 +96,17 @@ def band_keys(samples: np.ndarray) -> np.ndarray:
     return h.view(np.int64)
 
 
+def rows_of(docs: DataFrame) -> DataFrame:
+    """doc_id, text, raw: a hash of the text as it is."""
+    return docs.select(F.col("doc_id").cast("long").alias("doc_id"), "text", F.xxhash64("text").alias("raw"))
+
+
 def features(docs: DataFrame) -> DataFrame:
     def run(batches):
         import pyarrow as pa
 
         for batch in batches:
-            texts, ids = as_bytes(batch.column("text")), batch.column("doc_id")
+            texts, ids, raw = as_bytes(batch.column("text")), batch.column("doc_id"), batch.column("raw")
             for part in in_runs([len(x) for x in texts], CHUNK):
                 words = Words(texts[part])
                 sizes, keys, bands, sketches = [], [], [], []
@@ -111,9 +120,9 @@ def features(docs: DataFrame) -> DataFrame:
                     bands.append(band_keys(samples))
                     sketches.append(odd_sketch(samples))
                 longs = pa.list_(pa.int64())
-                yield pa.RecordBatch.from_arrays([ids[part.start : part.stop], pa.array(sizes, pa.int64()), pa.array(keys, pa.binary()), pa.array(bands, longs), pa.array(sketches, longs)], names=["doc_id", "n_shingles", "key", "bands", "sketch"])
+                yield pa.RecordBatch.from_arrays([ids[part.start : part.stop], raw[part.start : part.stop], pa.array(sizes, pa.int64()), pa.array(keys, pa.binary()), pa.array(bands, longs), pa.array(sketches, longs)], names=["doc_id", "raw", "n_shingles", "key", "bands", "sketch"])
 
-    return docs.select(F.col("doc_id").cast("long").alias("doc_id"), "text").mapInArrow(run, FEATURES)
+    return rows_of(docs).mapInArrow(run, FEATURES)
 
 
 def differing(x: str, y: str):
@@ -178,9 +187,13 @@ def slot(k: int):
 def classes(docs: DataFrame) -> DataFrame:
     """doc_id, n_shingles, component_id, kept; one row per row of docs."""
     seen = stored(features(docs), "features")
-    same = seen.where("key is not null and doc_id is not null").groupBy("key").agg(F.min("doc_id").alias("node"))
-    nodes = seen.join(same.select(F.col("node").alias("doc_id")), "doc_id", "left_semi").dropDuplicates(["doc_id"])
-    nodes = stored(nodes.select("doc_id", "n_shingles", "bands", "sketch"), "nodes")
+    same = seen.where("key is not null and doc_id is not null").groupBy("key").agg(F.min(F.struct("doc_id", "raw")).alias("r")).select("key", "r.*")
+    # a node's id is the smallest doc_id of its texts; further texts of that doc_id get a negative number
+    lead = same.groupBy("doc_id").agg(F.min("key").alias("lead"))
+    of_its_own = F.xxhash64("key", "doc_id").bitwiseOR(F.lit(-(2**63)))
+    same = stored(same.join(lead, "doc_id").select("key", "doc_id", "raw", F.when(F.col("key") == F.col("lead"), F.col("doc_id")).otherwise(of_its_own).alias("node")), "same")
+    nodes = seen.join(same, ["key", "doc_id", "raw"]).dropDuplicates(["node"])
+    nodes = stored(nodes.select(F.col("node").alias("doc_id"), "n_shingles", "bands", "sketch"), "nodes")
 
     buckets = nodes.select("doc_id", F.explode("bands").alias("bucket"))
     shared = stored(buckets.groupBy("bucket").agg(F.min("doc_id").alias("first"), F.max("doc_id").alias("last")).where("first < last").select("bucket", "first"), "buckets")
@@ -195,47 +208,61 @@ def classes(docs: DataFrame) -> DataFrame:
     stars = members.where("doc_id <> first").select(F.col("first").alias("a"), F.col("doc_id").alias("b")).distinct()
     stars = stored(alike(stars), "stars")
     involved = members.select("doc_id").distinct()
-    texts = docs.select(F.col("doc_id").cast("long").alias("doc_id"), "text").join(involved, "doc_id", "left_semi").dropDuplicates(["doc_id"])
+    chosen = same.join(involved.withColumnRenamed("doc_id", "node"), "node", "left_semi").select("node", "doc_id", "raw")
+    texts = rows_of(docs).join(chosen, ["doc_id", "raw"]).select(F.col("node").alias("doc_id"), "text").dropDuplicates(["doc_id"])
     texts = stored(texts, "texts")
     links = stored(confirmed(stars, texts), "links")
 
     part = components(links)
-    tested = stars
-    for k in range(MEETINGS + 1):
+    tested, turn, last = stars, 0, False
+    while not last:
         # what is left: members of buckets that hold several components
         labelled = members.join(part.withColumnRenamed("id", "doc_id"), "doc_id", "left").select("bucket", "doc_id", F.coalesce("component", "doc_id").alias("component"))
         sizes = labelled.groupBy("bucket").agg(F.min("component").alias("low"), F.max("component").alias("high"), F.count(F.lit(1)).alias("n")).where("low < high").select("bucket", "n")
-        left = stored(labelled.join(sizes, "bucket").join(sizes_of, "doc_id"), f"mixed{k}")
-        if left.isEmpty():
+        mixed = stored(labelled.join(sizes, "bucket").join(sizes_of, "doc_id"), f"mixed{turn}")
+        if mixed.isEmpty():
             break
-        if k == MEETINGS:
-            left = left.join(bit_maps(texts.join(left.select("doc_id").distinct(), "doc_id", "left_semi")), "doc_id")
-        else:
-            left = left.withColumn("bits", F.lit(None))
-        y = left.select(F.col("bucket").alias("_bucket"), F.col("doc_id").alias("b"), F.col("component").alias("cb"), F.col("sketch").alias("y"), F.col("n_shingles").alias("nb"), F.col("bits").alias("by"), slot(k).alias("_slot"))
-        if k < MEETINGS:
-            # each member meets one other of its bucket, by lot: large groups become one component in a few such rounds
-            y = y.groupBy("_bucket", "_slot").agg(F.min_by(F.struct("b", "cb", "y"), F.xxhash64("b", F.lit(k))).alias("one")).select("_bucket", "_slot", "one.*")
-        x = left.select("bucket", F.col("doc_id").alias("a"), F.col("component").alias("ca"), F.col("sketch").alias("x"), F.col("n_shingles").alias("na"), F.col("bits").alias("bx"), slot(k).alias("slot"))
-        where = (F.col("bucket") == F.col("_bucket")) & (F.col("ca") != F.col("cb"))
-        if k < MEETINGS:
-            where = where & (F.col("slot") == F.col("_slot")) & (differing("x", "y") < UNLIKE)
-        else:
-            where = where & (F.col("a") < F.col("b")) & (differing("x", "y") < UNLIKE) & may_reach("na", "bx", "nb", "by")
-        met = x.join(y, where).select(F.least("a", "b").alias("a"), F.greatest("a", "b").alias("b")).distinct()
-        met = stored(met.join(tested, ["a", "b"], "left_anti"), f"met{k}")
-        more = stored(confirmed(met, texts), f"links{k}")
+        last = turn >= MEETINGS
+        met = stored((all_meet(mixed, texts) if last else meet_by_lot(mixed, turn)).distinct().join(tested, ["a", "b"], "left_anti"), f"met{turn}")
+        forget(mixed)
+        more = stored(confirmed(met, texts), f"links{turn}")
         tested = tested.union(met)
         if not more.isEmpty():
             links = links.union(more)
             part = components(links)
+            turn += 1
+        else:
+            turn = MEETINGS
 
-    by_key = same.join(part.withColumnRenamed("id", "node"), "node", "left").select("key", F.coalesce("component", "node").alias("component_id"))
+    # a component's id is the smallest doc_id of its texts
+    labelled = same.join(part.withColumnRenamed("id", "node"), "node", "left").select("key", "doc_id", F.coalesce("component", "node").alias("component"))
+    smallest = labelled.groupBy("component").agg(F.min("doc_id").alias("component_id"))
+    by_key = labelled.join(smallest, "component").select("key", "component_id")
     got = seen.select("doc_id", "n_shingles", F.when(F.col("doc_id").isNotNull(), F.col("key")).alias("key")).join(by_key, "key", "left")
     own = F.coalesce("component_id", "doc_id")
     return got.select("doc_id", "n_shingles", own.alias("component_id"), F.col("doc_id").eqNullSafe(own).alias("kept"))
 
 
+def meet_by_lot(mixed: DataFrame, turn: int) -> DataFrame:
+    """Pairs a < b: each member with one other of its bucket, drawn by lot. Large groups become one component in a few such rounds."""
+    y = mixed.select(F.col("bucket").alias("_bucket"), F.col("doc_id").alias("b"), F.col("component").alias("cb"), F.col("sketch").alias("y"), slot(turn).alias("_slot"))
+    y = y.groupBy("_bucket", "_slot").agg(F.min_by(F.struct("b", "cb", "y"), F.xxhash64("b", F.lit(turn))).alias("one")).select("_bucket", "_slot", "one.*")
+    x = mixed.select("bucket", F.col("doc_id").alias("a"), F.col("component").alias("ca"), F.col("sketch").alias("x"), slot(turn).alias("slot"))
+    same = (F.col("bucket") == F.col("_bucket")) & (F.col("slot") == F.col("_slot"))
+    return x.join(y, same & (F.col("ca") != F.col("cb")) & (differing("x", "y") < UNLIKE)).select(F.least("a", "b").alias("a"), F.greatest("a", "b").alias("b"))
+
+
+def all_meet(mixed: DataFrame, texts: DataFrame) -> DataFrame:
+    """Pairs a < b of a bucket, between different components, that sketches and bit maps do not rule out."""
+    both = mixed.join(bit_maps(texts.join(mixed.select("doc_id").distinct(), "doc_id", "left_semi")), "doc_id")
+    sides = F.ceil(F.col("n") / SIDE).cast("int")
+    x = both.select("bucket", F.col("doc_id").alias("a"), F.col("component").alias("ca"), F.col("sketch").alias("x"), F.col("n_shingles").alias("na"), F.col("bits").alias("bx"), F.pmod(F.xxhash64("doc_id"), sides).cast("int").alias("side"))
+    y = both.select(F.col("bucket").alias("_bucket"), F.col("doc_id").alias("b"), F.col("component").alias("cb"), F.col("sketch").alias("y"), F.col("n_shingles").alias("nb"), F.col("bits").alias("by"), F.explode(F.sequence(F.lit(0), sides - 1)).alias("_side"))
+    same = (F.col("bucket") == F.col("_bucket")) & (F.col("side") == F.col("_side"))
+    where = (F.col("ca") != F.col("cb")) & (F.col("a") < F.col("b")) & (differing("x", "y") < UNLIKE) & may_reach("na", "bx", "nb", "by")
+    return x.join(y, same & where).select("a", "b")
+
+
 def op3_near_duplicates(spark: SparkSession, sf_dir: str) -> DataFrame:
     return classes(spark.read.parquet(f"{sf_dir}/documents.parquet"))
 

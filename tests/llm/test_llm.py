@@ -170,6 +170,37 @@ def test_near_duplicates(spark, docs):
     assert find(9) == find(5) == 3 and len({find(100 + k) for k in range(60)}) > 1
 
 
+def test_near_duplicates_with_a_repeated_id(spark):
+    w = prose(100, 50).split()
+    a, b = prose(90, 51), " ".join(w)
+    near_b, near_a = " ".join([*w[:99], "q"]), a + " q"
+    for rows in ([(1, a), (1, b), (4, near_b), (5, near_a)], [(1, b), (1, a), (4, near_b), (5, near_a)], [(7, a), (7, b), (4, near_b), (5, near_a), (5, None)]):
+        got = near_duplicates.classes(spark.createDataFrame(rows, "doc_id long, text string").coalesce(1)).collect()
+        want = sorted((i, 0 if t is None else len(t.split()) - 4, 5 if t is None else min(rows[0][0], 4 if t in (b, near_b) else 5)) for i, t in rows)
+        assert sorted((r["doc_id"], r["n_shingles"], r["component_id"]) for r in got) == want
+        assert all(r["kept"] == (r["doc_id"] == r["component_id"]) for r in got)
+
+
+def test_large_buckets_are_dealt_to_several_tasks(spark, docs, monkeypatch):
+    # members below 75 % of each other in common buckets, a few linked: neither lots nor sides may lose a link
+    monkeypatch.setattr(near_duplicates, "SIDE", 7)
+    monkeypatch.setattr(near_duplicates, "MEETINGS", 0)
+    test_near_duplicates(spark, docs)
+
+
+def test_recall_of_pairs_at_the_limit():
+    # 400 pairs of sets at a similarity of 0.75 to 0.78: bands and sketches let all of them pass
+    rng, lost = np.random.default_rng(9), 0
+    for k in range(400):
+        n, both = 800, int(800 * 0.75 + k % 24)
+        x = bytehash.mix(np.arange(n, dtype=np.uint64) + np.uint64(int(rng.integers(1, 2**50))))
+        only = (n - both) // 2
+        u, v = near_duplicates.min_hashes(np.sort(x[: both + only])), near_duplicates.min_hashes(np.sort(np.concatenate([x[:both], x[both + only :]])))
+        near = int(np.bitwise_count((near_duplicates.odd_sketch(u) ^ near_duplicates.odd_sketch(v)).view(np.uint64)).sum()) < near_duplicates.UNLIKE
+        lost += not (near and (near_duplicates.band_keys(u) == near_duplicates.band_keys(v)).any())
+    assert lost == 0
+
+
 def test_odd_sketches_estimate_similarity():
     a = np.arange(1000, dtype=np.uint64)
     x = bytehash.mix(a)
