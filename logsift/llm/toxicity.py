@@ -1,18 +1,24 @@
 """Toxicity by compression distance.
 
-Two zstandard dictionaries are trained: the ordinary one on ordinary text, the
-toxic one on the same text and, in its place of shortest offsets, on the words that
-toxic documents have far more often. A window is one word with its boundaries,
-between fixed marks that both dictionaries hold (zstandard does not search the last
-bytes of an input, and the marks also pay for its fixed headers). The compression
-distance of a window is its length with the ordinary dictionary minus that with
-the toxic one. Counts of windows by distance threshold, and of all windows, go into
-a logistic model that is calibrated on labelled documents kept out of the
+Two zstandard dictionaries are trained by the library's trainer, one per class: the
+ordinary one on windows of ordinary documents, the toxic one on contrasted toxic text,
+which is what toxic documents say and ordinary ones hardly do (words whose beginnings
+have a z statistic and a lift above fixed limits). Trained on plain toxic documents it
+would hold the language both classes share; README has figures. The toxic dictionary
+also holds the ordinary one's content, further away, so that ordinary words cost the
+same with both; both are used by their content alone, since entropy tables of their
+own would add noise of several bytes.
+
+A window is WINDOW words between fixed marks that both dictionaries hold (zstandard
+does not search the last bytes of an input, and the marks also pay for its fixed
+headers). Its compression distance is its length with the ordinary dictionary minus
+that with the toxic one. Counts of windows by distance threshold, and of all windows,
+go into a logistic model that is calibrated on labelled documents kept out of the
 dictionaries, with the classes weighted as they are in all training labels.
 
 Learning reads a bounded sample: SAMPLE documents of each class, those with the
-smallest hash of doc_id, of up to SAMPLE_CHARS characters each; near copies within
-the sample are used once. Scoring reads every whole text; no shuffle is made.
+smallest hash of doc_id, except those of more than SAMPLE_CHARS characters; near copies
+within the sample are used once. Scoring reads every whole text; no shuffle is made.
 
 Null and empty texts have no windows and get the model's score for none. Without
 labels of both classes all scores are the share of toxic labels (0 without any).
@@ -25,7 +31,7 @@ from __future__ import annotations
 
 import math
 import pickle
-from collections import Counter, defaultdict
+from collections import Counter
 
 import numpy as np
 from pyspark.sql import DataFrame, SparkSession
@@ -34,13 +40,17 @@ from pyspark.sql import functions as F
 from .bytehash import Words, as_bytes
 from .near_duplicates import min_hashes
 
-SAMPLE, SAMPLE_CHARS = 1200, 10_000
-BASE, EXTRA = 4096, 1500
+SAMPLE, SAMPLE_CHARS = 2500, 20_000
+WINDOW = 3
+#: Bytes of the ordinary dictionary and of what the toxic one adds; words of the trainer's ordinary samples, and how many it gets.
+BASE, EXTRA = 4096, 1536
+SAMPLE_WORDS, SAMPLE_WINDOWS = 8, 60_000
 STEM = 5
-LEVELS = (3, 4, 5, 6, 8)
-CACHE = 100_000
+LEVELS = (2, 3, 4, 5, 6, 8)
 _MARKS = np.random.default_rng(5).integers(128, 255, 36, dtype=np.uint8).tobytes()
 HEAD, TAIL = _MARKS[:24], _MARKS[24:]
+#: Fixed values of zstandard's format: the offsets 1, 4, 8 that end a dictionary's header.
+_REPEATED = b"\1\0\0\0\4\0\0\0\10\0\0\0"
 
 
 def words_of(text: bytes) -> list[bytes]:
@@ -51,14 +61,19 @@ def stem(word: bytes) -> bytes:
     return b" " + word[:STEM] if len(word) >= STEM else b" " + word + b" "
 
 
-class Distance(dict):
-    """Compression distance by word; what was computed once is kept."""
+def windows(text: bytes, size: int = WINDOW) -> list[bytes]:
+    words = words_of(text)
+    return [b" " + b" ".join(words[k : k + size]) + b" " for k in range(0, len(words), size)]
+
+
+class Distance:
+    """Compression distance of windows."""
 
     def __init__(self, ordinary: bytes, toxic: bytes):
         import zstandard as z
 
         how = z.ZstdCompressionParameters(
-            min_match=4, strategy=z.STRATEGY_BTLAZY2, window_log=14, hash_log=13, chain_log=13, search_log=5, target_length=64,
+            min_match=4, strategy=z.STRATEGY_BTLAZY2, window_log=16, hash_log=14, chain_log=14, search_log=5, target_length=64,
             write_content_size=False, write_checksum=False, write_dict_id=False, format=z.FORMAT_ZSTD1_MAGICLESS,
         )
         both = []
@@ -68,19 +83,15 @@ class Distance(dict):
             both.append(z.ZstdCompressor(dict_data=d, compression_params=how).compress)
         self.ordinary, self.toxic = both
 
-    def __missing__(self, word: bytes) -> int:
-        window = HEAD + b" " + word + b" " + TAIL
-        out = len(self.ordinary(window)) - len(self.toxic(window))
-        if len(self) > CACHE:
-            self.clear()
-        self[word] = out
-        return out
+    def __call__(self, window: bytes) -> int:
+        marked = HEAD + window + TAIL
+        return len(self.ordinary(marked)) - len(self.toxic(marked))
 
     def profile(self, text: bytes) -> np.ndarray:
-        """What the logistic model sees: log counts of windows at each threshold, and of all."""
-        words = words_of(text)
-        d = np.fromiter(map(self.__getitem__, words), np.int64, len(words))
-        return np.log1p([len(words), *(int(np.count_nonzero(d >= k)) for k in LEVELS)])
+        """What the logistic model sees: log counts of all windows, and of those at each threshold."""
+        found = windows(text)
+        d = np.fromiter(map(self, found), np.int64, len(found))
+        return np.log1p([len(found), *(int(np.count_nonzero(d >= k)) for k in LEVELS)])
 
 
 def distinct_texts(texts: list[bytes]) -> list[bytes]:
@@ -109,23 +120,31 @@ def telling(toxic: list[bytes], ordinary: list[bytes], z: float = 4.5, lift: flo
     return out
 
 
+def trained(samples: list[bytes], size: int) -> bytes:
+    """Content of the dictionary of about that many bytes that zstandard's trainer makes of samples; of few samples, themselves."""
+    import zstandard as z
+
+    try:
+        d = z.train_dictionary(size, samples, k=32, d=6).as_bytes()
+    except z.ZstdError:  # too few samples for the trainer
+        return b"".join(dict.fromkeys(samples))[-size:]
+    start = d.find(_REPEATED)  # ends the header with the entropy tables
+    return d[start + len(_REPEATED) :] if start >= 0 else d
+
+
+def contrasted(toxic: list[bytes], ordinary: list[bytes]) -> list[bytes]:
+    """Of each toxic text, the words that set toxic documents apart."""
+    found = telling(toxic, ordinary)
+    kept = (b"".join(b" " + w + b" " for w in words_of(t) if stem(w) in found) for t in toxic)
+    return [t for t in kept if t]
+
+
 def dictionaries(toxic: list[bytes], ordinary: list[bytes]) -> tuple[bytes, bytes]:
     """Contents of the ordinary and of the toxic dictionary."""
-    found = telling(toxic, ordinary)
-    forms: dict[bytes, Counter] = defaultdict(Counter)
-    for t in toxic:
-        for w in words_of(t):
-            if (g := stem(w)) in found:
-                forms[g][w] += 1
-    common = Counter(w for t in ordinary for w in words_of(t))
-    base = b" ".join(w for w, _ in reversed(common.most_common(BASE)))[-BASE:]
-    extra = b""
-    for g in sorted(found, key=lambda g: (-found[g], g)):  # the most telling last: nearest to the window
-        for w, _ in sorted(forms[g].items(), key=lambda x: (-x[1], x[0]))[:2]:
-            if len(extra) + len(w) < EXTRA:
-                extra = b" " + w + extra
-    base = HEAD + TAIL + base
-    return base, base + extra + b" "
+    plain = [w for t in ordinary for w in windows(t, SAMPLE_WORDS)]
+    step = 1 + len(plain) // SAMPLE_WINDOWS
+    base = HEAD + TAIL + trained(plain[::step], BASE)
+    return base, base + trained(contrasted(toxic, ordinary), EXTRA) + b" "
 
 
 def logistic(x: np.ndarray, y: np.ndarray, weight: np.ndarray, ridge: float = 1e-2) -> np.ndarray:
@@ -194,7 +213,7 @@ def scorer(model: dict):
     key = model["content"]
     if key not in _DISTANCES:
         _DISTANCES.clear()
-        _DISTANCES[key] = Distance(*key)  # one per Python worker: its words stay known from task to task
+        _DISTANCES[key] = Distance(*key)  # one per Python worker
     d, w = _DISTANCES[key], np.array(model["weights"])
     return lambda text: float(1 / (1 + np.exp(-np.clip(w[0] + w[1:] @ d.profile(text), -30, 30))))
 

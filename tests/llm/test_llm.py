@@ -237,6 +237,45 @@ def test_toxicity(spark):
     assert {r["score"] for r in toxicity.scored(docs, none).collect()} == {0.0}
 
 
+def test_windows_are_compressed_as_said(spark):
+    import zstandard as z
+
+    ordinary = [prose(60, k).encode() for k in range(80)]
+    toxic = [(prose(40, 500 + k) + " grimlok vextor " + prose(20, k)).encode() for k in range(80)]
+    base, both = toxicity.dictionaries(toxic, ordinary)
+    assert both.startswith(base) and b"grimlok" in both and b"grimlok" not in base
+    model = toxicity.learnt([ordinary, toxic], 0.5)
+    text = (prose(50, 9) + " grimlok " + prose(7, 3)).encode()
+    words = text.lower().split()
+
+    def length(content, window):
+        d = z.ZstdCompressionDict(content, dict_type=z.DICT_TYPE_RAWCONTENT)
+        how = z.ZstdCompressionParameters(min_match=4, strategy=z.STRATEGY_BTLAZY2, window_log=16, hash_log=14, chain_log=14, search_log=5, target_length=64, write_content_size=False, write_checksum=False, write_dict_id=False, format=z.FORMAT_ZSTD1_MAGICLESS)
+        out = z.ZstdCompressor(dict_data=d, compression_params=how).compress(toxicity.HEAD + window + toxicity.TAIL)
+        assert z.ZstdDecompressor(dict_data=d, format=z.FORMAT_ZSTD1_MAGICLESS).decompress(out, max_output_size=1000) == toxicity.HEAD + window + toxicity.TAIL
+        return len(out)
+
+    parts = [b" " + b" ".join(words[k : k + 3]) + b" " for k in range(0, len(words), 3)]
+    d = [length(model["content"][0], w) - length(model["content"][1], w) for w in parts]
+    want = np.log1p([len(d), *(sum(x >= k for x in d) for k in toxicity.LEVELS)])
+    assert np.array_equal(toxicity.Distance(*model["content"]).profile(text), want) and max(d) >= 3
+    w = np.array(model["weights"])
+    assert np.isclose(toxicity.scorer(model)(text), 1 / (1 + np.exp(-(w[0] + w[1:] @ want))))
+
+
+def test_toxicity_of_odd_rows(spark):
+    ordinary = [prose(60, k).encode() for k in range(80)]
+    toxic = [(prose(40, 500 + k) + " grimlok vextor " + prose(20, k)).encode() for k in range(80)]
+    model = toxicity.learnt([ordinary, toxic], 0.5)
+    long = "x" * 3_000_000 + " " + prose(200_000, 1)  # one very long word, very many words
+    rows = [(1, long, 0.1, "a"), (2, "Grimlok\nVEXTOR " * 30, 0.1, "b"), (2, "Grimlok\nVEXTOR " * 30, 0.2, "c"), (None, None, None, None), (3, "", 0.0, "d")]
+    got = toxicity.scored(spark.createDataFrame(rows, "doc_id long, text string, score double, toxic string"), model, "_s").collect()
+    of = {r["toxic"]: r["_s"] for r in got}
+    assert of["b"] == of["c"] > 0.5 > of[None] == of["d"] and len(got) == 5 and 0 <= of["a"] <= 1 and got[0].asDict().keys() == {"doc_id", "text", "score", "toxic", "_s"}
+    empty = toxicity.fit(spark.createDataFrame([], "doc_id long, text string"), spark.createDataFrame([], "doc_id long, toxic int"))
+    assert toxicity.scorer(empty)(b"anything") == 0.0
+
+
 # ---------------------------------------------------------------- 5 URL filters
 
 
