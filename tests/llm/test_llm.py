@@ -132,8 +132,11 @@ def test_decontamination(spark, docs):
                         hit |= set(range(k, k + len(p)))
                         who.add(str(item))
         want[i] = (len(w), len(hit), sorted(who))
-    for most in (10**6, 30):  # one block, several blocks
-        for r in decontaminate.find(docs, bench, most=most).collect():
+    for most in (10**6, 1500, 400):  # one block, several blocks, an item in several pieces
+        assert len(list(decontaminate.blocks(bench, most))) >= 10**6 // most / 2000
+        got = decontaminate.find(docs, bench, most=most).collect()
+        assert len(got) == len(texts())
+        for r in got:
             assert (r["n_words"], sum(h["last"] - h["first"] + 1 for h in r["hits"]), r["items"]) == want[r["doc_id"]]
             text = dict(texts())[r["doc_id"]] or ""
             for h, s in zip(r["hits"], r["spans"]):
@@ -141,6 +144,17 @@ def test_decontamination(spark, docs):
     assert want[12][1] >= 25 and want[10] == (1, 1, ["10"])
 
 
+def test_large_benchmarks_are_passes_of_bounded_size(spark):
+    items = [(k, prose(400, 7000 + k)) for k in range(40)]
+    docs = spark.createDataFrame([(k, prose(300, k) + " " + " ".join(items[k][1].split()[100 + k : 115 + k])) for k in range(40)], "doc_id long, text string")
+    bench = spark.createDataFrame(items, "item_id long, text string")
+    parts = list(decontaminate.blocks(bench, 100_000))
+    sizes = [sum(min(10, len(w)) * sum(len(x) + 1 for x in w) for _, w in b) for b in parts]
+    assert len(parts) > 3 and max(sizes) <= 100_000 + 1000
+    one, more = (sorted((r["doc_id"], r["hits"], r["items"]) for r in decontaminate.find(docs, bench, most=m).collect()) for m in (10**9, 100_000))
+    assert one == more and all(str(i) in who for i, _, who in one)
+
+
 # ---------------------------------------------------------------- 3 near duplicates
 
 
