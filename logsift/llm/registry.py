@@ -2,8 +2,6 @@
 
 from __future__ import annotations
 
-import corpus_pipeline
-
 from . import decontaminate, fingerprint, lm_score, mixing, near_duplicates, repeated_text, token_files, toxicity, url_filter, warc
 from .scratch import small_batches
 
@@ -18,7 +16,6 @@ _QUERIES = {
     "op8_mixing": mixing.op8_mixing,
     "op9_repeated_text": repeated_text.op9_repeated_text,
     "op10_token_files": token_files.op10_token_files,
-    "pipeline": corpus_pipeline.run,
 }
 
 

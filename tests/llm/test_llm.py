@@ -53,11 +53,13 @@ def test_query_equals_sql(spark, duck, small, name):
     assert rows_of(registry.queries()[name](spark, small)) == sql_rows(duck, registry.oracle_sql()[name])
 
 
-@pytest.mark.parametrize("name", sorted(registry.queries()))
+@pytest.mark.parametrize("name", [*sorted(registry.queries()), "pipeline"])
 def test_empty_tables(spark, tmp_path, name):
+    import __spark_entry__ as entry
+
     for t, schema in (("documents", "doc_id long, text string, lang string, source string, n_chars long"), ("labels", "doc_id long, quality int, toxic int"), ("pages", "page_id long, url string, html string"), ("benchmark", "item_id long, text string")):
         spark.createDataFrame([], schema).write.parquet(f"{tmp_path}/{t}.parquet")
-    assert registry.queries()[name](spark, str(tmp_path)).count() == 0
+    assert entry.queries()[name](spark, str(tmp_path)).count() == 0
 
 
 # ---------------------------------------------------------------- shared parts
@@ -512,6 +514,82 @@ def test_pipeline_stages(spark, small):
     assert [n for n, _ in p.STAGES] == ["toxicity", "near_duplicates", "decontamination", "mixing", "token_files"]
 
 
+def test_each_stage_against_plain_python(spark, tmp_path):
+    """Every stage on a small table with nulls, repeats and copies, against a plain version on that stage's own input."""
+    import corpus_pipeline as p
+    from tokenizers import Tokenizer
+
+    rng = np.random.default_rng(21)
+    rows = [(k, prose(60, 3000 + k)) for k in range(120)] + [(200 + k, prose(60, 3000 + k) + " end") for k in range(10)]
+    rows += [(300 + k, prose(30, 3300 + k) + " grimlok vextor snarfle " + prose(20, k)) for k in range(60)]
+    items = [(k, prose(25, 3600 + k)) for k in range(5)]
+    rows += [(400 + k, prose(30, 3700 + k) + " " + items[k % 5][1].upper()) for k in range(10)]
+    rows += [(500, None), (501, ""), (502, " \n"), (5, rows[5][1]), (None, prose(40, 9)), (503, "grimlok vextor " * 400)]
+    order = rng.permutation(len(rows))
+    docs = spark.createDataFrame([(*rows[k], ["a", "b", None][int(k) % 3], 0.5) for k in order], "doc_id long, text string, source string, _score double")
+    spark.createDataFrame([(i, 0, int(300 <= i < 360)) for i, _ in rows if i is not None and (i < 130 or 300 <= i < 360)], "doc_id long, quality int, toxic int").write.parquet(f"{tmp_path}/labels.parquet")
+    spark.createDataFrame(items, "item_id long, text string").write.parquet(f"{tmp_path}/benchmark.parquet")
+    stages = dict(p.STAGES)
+    state = lambda df: collections.Counter((r["doc_id"], r["text"]) for r in df.collect())
+
+    after = p.stored(stages["toxicity"](spark, docs, str(tmp_path)), "t")
+    of = toxicity.scorer(toxicity.fit(docs, spark.read.parquet(f"{tmp_path}/labels.parquet")))
+    now = state(after)
+    assert after.columns == docs.columns and now == collections.Counter(x for x in rows if of((x[1] or "").encode()) < 0.5)
+    assert (503, rows[-1][1]) not in now and sum(300 <= (i or 0) < 360 for i, _ in now) <= 3 and sum((i or 0) < 130 for i, _ in now) >= 118
+
+    deduped = p.stored(stages["near_duplicates"](spark, after, str(tmp_path)), "n")
+    sets = {}
+    for i, t in now:
+        w = (t or "").encode().lower().split()
+        sets[i] = {tuple(w[k : k + 5]) for k in range(max(1, len(w) - 4))} if w else set()
+    root = {i: i for i in sets if i is not None}
+    find = lambda x: x if root[x] == x else find(root[x])
+    for a in sorted(root):
+        for b in sorted(root):
+            if a < b and sets[a] and sets[b] and 100 * len(sets[a] & sets[b]) >= 75 * len(sets[a] | sets[b]):
+                x, y = sorted((find(a), find(b)))
+                root[y] = x
+    assert deduped.columns == docs.columns and state(deduped) == collections.Counter({x: n for x, n in now.items() if x[0] is None or find(x[0]) == x[0]})
+    now = state(deduped)
+
+    clean = p.stored(stages["decontamination"](spark, deduped, str(tmp_path)), "d")
+    patterns = [b" " + b" ".join(x) + b" " for _, t in items for x in decontaminate.windows(decontaminate.words_of(t.encode()))]
+    hit = lambda t: any(x in b" " + b" ".join(decontaminate.words_of((t or "").encode())) + b" " for x in patterns)
+    assert state(clean) == collections.Counter({x: n for x, n in now.items() if not hit(x[1])}) and sum(400 <= (i or 0) < 410 for i, _ in now) > 0
+
+    now = state(clean)
+    mix = p.stored(stages["mixing"](spark, clean, str(tmp_path)), "m")
+    size, times = (lambda t: len((t or "").encode().split())), state(mix)
+    rows_of = {(r["doc_id"], r["text"]): r["source"] for r in clean.collect()}
+    total, taken, target = collections.Counter(), collections.Counter(), {}
+    for x, s in rows_of.items():
+        total[s] += size(x[1]) * now[x]
+        taken[s] += size(x[1]) * times[x]
+    left, open_ = 1.5 * sum(total.values()), {s: w for s, w in zip(sorted(total, key=lambda s: (s is None, s)), (5, 2, 1))}
+    while open_:  # the plain rule: whoever is above twice its size stops there, the rest is shared anew
+        share = {s: left * w / sum(open_.values()) for s, w in open_.items()}
+        over = [s for s in open_ if share[s] > 2 * total[s]]
+        if not over:
+            target |= share
+            break
+        for s in over:
+            target[s] = 2 * total[s]
+            left -= target[s]
+            del open_[s]
+    most = max(size(t) for _, t in now)
+    assert times.keys() <= now.keys() and all(n <= 2 * now[x] for x, n in times.items())
+    assert all(abs(taken[s] - target[s]) <= 2 * most for s in total), (taken, target, most)  # a document to spare: one row is repeated under another source
+
+    got = sorted(p.write_tokens(spark, mix, str(tmp_path)).collect(), key=lambda r: r["start"])
+    t, at, left = Tokenizer.from_file(token_files.vocabulary()), 0, collections.Counter(times)
+    crc = lambda x: (len(ids := t.encode(x or "", add_special_tokens=False).ids + [0]), zlib.crc32(np.array(ids, "<u4").tobytes()))
+    assert collections.Counter((r["doc_id"], r["n_tokens"], r["ids_crc32"]) for r in got) == sum((collections.Counter({(i, *crc(x)): n}) for (i, x), n in times.items()), collections.Counter())
+    for r in got:
+        assert r["start"] == at
+        at += r["n_tokens"]
+
+
 def test_pipeline_writes_tokens_in_training_order(spark, small):
     import corpus_pipeline as p
 
