@@ -17,6 +17,10 @@ _BASE = _BASES[0]
 _POWERS: list[list[np.ndarray]] = [[np.ones(1, np.uint64), np.ones(1, np.uint64)] for _ in _BASES]
 
 
+#: Powers of up to so many places stay in a worker.
+KEPT = 1 << 21
+
+
 def mix(x: np.ndarray) -> np.ndarray:
     x = x ^ (x >> np.uint64(30))
     x *= np.uint64(0xBF58476D1CE4E5B9)
@@ -30,10 +34,14 @@ def _powers(n: int, family: int) -> tuple[np.ndarray, np.ndarray]:
     own = _POWERS[family]
     if len(own[0]) < n:
         size = 1 << int(n - 1).bit_length()
-        for k, base in enumerate((_BASES[family], pow(_BASES[family], -1, 2**64))):
+        made = []
+        for base in (_BASES[family], pow(_BASES[family], -1, 2**64)):
             step = np.full(size, base, dtype=np.uint64)
             step[0] = 1
-            own[k] = np.cumprod(step, dtype=np.uint64)
+            made.append(np.cumprod(step, dtype=np.uint64))
+        if size > KEPT:
+            return made[0][:n], made[1][:n]
+        own[:] = made
     return own[0][:n], own[1][:n]
 
 

@@ -173,8 +173,10 @@ def bit_maps(texts: DataFrame) -> DataFrame:
         import pyarrow as pa
 
         for batch in batches:
-            sets = Words(as_bytes(batch.column("text"))).shingles(SHINGLE)
-            yield pa.RecordBatch.from_arrays([batch.column("doc_id"), pa.array([bit_map(x) for x in sets], pa.list_(pa.int64()))], names=["doc_id", "bits"])
+            texts, ids = as_bytes(batch.column("text")), batch.column("doc_id")
+            for part in in_runs([len(x) for x in texts], CHUNK):
+                maps = [bit_map(x) for x in Words(texts[part]).shingles(SHINGLE)]
+                yield pa.RecordBatch.from_arrays([ids[part.start : part.stop], pa.array(maps, pa.list_(pa.int64()))], names=["doc_id", "bits"])
 
     return texts.select("doc_id", "text").mapInArrow(run, "doc_id long, bits array<long>")
 

@@ -37,7 +37,7 @@ import numpy as np
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from .bytehash import Words, as_bytes
+from .bytehash import Words, as_bytes, in_runs
 from .near_duplicates import min_hashes
 
 SAMPLE, SAMPLE_CHARS = 2500, 20_000
@@ -97,7 +97,8 @@ class Distance:
 def distinct_texts(texts: list[bytes]) -> list[bytes]:
     """The texts without near copies of earlier ones."""
     out, seen = [], set()
-    for text, s in zip(texts, Words(texts).shingles(3) if texts else []):
+    sets = (s for part in in_runs([len(t) for t in texts], 1 << 18) for s in Words(texts[part]).shingles(3))
+    for text, s in zip(texts, sets):
         keys = set(enumerate(min_hashes(s)[:8].tolist())) if len(s) else {text}
         if not keys & seen:
             out.append(text)
