@@ -37,7 +37,8 @@ from .scratch import new_path, open_fs, stored
 _WHITE = r"\t-\r \x85\xa0\u1680\u2000-\u200a\u2028\u2029\u202f\u205f\u3000"
 _CHUNK = re.compile(rf" ?[^{_WHITE}]+|[{_WHITE}]+(?![^{_WHITE}])|[{_WHITE}]")
 MAGIC = b"LSTOK01\n"
-CACHE = 700_000
+#: Chunks that a worker knows, and the length up to which it keeps one: together they bound the memory.
+CACHE, CACHED_LENGTH = 700_000, 64
 MANIFEST = "shard int, path string, n_docs long, n_ids long"
 
 
@@ -82,7 +83,8 @@ class Encoder(dict):
             out = array(self.code, [t.id for t in self.model.tokenize(self.space + word if chunk[0] == " " else word)]).tobytes()
         else:
             out = array(self.code, self.tokenizer.encode(chunk, add_special_tokens=False).ids).tobytes()
-        self[chunk] = out
+        if len(chunk) <= CACHED_LENGTH:
+            self[chunk] = out
         return out
 
     def encode(self, text: str) -> bytes:
@@ -170,6 +172,9 @@ class Shard:
         a, b = self.ends.select(k), self.ends.select(k + 1)
         return np.frombuffer(self.file.read_at((b - a) * self.width, a * self.width), f"<u{self.width}")
 
+    def close(self) -> None:
+        self.file.close()
+
 
 READ = "doc_id long, start long, n_tokens long, ids_crc32 long"
 
@@ -193,6 +198,7 @@ def read(manifest: DataFrame) -> DataFrame:
                         [pa.array(shard.doc_ids[a:b], mask=shard.null[a:b]), pa.array(ends[a:b] + row["start"]), pa.array(ends[a + 1 : b + 1] - ends[a:b]), pa.array(crc, pa.int64())],
                         names=["doc_id", "start", "n_tokens", "ids_crc32"],
                     )
+                shard.close()
 
     return placed.mapInArrow(get, READ)
 

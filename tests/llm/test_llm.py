@@ -620,3 +620,10 @@ def test_sharing_of_words(spark, docs):
     want = {repeated_text.keys_of(t) for t, s in zip(rows, of) if any(times[x] > 1 for x in s)}
     assert {(r["k1"], r["k2"]) for r in repeated_text.sharing(both, 20, 6).collect()} == want
     assert repeated_text.keys_of(more[-1][1].encode()) in want and repeated_text.keys_of(b"solo " * 90) not in want
+
+
+def test_huge_chunks_are_encoded_and_not_kept():
+    e = token_files.encoder_of(token_files.vocabulary(), 0)
+    for text in ("x" * 300_000, "é" * 5000 + ".", "ab1" * 20_000):
+        assert np.frombuffer(e.encode(text), "<u2").tolist() == e.tokenizer.encode(text, add_special_tokens=False).ids + [0]
+    assert max(map(len, e)) <= token_files.CACHED_LENGTH
