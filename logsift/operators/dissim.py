@@ -2,6 +2,7 @@
 
 from __future__ import annotations
 
+import numpy as np
 import pandas as pd
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
@@ -26,8 +27,9 @@ def loglik_matrix(packed: DataFrame, models: DataFrame, block: int = BLOCK, norm
             for seqs, rows in zip(pdf["seqs"], pdf["models"]):
                 now = [(r["model_id"], hsmm.from_row(r)) for r in rows]
                 data = [(x["i"], *hsmm.arrays_of(x["events"])) for x in seqs]
-                out = [(i, j, hsmm.log_likelihood(mod, t, y) / (len(y) if normalize == "per_event" else 1)) for i, t, y in data for j, mod in now]
-                yield pd.DataFrame(out, columns=["i", "j", "loglik"])
+                size = np.array([len(y) for _, _, y in data]) if normalize == "per_event" else 1.0
+                for j, mod in now:
+                    yield pd.DataFrame({"i": [i for i, _, _ in data], "j": j, "loglik": hsmm.log_likelihoods(mod, [x[1:] for x in data]) / size})
 
     return left.crossJoin(right).select("seqs", "models").mapInPandas(run, "i long, j long, loglik double")
 

@@ -17,7 +17,11 @@ import pandas as pd
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
+from ..plans.scratch import stored
+
 FLOOR = 1e-300
+#: Numbers in a kernel of all sequences that are scored together.
+BATCH = 1 << 20
 
 
 @dataclass
@@ -112,6 +116,35 @@ def log_likelihood(m: Model, tau, sym, bound: float = -np.inf) -> float:
     return float(total)
 
 
+def log_likelihoods(m: Model, sequences: list[tuple[np.ndarray, np.ndarray]]) -> np.ndarray:
+    """Log-likelihoods of many (tau, sym) sequences at once: the recursion runs over all that are still going, longest first."""
+    size, out = np.array([len(y) for _, y in sequences], np.int64), np.zeros(len(sequences))
+    order = np.argsort(-size, kind="stable")
+    order = order[size[order] > 0]
+    table = np.column_stack([m.emission(), np.full(m.n_states, max(m.bg / m.b.shape[1], FLOOR))]).T  # last row: symbols outside the model
+    rows, step = m.p.sum(axis=1), max(1, BATCH // m.n_states**2)
+    for first in range(0, len(order), step):
+        part = order[first : first + step]
+        n, longest = size[part], int(size[part[0]])
+        tau, sym = np.zeros((len(part), longest)), np.zeros((len(part), longest), np.int64)
+        for k, i in enumerate(part):
+            tau[k, : n[k]], sym[k, : n[k]] = sequences[i]
+        sym = np.where((sym >= 0) & (sym < m.b.shape[1]), sym, m.b.shape[1])
+        total, a = np.zeros(len(part)), np.tile(m.pi, (len(part), 1))
+        for k in range(longest):
+            going = int(np.searchsorted(-n, -k, side="left"))  # those of more than k events
+            a = a[:going]
+            if k:
+                v = m.p * m.reach(tau[:going, k])
+                a = (a[:, None, :] @ v)[:, 0] + a * (rows - v.sum(axis=2))
+            a = a * table[sym[:going, k]]
+            scale = np.maximum(a.sum(axis=1), FLOOR)
+            total[:going] += np.log(scale)
+            a = a / scale[:, None]
+        out[part] = total
+    return out
+
+
 def log_likelihood_logs(m: Model, tau, sym) -> float:
     """The same in logs throughout: the reference for numeric stability."""
     if len(sym) == 0:
@@ -247,7 +280,7 @@ def train_groups(packed: DataFrame, n_states: int, n_symbols: int, iters: int =
 
     Rates are updated from moments that add up (expected moves and idle times per state pair), one gradient-free step a round.
     """
-    spark = packed.sparkSession
+    spark, packed = packed.sparkSession, stored(packed.select(group, "events"), "em")  # read in every round
     groups = sorted(r[0] for r in packed.select(group).distinct().collect())
     delay = packed.select(F.explode(F.transform(F.sequence(F.lit(1), F.greatest(F.size("events") - 1, F.lit(1))), lambda k: F.element_at("events", F.least(k + 1, F.size("events")))["ts_us"] - F.element_at("events", k)["ts_us"])).alias("d"))
     mean = (delay.agg(F.avg("d")).first()[0] or 60e6) / 1e6
@@ -304,9 +337,9 @@ def score(packed: DataFrame, models: DataFrame, key: str = "seq_id") -> DataFram
     def run(batches):
         now = [(r["model_id"], from_row(r)) for r in shared.value]
         for pdf in batches:
-            out = [(k, i, log_likelihood(m, *arrays_of(e))) for k, e in zip(pdf[key], pdf["events"]) for i, m in now]
-            if out:
-                yield pd.DataFrame(out, columns=[key, "model_id", "loglik"])
+            data = [arrays_of(e) for e in pdf["events"]]
+            for i, m in now if data else ():
+                yield pd.DataFrame({key: pdf[key], "model_id": i, "loglik": log_likelihoods(m, data)})
 
     return packed.select(key, "events").mapInPandas(run, f"{key} {kind}, model_id long, loglik double")
 

@@ -84,14 +84,21 @@ def f_measure(p, r):
     return F.coalesce(F.try_divide(2 * p * r, p + r), F.lit(0.0))
 
 
-def pr_curve(scores: DataFrame) -> DataFrame:
+def pr_curve(scores: DataFrame, ranges: int = 256) -> DataFrame:
     """theta, tp, fp, fn, prec, rec, f for every score as threshold (score, label).
 
-    Equal scores are one row before anything is ordered, so the window runs over distinct scores.
+    Equal scores are one row before anything is ordered. These are dealt to ranges cut at quantiles of the scores; sums run inside a range, and one row a range carries
+    what is above it, so no task has more than its share of distinct scores.
     """
-    g = scores.where("score is not null").groupBy("score").agg(F.sum(F.col("label").cast("long")).alias("p"), F.count(F.lit(1)).alias("n"))
-    down = Window.orderBy(F.desc("score")).rowsBetween(Window.unboundedPreceding, Window.currentRow)
-    g = g.select(F.col("score").alias("theta"), F.sum("p").over(down).alias("tp"), F.sum("n").over(down).alias("w"), F.sum("p").over(Window.partitionBy()).alias("all"))
+    scores = scores.where("score is not null").select("score", F.col("label").cast("long").alias("label"))
+    cuts = sorted(set(scores.approxQuantile("score", [k / ranges for k in range(1, ranges)], 0.25 / ranges))) if ranges > 1 else []
+    part = F.size(F.filter(F.array(*[F.lit(float(c)) for c in cuts]), lambda c: c <= F.col("score"))) if cuts else F.lit(0)
+    g = scores.groupBy("score").agg(F.sum("label").alias("p"), F.count(F.lit(1)).alias("n")).withColumn("_part", part)
+    whole = g.groupBy("_part").agg(F.sum("p").alias("sp"), F.sum("n").alias("sn"))
+    above = Window.orderBy(F.desc("_part")).rowsBetween(Window.unboundedPreceding, -1)  # a row a range
+    edge = whole.select("_part", F.coalesce(F.sum("sp").over(above), F.lit(0)).alias("p0"), F.coalesce(F.sum("sn").over(above), F.lit(0)).alias("n0"), F.sum("sp").over(Window.partitionBy()).alias("all"))
+    down = Window.partitionBy("_part").orderBy(F.desc("score")).rowsBetween(Window.unboundedPreceding, Window.currentRow)
+    g = g.join(F.broadcast(edge), "_part").select(F.col("score").alias("theta"), (F.col("p0") + F.sum("p").over(down)).alias("tp"), (F.col("n0") + F.sum("n").over(down)).alias("w"), "all")
     prec, rec = F.try_divide("tp", "w"), F.try_divide("tp", "all")
     return g.select("theta", "tp", (F.col("w") - F.col("tp")).alias("fp"), (F.col("all") - F.col("tp")).alias("fn"), prec.alias("prec"), rec.alias("rec"), f_measure(prec, rec).alias("f"))
 

@@ -24,12 +24,12 @@ def score(filtered: DataFrame, plain: DataFrame, models: DataFrame, mode: str =
     def each(batches):
         now = {k: hsmm.from_row(r) for k, r in shared.value.items()}
         for pdf in batches:
-            out = []
-            for s, g, e in zip(pdf["seq_id"], pdf["group_id"], pdf["events"]):
-                t, y = hsmm.arrays_of(e)
-                own, other = hsmm.log_likelihood(now[g], t, y), hsmm.log_likelihood(now[NONFAILURE], t, y)
-                out.append((s, g, own - other, len(y)))
-            yield pd.DataFrame(out, columns=["seq_id", "group_id", "gain", "n"])
+            data = [hsmm.arrays_of(e) for e in pdf["events"]]
+            gain, group = -hsmm.log_likelihoods(now[NONFAILURE], data), pdf["group_id"].to_numpy()
+            for g in np.unique(group):
+                mine = np.flatnonzero(group == g)
+                gain[mine] += hsmm.log_likelihoods(now[g], [data[k] for k in mine])
+            yield pd.DataFrame({"seq_id": pdf["seq_id"], "group_id": group, "gain": gain, "n": [len(y) for _, y in data]})
 
     got = filtered.select("seq_id", "group_id", "events").mapInPandas(each, "seq_id long, group_id long, gain double, n int")
     if mode == "mixture":

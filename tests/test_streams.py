@@ -1,5 +1,7 @@
 """Streams give what the batch forms give; replayed from files, with restarts and late rows."""
 
+import time
+
 import pytest
 from pyspark.sql import functions as F
 
@@ -69,10 +71,25 @@ def test_online_scores_equal_batch(spark, files, tmp_path):
     assert a == b and len(a) == spark.read.parquet(files).count()
 
 
+def in_files(spark, path, rows, schema, at):
+    """One file for each list of rows, in that order; a batch of the stream takes one. Times count from 2024: a row at 1970-01-01 is behind the very first watermark, and so late."""
+    for part in rows:
+        df = spark.createDataFrame(part, schema)
+        df.withColumns({"host": F.lit("a"), at: F.timestamp_seconds(F.col("s") + 1_704_067_200)}).drop("s").coalesce(1).write.mode("append").parquet(path)
+        time.sleep(1.1)  # files are taken in the order of their times
+    return source(spark, path)
+
+
 def test_warnings_meet_failures(spark, tmp_path):
-    w = spark.createDataFrame([(1, 0), (2, 5000)], "warning_id int, s long").select("warning_id", F.lit("a").alias("host"), F.timestamp_seconds("s").alias("at"))
-    f = spark.createDataFrame([(7, 400), (8, 300), (9, 9999)], "failure_id int, s long").select("failure_id", F.lit("a").alias("host"), F.timestamp_seconds("s").alias("failed_at"))
-    for name, df in (("w", w), ("f", f)):
-        df.write.parquet(f"{tmp_path}/{name}")
-    got = run(streams.matched(source(spark, f"{tmp_path}/w"), source(spark, f"{tmp_path}/f"), "host", 300, 300), tmp_path, "matched")
+    w = in_files(spark, f"{tmp_path}/w", [[(1, 0), (2, 5000)]], "warning_id int, s long", "at")
+    f = in_files(spark, f"{tmp_path}/f", [[(7, 400), (8, 300), (9, 9999)]], "failure_id int, s long", "failed_at")
+    got = run(streams.matched(w, f, "host", 300, 300), tmp_path, "matched")
     assert [tuple(r) for r in got.collect()] == [(1, 7)]
+
+
+def test_a_late_warning_is_dropped(spark, tmp_path):
+    # when warning 3 comes, ten minutes and more behind what both sides have seen, its failure is gone
+    w = in_files(spark, f"{tmp_path}/w", [[(1, 0)], [(2, 5000)], [(4, 9000)], [(3, 10)]], "warning_id int, s long", "at")
+    f = in_files(spark, f"{tmp_path}/f", [[(7, 400)], [(8, 5400)], [(9, 9400)], [(10, 9999)]], "failure_id int, s long", "failed_at")
+    got = run(streams.matched(w, f, "host", 300, 300), tmp_path, "late_matched")
+    assert sorted(map(tuple, got.collect())) == [(1, 7), (2, 8), (4, 9)]
