@@ -68,6 +68,52 @@ def planted_log(spark: SparkSession, sf_dir: str) -> DataFrame:
     return base.union(f.select(-(F.col("failure_id") * 10 + F.col("s")), F.col("t_us") - age, (100 + 10 * (F.col("failure_id") % 2) + F.col("s")).cast("int")))
 
 
+def hard_log(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """event_id, ts_us, sym: the two mechanisms of planted_log among noise, and times without failure that look like them in part.
+
+    Before each failure, 100 + 10 m + s of mechanism m = failure_id % 2 in the windows s = 0, 2, 4 of the noise filter, each in three of four failures, and six noise symbols
+    (120 to 125) anywhere in the data window. One base event in 64 is the anchor of a decoy, with the same noise and, by turns, one symbol of each mechanism in its right window (mixed), or
+    all three of a mechanism in windows that are not theirs (misplaced).
+    """
+    e = events(spark, sf_dir)
+    base = e.select("event_id", "ts_us", (5 * type_index() + F.floor(k_of() / 20)).cast("int").alias("sym"))
+    draw = lambda key, salt, n: F.pmod(F.xxhash64(key, salt), F.lit(n)).cast("long")
+    slots = F.explode(F.sequence(F.lit(0), F.lit(8))).alias("slot")  # 0 to 2: signature, 3 to 8: noise
+    noise = (F.col("slot") >= 3, (120 + draw("key", F.col("slot") * 7, 6)).cast("int"), 1 + draw("key", F.col("slot") * 7 + 1, 298))
+    within = 1 + draw("key", F.col("slot") * 7 + 2, 48)  # seconds inside a window
+
+    f = failures(spark, sf_dir).select(F.col("failure_id").alias("key"), "t_us", slots)
+    f = f.where((F.col("slot") >= 3) | (draw("key", F.col("slot") * 7 + 3, 4) > 0))
+    f = f.select((-100 * F.col("key") - F.col("slot")).alias("event_id"), (F.col("t_us") - (300 + F.when(noise[0], noise[2]).otherwise(100 * F.col("slot") + within)) * SECOND).alias("ts_us"),
+                 F.when(noise[0], noise[1]).otherwise(100 + 10 * (F.col("key") % 2) + F.col("slot")).cast("int").alias("sym"))
+
+    d = e.where(F.col("event_id") % 64 == 5).select(F.col("event_id").alias("key"), "ts_us", slots)
+    turn, m = F.floor(F.col("key") / 64) % 2, F.floor(F.col("key") / 128) % 2
+    d = d.where((turn == 1) | (F.col("slot") != 1))  # mixed ones have two signature symbols
+    sym = 100 + F.col("slot") + 10 * F.when(turn == 0, F.when(F.col("slot") == 0, m).otherwise(1 - m)).otherwise(m)
+    window = F.when(turn == 0, F.col("slot") * 2).otherwise(F.pmod(F.col("slot") * 2 + 3 + 2 * m, F.lit(6)))
+    d = d.select((-(2**40) - 100 * F.col("key") - F.col("slot")).alias("event_id"), (F.col("ts_us") - F.when(noise[0], noise[2]).otherwise(50 * window + within) * SECOND).alias("ts_us"),
+                 F.when(noise[0], noise[1]).otherwise(sym).cast("int").alias("sym"))
+    return base.union(f).union(d)
+
+
+#: Words of the messages that stand for symbols: tens and units, any two some edits apart.
+TENS = ["disk", "memory", "socket", "timer", "router", "ledger", "parser", "charge", "billing", "voucher", "gateway", "quota", "session"]
+UNITS = ["refused", "overflow", "missing", "blocked", "corrupt", "expired", "stalled", "unknown", "rejected", "aborted"]
+
+
+def hard_text(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """event_id, ts_us, component, event_type, msg: hard_log as messages with record-specific numbers, two typos, and one to three reports of each event, 2 ms apart."""
+    log = hard_log(spark, sf_dir).withColumn("j", F.explode(F.sequence(F.lit(0).cast("long"), F.pmod(F.xxhash64("event_id"), F.lit(3)))))
+    word = lambda words, at: F.element_at(F.array(*[F.lit(w) for w in words]), (at + 1).cast("int"))
+    n = F.pmod("event_id", F.lit(9973))
+    msg = F.concat(
+        word(TENS, F.floor(F.col("sym") / 10)), F.lit(" "), word(UNITS, F.col("sym") % 10), F.when(n % 5 == 0, F.lit(" in proces ")).otherwise(F.lit(" in process ")), n.cast("string"),
+        F.when(n % 7 == 0, F.lit(": cod ")).otherwise(F.lit(": code ")), (n % 100).cast("string"), F.lit(" after "), (n * 7 % 5000).cast("string"), F.lit(" us"),
+    )
+    return log.select("event_id", (F.col("ts_us") + 2000 * F.col("j")).alias("ts_us"), (n % 20).alias("component"), F.lit("error").alias("event_type"), msg.alias("msg"))
+
+
 # The same inputs as SQL; each text is a list of common table expressions.
 SQL_EVENTS = "ev as (select *, epoch_us(ts) as ts_us, cast(json_extract(props, '$.k') as int) as k from events)"
 SQL_FAILURES = """iv as (

@@ -12,6 +12,10 @@ from ..plans.scratch import stored
 from . import cluster, dissim, hsmm, metrics, noise, predict, sequences
 
 
+#: Sequences of failures are numbered from here.
+FAILURES_FROM = -(2**62)
+
+
 def count_rule(seqs: DataFrame) -> DataFrame:
     """seq_id, label, score: number of events in the window."""
     return seqs.groupBy("seq_id", "label").agg(F.count("event_id").cast("double").alias("score"))
@@ -56,48 +60,75 @@ def markov_score(train: DataFrame, test: DataFrame, weight: float = 0.25) -> Dat
     return test.select("seq_id", "label").distinct().join(got, ["seq_id", "label"], "left").select("seq_id", "label", F.coalesce("score", F.lit(0.0)).alias("score"))
 
 
-def run(log: DataFrame, found: DataFrame, t_cut_us: int, group: bool = True, filter: bool = True, lead: int = sequences.LEAD, window: int = sequences.WINDOW_US, margin: int = sequences.MARGIN,
-        rate: float = 0.05, c: float = 3.0, k: int = 2, n_states: int = 3, group_states: int = 4, iters: int = 8, method: str = "ward", mode: str = "max") -> DataFrame:
-    """seq_id, label, score of the test sequences. Groups, rules and models are learnt before t_cut_us only; group and filter are the two steps an ablation leaves out.
-    rate thins the non-failure sequences of training only; each anchor from t_cut_us on is scored."""
-    fail = sequences.failure_sequences(log, found, lead, window).withColumn("label", F.lit(1))
-    # non-failure windows are aged as if the failure came a lead time after their anchor
-    non = sequences.nonfailure_sequences(log, found, window, margin, "window", rate, t_cut_us).withColumn("age_us", F.col("age_us") + lead + 1).withColumn("label", F.lit(0))
-    both = stored(fail.union(non.select(*fail.columns)), "chain")
-    train, test = sequences.split(both, t_cut_us)
-    codes = stored(sequences.codebook(train), "codes")
-    n_symbols = codes.count()
-    if group:
-        packed = stored(hsmm.coded(train.where("label = 1").drop("label"), codes), "packed")
-        models = stored(hsmm.train_each(packed, n_states, n_symbols, iters), "small")
-        d = stored(dissim.symmetrise(dissim.loglik_matrix(packed, models, normalize="per_event")), "d")
-        groups = stored(cluster.cut(cluster.agnes(d, method), k), "groups")
-    else:
-        groups = train.where("label = 1").select("seq_id").distinct().select("seq_id", F.lit(1).cast("long").alias("group_id"))
-    mine = train.where("label = 1").join(F.broadcast(groups), "seq_id")
-    rule_rows = None
+class Prepared:
+    """What all variants of the chain share, each part made once: sequences of both halves, codebook, and groups of the training failures."""
+
+    def __init__(self, log: DataFrame, found: DataFrame, t_cut_us: int, lead: int = sequences.LEAD, window: int = sequences.WINDOW_US, margin: int = sequences.MARGIN, rate: float = 0.05,
+                 k: int = 2, n_states: int = 3, iters: int = 8, method: str = "ward"):
+        fail = sequences.failure_sequences(log, found, lead, window).withColumn("label", F.lit(1))
+        # non-failure windows are aged as if the failure came a lead time after their anchor
+        non = sequences.nonfailure_sequences(log, found, window, margin, "window", rate, t_cut_us).withColumn("age_us", F.col("age_us") + lead + 1).withColumn("label", F.lit(0))
+        # failures are numbered apart from the events that non-failure sequences are named by
+        both = stored(fail.withColumn("seq_id", F.lit(FAILURES_FROM) + F.col("seq_id")).union(non.select(*fail.columns)), "chain")
+        self.train, self.test = sequences.split(both, t_cut_us)
+        self.codes = stored(sequences.codebook(self.train), "codes")
+        self.n_symbols, self.lead = self.codes.count(), lead
+        self.how, self._groups = {"k": k, "n_states": n_states, "iters": iters, "method": method}, None
+
+    def groups(self) -> DataFrame:
+        """seq_id, group_id of the training failures: small models, dissimilarities, clustering."""
+        if self._groups is None:
+            packed = stored(hsmm.coded(self.train.where("label = 1").drop("label"), self.codes), "packed")
+            models = stored(hsmm.train_each(packed, self.how["n_states"], self.n_symbols, self.how["iters"]), "small")
+            d = stored(dissim.symmetrise(dissim.loglik_matrix(packed, models, normalize="per_event")), "d")
+            self._groups = stored(cluster.cut(cluster.agnes(d, self.how["method"]), self.how["k"]), "groups")
+        return self._groups
+
+
+def sized(df: DataFrame) -> DataFrame:
+    """df with a broadcast hint if its stored rows are few enough; else Spark joins it as it sees fit."""
+    return F.broadcast(df) if df.limit(sequences.BROADCAST_LIMIT + 1).count() <= sequences.BROADCAST_LIMIT else df
+
+
+def rules_and_models(data: Prepared, groups: DataFrame, filter: bool = True, c: float = 3.0, group_states: int = 4, iters: int = 8) -> tuple[DataFrame | None, DataFrame]:
+    """(rules of the noise filter, or none; a model a group and one of non-failure), both stored, learnt in the training half."""
+    mine, rule_rows = data.train.where("label = 1").join(sized(groups), "seq_id"), None
     if filter:
-        stat = noise.statistic(noise.windows(mine, lead=lead), noise.prior(mine, "all", train.where("label = 0")))
-        rule_rows = stored(noise.rules(stat, c), "rules")
-        kept = noise.apply(noise.windows(mine, lead=lead), rule_rows)
-    else:
-        kept = mine
-    labelled = kept.select("seq_id", "event_id", "ts_us", "sym", "group_id")
-    normal = train.where("label = 0").select("seq_id", "event_id", "ts_us", "sym", F.lit(predict.NONFAILURE).cast("long").alias("group_id"))
-    trained = stored(hsmm.train_groups(hsmm.coded(labelled.union(normal), codes), group_states, n_symbols, iters), "models")
-    ids = groups.select("group_id").distinct()
-    copies = test.crossJoin(F.broadcast(ids))
+        aligned = noise.windows(mine, lead=data.lead)
+        rule_rows = stored(noise.rules(noise.statistic(aligned, noise.prior(mine, "all", data.train.where("label = 0"))), c), "rules")
+        mine = noise.apply(aligned, rule_rows)
+    columns = ["seq_id", "event_id", "ts_us", "sym"]
+    normal = data.train.where("label = 0").select(*columns, F.lit(predict.NONFAILURE).cast("long").alias("group_id"))
+    packed = hsmm.coded(mine.select(*columns, "group_id").union(normal), data.codes)
+    return rule_rows, stored(hsmm.train_groups(packed, group_states, data.n_symbols, iters), "models")
+
+
+def variant(data: Prepared, group: bool = True, filter: bool = True, c: float = 3.0, group_states: int = 4, iters: int = 8, mode: str = "max") -> DataFrame:
+    """seq_id, label, score of the test sequences. Groups, rules and models are learnt in the training half only; group and filter are the two steps an ablation leaves out."""
+    test = data.test
+    groups = data.groups() if group else stored(data.train.where("label = 1").select("seq_id").distinct().withColumn("group_id", F.lit(1).cast("long")), "one_group")
+    rule_rows, trained = rules_and_models(data, groups, filter, c, group_states, iters)
+    copies = test.crossJoin(F.broadcast(groups.select("group_id").distinct()))  # a row a group
     if filter:
-        copies = noise.apply(noise.windows(copies, lead=lead), rule_rows)
-    scores = predict.score(hsmm.coded(copies.select("seq_id", "event_id", "ts_us", "sym", "group_id"), codes), test.select("seq_id").distinct(), trained, mode)
+        copies = noise.apply(noise.windows(copies, lead=data.lead), rule_rows)
+    scores = predict.score(hsmm.coded(copies.select("seq_id", "event_id", "ts_us", "sym", "group_id"), data.codes), test.select("seq_id").distinct(), trained, mode)
     return test.select("seq_id", "label").distinct().join(scores, "seq_id").select("seq_id", "label", "score")
 
 
-def ablation(log: DataFrame, found: DataFrame, t_cut_us: int, variants: Sequence[str] = ("full", "no_grouping", "no_filtering", "neither"), **how) -> DataFrame:
-    """variant, f, quality: largest F-measure of the chain and of those that leave a step out."""
-    out = None
+def run(log: DataFrame, found: DataFrame, t_cut_us: int, group: bool = True, filter: bool = True, c: float = 3.0, group_states: int = 4, iters: int = 8, mode: str = "max", **how) -> DataFrame:
+    """seq_id (of failure f: FAILURES_FROM + f), label, score of the chain with or without its two steps; see Prepared and variant.
+    rate thins the non-failure sequences of training only; each anchor from t_cut_us on is scored."""
+    return variant(Prepared(log, found, t_cut_us, iters=iters, **how), group, filter, c, group_states, iters, mode)
+
+
+VARIANTS = {"full": (True, True), "no_grouping": (False, True), "no_filtering": (True, False), "neither": (False, False)}
+
+
+def ablation(log: DataFrame, found: DataFrame, t_cut_us: int, variants: Sequence[str] = tuple(VARIANTS), c: float = 3.0, group_states: int = 4, iters: int = 8, **how) -> DataFrame:
+    """variant, f, quality: largest F-measure of the chain and of those that leave a step out; what they share is made once."""
+    data, out = Prepared(log, found, t_cut_us, iters=iters, **how), None
     for v in variants:
-        s = stored(run(log, found, t_cut_us, group=v in ("full", "no_filtering"), filter=v in ("full", "no_grouping"), **how), v)
+        s = stored(variant(data, *VARIANTS[v], c, group_states, iters), v)
         row = metrics.max_f(s).select(F.lit(v).alias("variant"), "f")
         out = row if out is None else out.union(row)
     return metrics.relative_quality(out)

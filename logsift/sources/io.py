@@ -2,10 +2,11 @@
 
 from __future__ import annotations
 
-from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
 from ..operators import parse
+from ..plans.scale import ordered_cumsum
 
 SEPARATOR = "\u0001"
 
@@ -15,7 +16,7 @@ def read_rotated(spark: SparkSession, path: str) -> DataFrame:
 
     Lines of one file are numbered through the byte order in which the text source reads them, so a file is read by one task; ring files are bounded by the rotation.
     """
-    lines = spark.read.option("wholetext", "true").text(path).select(F.element_at(F.split("_metadata.file_path", "/"), -1).alias("file"), F.posexplode(F.split("value", "\r?\n")).alias("line_no", "line"))
+    lines = spark.read.text(path, wholetext=True).select(F.element_at(F.split("_metadata.file_path", "/"), -1).alias("file"), F.posexplode(F.split("value", "\r?\n")).alias("line_no", "line"))
     lines = lines.where("line <> ''")
     return lines.select("file", F.col("line_no").cast("long").alias("line_no"), "line", parse.to_epoch(F.regexp_extract("line", parse.HEADER, 1)).alias("ts_us"))
 
@@ -29,15 +30,27 @@ def rendered(texts: DataFrame) -> DataFrame:
     """event_id, ts_us, component, lines: three raw lines per message, as a system would write it (a quoted copy, pairs, the message)."""
     at = F.timestamp_micros("ts_us")
     stamp = F.date_format(at, "yyyy/MM/dd-HH:mm:ss.SSSSSS")
-    head = F.concat(stamp, F.lit("-"), F.lpad((F.col("event_id") % 30000).cast("string"), 5, "0"), F.lit("-00010-LIB_"), F.col("component").cast("string"), F.lit("-"))
+    head = F.concat(stamp, F.lit("-"), F.lpad(F.pmod("event_id", F.lit(30000)).cast("string"), 5, "0"), F.lit("-00010-LIB_"), F.col("component").cast("string"), F.lit("-"))
     pairs = F.concat(F.lit("NOT: src="), F.upper("event_type"), F.lit(" sev=SEVERITY_MINOR id="), F.lower(F.hex("event_id")))
     return texts.select("event_id", "ts_us", "component", F.array(F.concat(head, F.col("msg")), F.concat(head, pairs), F.concat(head, F.col("msg"))).alias("lines"))
 
 
-def write_rotated(texts: DataFrame, path: str, n_files: int = 4, span_us: int = 86_400_000_000) -> None:
-    """Writes the lines of rendered messages to a ring of n files, a time span after the other, in the order of time."""
-    r = rendered(texts).withColumn("ring", F.floor(F.col("ts_us") / span_us) % n_files)
-    rows = r.select("ring", "ts_us", "event_id", F.posexplode("lines").alias("k", "line"))
+def write_rotated(texts: DataFrame, path: str, n_files: int = 4, span_us: int | None = 86_400_000_000, size_bytes: int | None = None) -> None:
+    """Writes the lines of rendered messages to a ring of n files, in the order of time.
+
+    The next file is begun after a time span (span_us), after a size (size_bytes, at a message's end), or at whichever comes first (both).
+    """
+    r = rendered(texts).withColumn("span", F.floor(F.col("ts_us") / span_us) if span_us else F.lit(0).cast("long"))
+    if size_bytes:
+        r = r.withColumn("bytes", F.aggregate("lines", F.lit(0).cast("long"), lambda n, x: n + F.octet_length(x) + 1))
+        r = ordered_cumsum(r, "ts_us", "bytes", "upto", tie=("event_id",), by=("span",))
+        r = r.withColumn("piece", F.floor((F.col("upto") - F.col("bytes")) / size_bytes))
+        # a row a file
+        files = r.select("span", "piece").distinct().withColumn("number", F.row_number().over(Window.orderBy("span", "piece")))
+        r = r.join(F.broadcast(files), ["span", "piece"])
+    else:
+        r = r.withColumn("number", F.col("span"))
+    rows = r.withColumn("ring", F.pmod("number", F.lit(n_files))).select("ring", "ts_us", "event_id", F.posexplode("lines").alias("k", "line"))
     rows.repartition(n_files, "ring").sortWithinPartitions("ring", "ts_us", "event_id", "k").select("line", "ring").write.partitionBy("ring").text(path)
 
 

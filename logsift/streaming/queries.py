@@ -2,12 +2,14 @@
 
 from __future__ import annotations
 
+import time
+
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from .. import fixtures as fx
-from ..operators import hsmm
-from ..plans.scratch import new_path
+from ..operators import baselines
+from ..plans.scratch import new_path, stored
 from ..registry import query
 from . import streams
 
@@ -89,22 +91,31 @@ def st_interval_join(spark, d):
     return drained(streams.matched(replay(spark, w), replay(spark, f).withColumnRenamed("at", "failed_at"), "host", 300, 300, WHOLE))
 
 
+CUT_US = 1_705_795_200_000_000  # 2024-01-21
+
+
 @query("st_state")
 def st_state(spark, d):
-    codes = {s: k for k, s in enumerate(sorted(r[0] for r in fx.planted_log(spark, d).select("sym").distinct().collect()))}
-    models = {g: hsmm.init(2, len(codes), f"m{g}") for g in (0, 1)}
-    return drained(streams.predict(log(spark, d).withColumn("k", F.lit(1)), "k", models, {}, codes))
+    """Scores at every error from CUT_US on, by the rules and models that the batch methods learn from before; a state a host."""
+    log = stored(fx.hard_log(spark, d), "log")
+    data = baselines.Prepared(log, stored(fx.failures(spark, d), "failures"), CUT_US, n_states=3, iters=5, rate=0.2)
+    rules, models = baselines.rules_and_models(data, data.groups(), c=3.0, group_states=3, iters=5)
+    stream = replay(spark, log.where(F.col("ts_us") >= CUT_US).withColumns({"at": F.timestamp_micros("ts_us"), "k": F.lit(1)}))
+    return drained(streams.predict(stream, "k", *streams.learnt(models, rules, data.codes), delay=WHOLE))
 
 
-@query("st_late", f"{PLANTED} select count(*) as n from pl")
+@query("st_late", f"""{PLANTED}, seen as (select max(ts_us) // 1000 * 1000 - 600000000 as mark from pl where event_id % 100 <> 7), lt as (select (ts_us // 300000000 + 1) * 300000000 <= mark as late from pl, seen where event_id % 100 = 7)
+select (select count(*) from pl where event_id % 100 <> 7) + count(*) filter (not late) as taken, count(*) filter (late) as dropped from lt""")
 def st_late(spark, d):
-    """One event in a hundred comes in the last file; a watermark of forty days still takes it."""
-    rows = fx.planted_log(spark, d).withColumn("at", F.timestamp_micros("ts_us"))
+    """taken, dropped: one event in a hundred comes in the last file, far behind the others; a watermark of ten minutes drops those whose window it has closed."""
+    rows = fx.planted_log(spark, d).withColumns({"at": F.timestamp_micros("ts_us"), "response_ms": F.lit(0.0)})
     path = new_path(spark, "late")
     rows.where("event_id % 100 <> 7").coalesce(1).write.parquet(path)
+    time.sleep(1.1)  # files are taken in the order of their times
     rows.where("event_id % 100 = 7").coalesce(1).write.mode("append").parquet(path)
     s = spark.readStream.schema(rows.schema).option("maxFilesPerTrigger", 1).parquet(path)
-    return drained(streams.error_counts(s, WHOLE), "complete").agg((F.sum("n") / 5).cast("long").alias("n"))
+    taken = drained(streams.availability(s, delay="10 minutes"), "update").groupBy("start").agg(F.max("n").alias("n")).agg(F.coalesce(F.sum("n"), F.lit(0)).alias("taken"))
+    return taken.crossJoin(rows.agg(F.count(F.lit(1)).alias("n"))).select("taken", (F.col("n") - F.col("taken")).alias("dropped"))
 
 
 @query("st_restart", f"{PLANTED} select event_id from pl")

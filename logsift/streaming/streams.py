@@ -2,6 +2,8 @@
 
 from __future__ import annotations
 
+import bisect
+import math
 from collections.abc import Iterator
 
 import numpy as np
@@ -50,30 +52,42 @@ def matched(warnings: DataFrame, failures: DataFrame, key: str, lead_s: int, per
 
 
 class OnlinePredictor(StatefulProcessor):
-    """Scores the data window at every error: state per key is the events younger than the window.
+    """Scores the data window at every error: state per key is the events younger than the window, and (timers) is dropped once the watermark has passed it.
 
     Rules and models come along as plain values: they are a few rows per group. Late events are put where they belong as long as the window holds them.
     """
 
-    def __init__(self, models: dict, rules: dict, codes: dict, window_us: int, lead_us: int, length_us: int):
-        self.models, self.rules, self.codes = models, rules, codes
+    def __init__(self, models: dict, rules: dict, codes: dict, window_us: int, lead_us: int, length_us: int, timers: bool = False):
+        self.models, self.rules, self.codes, self.timers = models, rules, codes, timers
         self.window_us, self.lead_us, self.length_us = window_us, lead_us, length_us
 
     def init(self, handle: StatefulProcessorHandle) -> None:
+        self.handle = handle
         self.events = handle.getListState("events", "ts_us long, event_id long, sym int")
 
     def handleInputRows(self, key, rows: Iterator[pd.DataFrame], timerValues) -> Iterator[pd.DataFrame]:
         kept = sorted((int(r[0]), int(r[1]), int(r[2])) for r in self.events.get())
         new = sorted((int(t), int(i), int(s)) for pdf in rows for t, i, s in zip(pdf["ts_us"], pdf["event_id"], pdf["sym"]))
-        out = []
-        everything = sorted(set(kept) | set(new))
-        for t, i, _ in new:
-            inside = [e for e in everything if t - self.window_us < e[0] <= t and (e[0], e[1]) <= (t, i)]
-            out.append((key[0], i, t, self.score(inside, t)))
-        last = everything[-1][0] if everything else 0
-        self.events.put([e for e in everything if e[0] > last - self.window_us])
+        out, first, everything = [], 0, sorted(set(kept) | set(new))
+        for t, i, _ in new:  # in order, so the window's older end only moves on
+            while everything[first][0] <= t - self.window_us:
+                first += 1
+            end = bisect.bisect_right(everything, (t, i, math.inf), first)
+            out.append((key[0], i, t, self.score(everything[first:end], t)))
+        if everything:
+            last = everything[-1][0]
+            self.events.put([e for e in everything if e[0] > last - self.window_us])
+            if self.timers:
+                for old in self.handle.listTimers():
+                    self.handle.deleteTimer(old)
+                self.handle.registerTimer((last + self.window_us) // 1000 + 1)
         yield pd.DataFrame(out, columns=["key", "event_id", "ts_us", "score"])
 
+    def handleExpiredTimer(self, key, timerValues, expiredTimerInfo) -> Iterator[pd.DataFrame]:
+        """The watermark has left the window of the key's last event behind: nothing of its state can matter again."""
+        self.events.clear()
+        yield pd.DataFrame([], columns=["key", "event_id", "ts_us", "score"])
+
     def score(self, inside: list, now: int) -> float:
         best = None
         for g, m in self.models.items():
@@ -93,7 +107,20 @@ class OnlinePredictor(StatefulProcessor):
         pass
 
 
-def predict(log: DataFrame, key: str, models: dict, rules: dict, codes: dict, window_us: int = 300_000_000, lead_us: int = 300_000_000, length_us: int = 50_000_000) -> DataFrame:
-    """key, event_id, ts_us, score at every error of a stream (or of a table). Needs the RocksDB state store on streams."""
-    processor = OnlinePredictor(models, rules, codes, window_us, lead_us, length_us)
-    return log.groupBy(key).transformWithStateInPandas(statefulProcessor=processor, outputStructType=f"key {log.schema[key].dataType.simpleString()}, event_id long, ts_us long, score double", outputMode="append", timeMode="None")
+def predict(log: DataFrame, key: str, models: dict, rules: dict, codes: dict, window_us: int = 300_000_000, lead_us: int = 300_000_000, length_us: int = 50_000_000, delay: str | None = None) -> DataFrame:
+    """key, event_id, ts_us, score at every error of a stream (or of a table). Needs the RocksDB state store on streams. delay: of the watermark on `at`, by which idle keys lose their state."""
+    log = log.withWatermark("at", delay) if delay else log
+    processor = OnlinePredictor(models, rules, codes, window_us, lead_us, length_us, timers=bool(delay))
+    kind = f"key {log.schema[key].dataType.simpleString()}, event_id long, ts_us long, score double"
+    return log.groupBy(key).transformWithStateInPandas(statefulProcessor=processor, outputStructType=kind, outputMode="append", timeMode="EventTime" if delay else "None")
+
+
+def learnt(models: DataFrame, rules: DataFrame, codes: DataFrame) -> tuple[dict, dict, dict]:
+    """What `predict` takes along, from tables of the batch methods: a few rows a group, and a row a symbol."""
+    passing: dict = {}
+    for r in rules.where("passes").select("group_id", "win", "sym").collect():
+        passing.setdefault(r["group_id"], set()).add((r["win"], r["sym"]))
+    of = {r["model_id"]: hsmm.from_row(r.asDict()) for r in models.collect()}
+    for g in of:
+        passing.setdefault(g, set())
+    return of, passing, {r["sym"]: r["code"] for r in codes.collect()}

@@ -629,18 +629,31 @@ def small_models(spark, d, limit: int | None = None, **how):
     return packed, stored(hsmm.train_each(packed, n_symbols=n, **{**SMALL, **how}), "models")
 
 
+def fit_of(packed: DataFrame, models: DataFrame, key: str) -> DataFrame:
+    """model_id, n, loglik: the likelihood of its own sequences under each model."""
+    return dissim.loglik_matrix(packed, models).join(packed.select(F.col("seq_id").alias("i"), F.col(key).alias("_own")), "i").where("j = _own").groupBy(F.col("j").alias("model_id")).agg(F.count(F.lit(1)).alias("n"), F.sum("loglik").alias("loglik"))
+
+
+def before_and_after(packed: DataFrame, first: DataFrame, last: DataFrame, key: str) -> DataFrame:
+    return fit_of(packed, first, key).join(fit_of(packed, last, key).select("model_id", F.col("loglik").alias("trained")), "model_id").select("model_id", "n", r6("loglik", "untrained"), r6("trained", "trained"))
+
+
 @query("hsmm_train_each")
 def hsmm_train_each(spark, d):
-    _, m = small_models(spark, d)
-    return m.select("model_id", "n_states", F.size("b").alias("n_emissions"), "bg", "duration")
+    """model_id, n, untrained, trained: log-likelihood of each failure sequence under its model before the first round and after the last."""
+    p, m = small_models(spark, d)
+    _, start = small_models(spark, d, iters=0)
+    return before_and_after(p, start, m, "seq_id")
 
 
 @query("hsmm_train_groups")
 def hsmm_train_groups(spark, d):
+    """The same for one model a group."""
     s = grouped_seqs(spark, d)
     codes = stored(sequences.codebook(s), "codes")
-    m = hsmm.train_groups(hsmm.coded(s, codes), 3, codes.count(), 4)
-    return m.select("model_id", "n_states", F.size("b").alias("n_emissions"))
+    p = stored(hsmm.coded(s, codes), "packed")
+    start, m = (hsmm.train_groups(p, 3, codes.count(), n) for n in (0, 4))
+    return before_and_after(p, start, m, "group_id")
 
 
 @query("loglik_matrix")
@@ -964,8 +977,12 @@ def markov_loglik_all(spark, d):
     return baselines.markov_score(train, test).withColumn("score", F.round("score", 4))
 
 
+#: The chain's settings on the hard log.
+CHAIN = {"iters": 5, "n_states": 3, "group_states": 3, "rate": 0.2}
+
+
 def _chain(spark, d, **how):
-    return baselines.run(fx.planted_log(spark, d), fx.failures(spark, d), CUT_US, **{"iters": 4, "n_states": 2, "group_states": 3, **how})
+    return baselines.run(stored(fx.hard_log(spark, d), "log"), stored(fx.failures(spark, d), "failures"), CUT_US, **{**CHAIN, **how})
 
 
 @query("predictor")
@@ -980,7 +997,8 @@ def predictor_mixture(spark, d):
 
 @query("ablation")
 def ablation(spark, d):
-    return baselines.ablation(fx.planted_log(spark, d), fx.failures(spark, d), CUT_US, iters=4, n_states=2, group_states=3)
+    """variant, f, quality: on noise and decoys, where each step left out costs something."""
+    return baselines.ablation(stored(fx.hard_log(spark, d), "log"), stored(fx.failures(spark, d), "failures"), CUT_US, **CHAIN)
 
 
 # ---------------------------------------------------------------- from raw text to the forecast
@@ -989,7 +1007,7 @@ def ablation(spark, d):
 def text_log(spark, d, merge_ids: bool = True, tupling: bool = True, eps: int = EPS) -> DataFrame:
     """event_id, ts_us, sym: the raw log files of a ring, parsed, masked, numbered and tupled. Without merge_ids each masked message is a symbol."""
     path = new_path(spark, "ring")
-    io.write_rotated(fx.error_text(spark, d), path)
+    io.write_rotated(fx.hard_text(spark, d), path)
     good, _ = parse.split_bad(io.read_rotated(spark, path))
     r = stored(parse.to_columns(parse.assemble_records(good)).withColumn("masked", mask.mask_numbers("message")), "records")
     m = editdist.dictionary(r, raw="message")
@@ -999,13 +1017,17 @@ def text_log(spark, d, merge_ids: bool = True, tupling: bool = True, eps: int =
     return stored(log, "log")
 
 
+def from_text(spark, d, **how) -> DataFrame:
+    """seq_id, label, score of the chain that starts at the text files."""
+    return baselines.run(text_log(spark, d, **how), stored(fx.failures(spark, d), "failures"), CUT_US, **CHAIN)
+
+
 @query("whole_chain")
 def whole_chain(spark, d):
-    """variant, f of the chain that starts at the text files, and of chains without ID merging or tupling. The text holds no signal of failures, so F stays near that of guessing."""
+    """variant, f of the chain that starts at the text files, and of chains without ID merging or tupling."""
     out = None
     for name, how in (("full", {}), ("no_id_merging", {"merge_ids": False}), ("no_tupling", {"tupling": False})):
-        s = stored(baselines.run(text_log(spark, d, **how), fx.failures(spark, d), CUT_US, iters=3, n_states=2, group_states=2), name)
-        f = metrics.max_f(s).select(F.lit(name).alias("variant"), r6("f", "f"))
+        f = metrics.max_f(stored(from_text(spark, d, **how), name)).select(F.lit(name).alias("variant"), r6("f", "f"))
         out = f if out is None else out.union(f)
     return out
 

@@ -6,7 +6,8 @@ from compare import connect, rows_of, sql_rows
 from logsift import registry
 
 registry.load()
-SLOW = {"whole_chain", "ablation", "predictor", "predictor_mixture", "states_sweep", "background_sweep"}
+#: Run, with what they must show, in test_experiments.py.
+EXPERIMENTS = {"whole_chain", "ablation", "predictor", "predictor_mixture", "states_sweep", "background_sweep", "cluster_methods", "hsmm_train_each", "hsmm_train_groups", "st_state"}
 
 
 @pytest.fixture(scope="module")
@@ -14,7 +15,7 @@ def duck(small):
     return connect(small)
 
 
-@pytest.mark.parametrize("name", sorted(set(registry.QUERIES) - SLOW))
+@pytest.mark.parametrize("name", sorted(set(registry.QUERIES) - EXPERIMENTS))
 def test_query(spark, duck, small, name):
     got = rows_of(registry.QUERIES[name](spark, small))
     if name in registry.ORACLES:
