@@ -711,7 +711,7 @@ def udf_scalar_arrow(spark, d):
 
     ll.__annotations__ = {"e": pd.Series, "return": pd.Series}
     score = F.pandas_udf(ll, "double")
-    return coded_planted(spark, d).select("seq_id", score("events").alias("loglik"))
+    return coded_planted(spark, d).select("seq_id", F.round(score("events"), 5).alias("loglik"))
 
 
 @query("udf_map_arrow")

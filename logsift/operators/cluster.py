@@ -11,8 +11,9 @@ from ..plans.components import components
 from ..plans.scratch import stored
 
 METHODS = ("average", "complete", "single", "ward")
-#: Items that one task may hold as a square matrix (about 3 GB); single linkage goes on beyond by minimum_spanning_tree.
-MATRIX_LIMIT = 20_000
+#: Items that one task may hold as a square matrix: 12.5 million rows come in (half a GB with their names), and copies of a matrix of 200 MB. Single linkage goes on beyond by
+#: minimum_spanning_tree; for the others, cluster a sample and assign the rest by predict.nearest_reference.
+MATRIX_LIMIT = 5_000
 MERGES = "step int, left_id long, right_id long, height double, size int"
 
 

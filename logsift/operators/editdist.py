@@ -14,6 +14,8 @@ from pyspark.sql import Column, DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
 from ..plans.components import components
+from ..plans.scale import numbered
+from ..plans.scratch import stored
 
 #: Up to this many distinct messages all pairs are compared; beyond, only those that share a segment.
 BRUTE_LIMIT = 5000
@@ -127,16 +129,31 @@ def assign_ids(messages: DataFrame, edges: DataFrame, link: str = "transitive")
         roots = _transitive(m, edges)
     else:
         roots = _greedy(m, edges, link)
-    return roots.select("masked", F.dense_rank().over(Window.orderBy("root")).cast("long").alias("error_id"))
+    return roots.join(numbered(roots, "root", "error_id"), "root").select("masked", "error_id")
 
 
 def _transitive(m: DataFrame, edges: DataFrame) -> DataFrame:
-    """masked, root. Messages are numbered in order; components are found on the numbers."""
-    numbered = m.select("masked", F.row_number().over(Window.orderBy("masked")).cast("long").alias("id"))
-    na, nb = numbered.toDF("a", "ia"), numbered.toDF("b", "ib")
-    found = components(edges.join(na, "a").join(nb, "b").select(F.col("ia").alias("a"), F.col("ib").alias("b")))
-    got = numbered.join(found, "id", "left").select("masked", F.coalesce("component", "id").alias("root_id"))
-    return got.join(numbered.select(F.col("masked").alias("root"), F.col("id").alias("root_id")), "root_id").select("masked", "root")
+    """masked, root. Up to DRIVER_LIMIT edges are joined up on the driver; more, in rounds on numbers of the messages."""
+    edges = stored(edges.select("a", "b"), "near")
+    found = edges.limit(DRIVER_LIMIT + 1).collect()
+    if len(found) <= DRIVER_LIMIT:
+        root: dict[str, str] = {}
+
+        def top(x: str) -> str:
+            while root.setdefault(x, x) != x:
+                root[x] = x = root[root[x]]
+            return x
+
+        for r in found:
+            x, y = sorted((top(r["a"]), top(r["b"])))
+            root[y] = x
+        known = m.sparkSession.createDataFrame([(x, top(x)) for x in root], "masked string, root string")
+        return m.join(F.broadcast(known), "masked", "left").select("masked", F.coalesce("root", "masked").alias("root"))
+    ids = stored(numbered(m, "masked", "id"), "messages")
+    na, nb = ids.toDF("a", "ia"), ids.toDF("b", "ib")
+    part = components(edges.join(na, "a").join(nb, "b").select(F.col("ia").alias("a"), F.col("ib").alias("b")))
+    got = ids.join(part, "id", "left").select("masked", F.coalesce("component", "id").alias("root_id"))
+    return got.join(ids.select(F.col("masked").alias("root"), F.col("id").alias("root_id")), "root_id").select("masked", "root")
 
 
 def _greedy(m: DataFrame, edges: DataFrame, link: str) -> DataFrame:

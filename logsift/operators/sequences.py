@@ -5,7 +5,7 @@ from __future__ import annotations
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
-from ..plans.scale import interval_join
+from ..plans.scale import interval_join, numbered
 
 MINUTE = 60_000_000
 LEAD, WINDOW_US, MARGIN = 5 * MINUTE, 5 * MINUTE, 20 * MINUTE
@@ -80,7 +80,7 @@ def stats(seqs: DataFrame) -> DataFrame:
 
 def codebook(seqs: DataFrame, symbol: str = "sym") -> DataFrame:
     """sym, code: symbols numbered from 0 in order."""
-    return seqs.select(symbol).where(F.col(symbol).isNotNull()).distinct().select(symbol, (F.dense_rank().over(Window.orderBy(symbol)) - 1).alias("code"))
+    return numbered(seqs.where(F.col(symbol).isNotNull()), symbol, "code").select(symbol, (F.col("code") - 1).cast("int").alias("code"))
 
 
 def split(seqs: DataFrame, t_cut_us: int) -> tuple[DataFrame, DataFrame]:

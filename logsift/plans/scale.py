@@ -65,3 +65,21 @@ def interval_join(events: DataFrame, key: str, intervals: DataFrame, low: str, h
     inside = {"newer": (k > F.col(low)) & (k <= F.col(high)), "older": (k >= F.col(low)) & (k < F.col(high)), "both": (k >= F.col(low)) & (k <= F.col(high))}[closed]
     ev = events.withColumn("_eb", bucket_of(key, width))
     return ev.join(spans, (ev["_eb"] == spans["_b"]) & inside, how).drop("_eb", "_b")
+
+
+#: Distinct values that one task numbers by itself.
+ONE_TASK = 200_000
+
+
+def numbered(values: DataFrame, column: str, out: str) -> DataFrame:
+    """column, out: the distinct values of a column and their numbers from 1 in ascending order (null first). Many values are numbered within range partitions, each from where the one before ends."""
+    from .scratch import stored
+
+    v = values.select(column).distinct()
+    if v.limit(ONE_TASK + 1).count() <= ONE_TASK:
+        return v.select(column, F.row_number().over(Window.orderBy(column)).cast("long").alias(out))
+    v = stored(v.repartitionByRange(column).withColumn("_part", F.spark_partition_id()), "numbered")
+    before = F.coalesce(F.sum("_n").over(Window.orderBy("_part").rowsBetween(Window.unboundedPreceding, -1)), F.lit(0))
+    sizes = v.groupBy("_part").agg(F.count(F.lit(1)).alias("_n")).select("_part", before.alias("_before"))  # a row a partition
+    inside = F.row_number().over(Window.partitionBy("_part").orderBy(column))
+    return v.join(F.broadcast(sizes), "_part").select(column, (F.col("_before") + inside).cast("long").alias(out))

@@ -562,7 +562,11 @@ def threshold_sweep(spark, d):
     return one("all").union(one("failure")).union(one("group"))
 
 
-@query("plateau")
+@query("plateau", f"""{_stat('all')}, cg as (select unnest({C_GRID}::double[]) as c),
+cv as (select c, (select count(*) from wn join st on st.group_id = wn.group_id and st.win = wn.win and st.sym = wn.sym where x >= c) / (select count(*) from fl) as m from cg),
+g as (select c, m, max(m) over () as top, lead(m) over (order by c) as m2, lead(c) over (order by c) as c2 from cv),
+h as (select *, coalesce(m < top * 0.95 and m > top * 0.05 and m - m2 <= 0.05 * top, false) as flat from g), r as (select *, sum((not flat)::int) over (order by c rows unbounded preceding) as run from h)
+select c, round(m, 6) as mean_len from (select min(c) as c, max(c2) as top_c, arg_min(m, c) as m from r where flat group by run) order by top_c - c desc, c limit 1""")
 def plateau(spark, d):
     return noise.plateau_start(sweep_of(spark, d)).select("c", r6("mean_len", "mean_len"))
 
@@ -1039,3 +1043,7 @@ def background_prior(spark, d):
     q = [r["n"] for r in packed.select(F.explode("events.code").alias("code")).groupBy("code").agg(F.count(F.lit(1)).alias("n")).orderBy("code").collect()]  # a row a symbol
     m = stored(hsmm.train_each(packed, 3, n, 5, q=[x / sum(q) for x in q]), "models")
     return cluster.compare(stored(dissim.symmetrise(dissim.loglik_matrix(packed, m)), "d"))
+
+
+ORACLES["udf_scalar_arrow"] = ORACLES["hsmm_forward"]
+ORACLES["udf_cogroup"] = f"{_stat('all')} select wn.group_id, count(*) as n, count(*) filter (x >= 3) as kept from wn left join st on st.group_id = wn.group_id and st.win = wn.win and st.sym = wn.sym group by 1"
