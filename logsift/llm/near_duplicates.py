@@ -236,10 +236,12 @@ def classes(docs: DataFrame) -> DataFrame:
         else:
             turn = MEETINGS
 
-    # a component's id is the smallest doc_id of its texts
-    labelled = same.join(part.withColumnRenamed("id", "node"), "node", "left").select("key", "doc_id", F.coalesce("component", "node").alias("component"))
-    smallest = labelled.groupBy("component").agg(F.min("doc_id").alias("component_id"))
-    by_key = labelled.join(smallest, "component").select("key", "component_id")
+    # a component's id is the smallest doc_id of its texts; the sides with a row a component are stored, so that a large component's rows are dealt to several tasks
+    part = stored(part.withColumnRenamed("id", "node"), "part")
+    linked = stored(same.join(part, "node").select("key", "doc_id", "component"), "linked")
+    smallest = stored(linked.groupBy("component").agg(F.min("doc_id").alias("component_id")), "smallest")
+    alone = same.join(part, "node", "left_anti").select("key", F.col("doc_id").alias("component_id"))
+    by_key = linked.join(smallest, "component").select("key", "component_id").union(alone)
     got = seen.select("doc_id", "n_shingles", F.when(F.col("doc_id").isNotNull(), F.col("key")).alias("key")).join(by_key, "key", "left")
     own = F.coalesce("component_id", "doc_id")
     return got.select("doc_id", "n_shingles", own.alias("component_id"), F.col("doc_id").eqNullSafe(own).alias("kept"))
