@@ -104,15 +104,20 @@ def st_state(spark, d):
     return drained(streams.predict(stream, "k", *streams.learnt(models, rules, data.codes), delay=WHOLE))
 
 
-@query("st_late", f"""{PLANTED}, seen as (select max(ts_us) // 1000 * 1000 - 600000000 as mark from pl where event_id % 100 <> 7), lt as (select (ts_us // 300000000 + 1) * 300000000 <= mark as late from pl, seen where event_id % 100 = 7)
-select (select count(*) from pl where event_id % 100 <> 7) + count(*) filter (not late) as taken, count(*) filter (late) as dropped from lt""")
+@query("st_late", f"""{PLANTED}, ot as (select ts_us, row_number() over (order by ts_us desc, event_id desc) as r from pl where event_id % 100 <> 7), seen as (select ts_us // 1000 * 1000 - 600000000 as mark from ot where r = 2),
+lt as (select (ts_us // 300000000 + 1) * 300000000 <= mark as late from pl, seen where event_id % 100 = 7)
+select (select count(*) from ot) + count(*) filter (not late) as taken, count(*) filter (late) as dropped from lt""")
 def st_late(spark, d):
-    """taken, dropped: one event in a hundred comes in the last file, far behind the others; a watermark of ten minutes drops those whose window it has closed."""
-    rows = fx.planted_log(spark, d).withColumns({"at": F.timestamp_micros("ts_us"), "response_ms": F.lit(0.0)})
-    path = new_path(spark, "late")
-    rows.where("event_id % 100 <> 7").coalesce(1).write.parquet(path)
-    time.sleep(1.1)  # files are taken in the order of their times
-    rows.where("event_id % 100 = 7").coalesce(1).write.mode("append").parquet(path)
+    """taken, dropped: one event in a hundred comes in the last file, far behind the others; a watermark of ten minutes drops those whose window it has closed.
+
+    Rows are late by the watermark that the batch before worked with, so the newest event in time has a file, and a batch, of its own in between.
+    """
+    rows = stored(fx.planted_log(spark, d).withColumns({"at": F.timestamp_micros("ts_us"), "response_ms": F.lit(0.0)}), "rows")
+    newest = [r["event_id"] for r in rows.where("event_id % 100 <> 7").orderBy(F.desc("ts_us"), F.desc("event_id")).limit(1).collect()]
+    is_newest, path = F.col("event_id").isin(newest), new_path(spark, "late")
+    for part in (rows.where("event_id % 100 <> 7").where(~is_newest), rows.where(is_newest), rows.where("event_id % 100 = 7")):
+        part.coalesce(1).write.mode("append").parquet(path)
+        time.sleep(1.1)  # files are taken in the order of their times
     s = spark.readStream.schema(rows.schema).option("maxFilesPerTrigger", 1).parquet(path)
     taken = drained(streams.availability(s, delay="10 minutes"), "update").groupBy("start").agg(F.max("n").alias("n")).agg(F.coalesce(F.sum("n"), F.lit(0)).alias("taken"))
     return taken.crossJoin(rows.agg(F.count(F.lit(1)).alias("n"))).select("taken", (F.col("n") - F.col("taken")).alias("dropped"))
