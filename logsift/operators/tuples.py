@@ -36,12 +36,16 @@ def session_tupling(df: DataFrame, eps_us: int, at: str = "at", by: Sequence[str
 
 def tupling2(df: DataFrame, eps_us: int, eps2_us: int, key: str = "ts_us", tie: Sequence[str] = (), symbol: str = "sym", width: int = HOUR_US) -> DataFrame:
     """Two thresholds: a tuple joins the one before if its first event follows that one's last within eps2 and both share a symbol. tuple2_id, start_us, end_us, n."""
-    t = summary(tupling(df, eps_us, (), key, tie, symbol, width=width), (), key, symbol)
-    t = t.withColumn("_info", F.struct("end_us", "syms"))
+    t = rejoined(tupling(df, eps_us, (), key, tie, symbol, width=width), eps2_us, key, symbol, width)
+    return t.groupBy("tuple2_id").agg(F.min("start_us").alias("start_us"), F.max("end_us").alias("end_us"), F.sum("n").alias("n"))
+
+
+def rejoined(tupled: DataFrame, eps2_us: int, key: str = "ts_us", symbol: str = "sym", width: int = HOUR_US) -> DataFrame:
+    """The summary of tuples, with the tuple2_id that each belongs to by the second threshold."""
+    t = summary(tupled, (), key, symbol).withColumn("_info", F.struct("end_us", "syms"))
     t = ordered_lag(t, "start_us", "_info", "_before", ("tuple_id",), (), width)
     near = F.coalesce((F.col("start_us") - F.col("_before.end_us") < eps2_us) & F.arrays_overlap("syms", F.col("_before.syms")), F.lit(False))
-    t = ordered_cumsum(t.withColumn("_new", (~near).cast("long")), "start_us", "_new", "tuple2_id", ("tuple_id",), (), width)
-    return t.groupBy("tuple2_id").agg(F.min("start_us").alias("start_us"), F.max("end_us").alias("end_us"), F.sum("n").alias("n"))
+    return ordered_cumsum(t.withColumn("_new", (~near).cast("long")), "start_us", "_new", "tuple2_id", ("tuple_id",), (), width).drop("_new", "_info", "_before")
 
 
 def gap_histogram(df: DataFrame, key: str = "ts_us", tie: Sequence[str] = (), by: Sequence[str] = (), width: int = HOUR_US) -> DataFrame:

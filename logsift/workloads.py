@@ -291,6 +291,24 @@ def tupling_compare(spark, d):
     return tuples.compare(fx.burst_log(spark, d), EPS, MINUTE, "user_id", tie=TIE, symbol="event_type")
 
 
+@query("tupling_compare_faults", f"""{_TWO}, sg as (select *, ts_us - lag(ts_us) over (partition by user_id order by ts_us, fault_id, j) as ugap from bl),
+sp as (select fault_id, user_id, sum((ugap is null or ugap >= {EPS})::int) over (partition by user_id order by ts_us, fault_id, j rows unbounded preceding) as tid from sg),
+mb as (select 'temporal' as method, fault_id, tuple_id::varchar as t from tp union all select 'two_threshold', fault_id, tuple2_id::varchar from tp join t3 using (tuple_id) union all select 'spatial', fault_id, user_id || '-' || tid from sp),
+pt as (select method, t, count(distinct fault_id) as k from mb group by all), pf as (select method, fault_id, count(distinct t) as k from mb group by all)
+select method, count(*) as n_tuples, count(*) filter (k > 1) as collided_tuples, (select count(*) filter (k > 1) from pf where pf.method = pt.method) as truncated from pt group by method""")
+def tupling_compare_faults(spark, d):
+    """method, n_tuples, collided_tuples, truncated of temporal, spatial and two-threshold tupling, against the known faults."""
+    log = fx.burst_log(spark, d)
+    plain = stored(tuples.tupling(log, EPS, (), "ts_us", TIE), "temporal")
+    second = plain.join(tuples.rejoined(plain, MINUTE, "ts_us", "event_type").select("tuple_id", "tuple2_id"), "tuple_id").select("fault_id", F.col("tuple2_id").alias("tuple_id"))
+    place = tuples.tupling(log, EPS, ("user_id",), "ts_us", TIE).select("fault_id", F.struct("user_id", "tuple_id").alias("tuple_id"))
+    out = None
+    for name, df in (("temporal", plain.select("fault_id", "tuple_id")), ("spatial", place), ("two_threshold", second)):
+        row = metrics.collisions(df).crossJoin(metrics.truncations(df)).select(F.lit(name).alias("method"), "n_tuples", "collided_tuples", "truncated")
+        out = row if out is None else out.union(row)
+    return out
+
+
 _CURVE = f"""{BURST}, g as (select ts_us - lag(ts_us) over (order by ts_us, fault_id, j) as gap from bl),
 cv as (select e as eps_us, (select count(*) filter (gap is null or gap >= e) from g) as n_tuples from (select unnest({GRID}::bigint[]) as e))"""
 
