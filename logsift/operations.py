@@ -231,13 +231,8 @@ def join_range(spark, d):
     return interval_join(fx.planted_log(spark, d).select("event_id", "ts_us"), "ts_us", spans, "low", "high", 10 * MINUTE, "newer").select("failure_id", "event_id")
 
 
-@query("join_interval_overlap", f"{FAIL}, w as (select event_id, ts_us - 300000000 as a, ts_us as b from ev where event_id % 10 = 0) select distinct event_id from w join fl on a <= t_us + 60000000 and b >= t_us - 60000000")
+@query("join_interval_overlap", f"{FAIL}, w as (select event_id, ts_us - 300000000 as a, ts_us as b from ev) select distinct event_id from w join fl on a <= t_us + 60000000 and b >= t_us - 60000000")
 def join_interval_overlap(spark, d):
-    return touching(spark, d, events(spark, d).where("event_id % 10 = 0"))
-
-
-@query("join_interval_overlap_all", f"{FAIL}, w as (select event_id, ts_us - 300000000 as a, ts_us as b from ev) select distinct event_id from w join fl on a <= t_us + 60000000 and b >= t_us - 60000000")
-def join_interval_overlap_all(spark, d):
     return touching(spark, d, events(spark, d))
 
 

@@ -405,7 +405,7 @@ def grouped_seqs(spark, d) -> DataFrame:
 
 
 def nonfailure_seqs(spark, d) -> DataFrame:
-    return sequences.nonfailure_sequences(fx.planted_log(spark, d), fx.failures(spark, d), rate=0.2)
+    return sequences.nonfailure_sequences(fx.planted_log(spark, d), fx.failures(spark, d))
 
 
 @query("failure_sequences", f"{_SEQ} select * from fs")
@@ -427,16 +427,23 @@ def ban_intervals(spark, d):
     return sequences.ban_intervals(fx.failures(spark, d))
 
 
-_ANCHORS = f"{PLANTED}, {_BANS}, an as (select event_id, ts_us from pl where (((event_id * 2654435761) % 1000) + 1000) % 1000 < 200 and not exists (select 1 from bans where ts_us >= low_us and ts_us <= high_us + 300000000))"
+_SAMPLED = "(((event_id * 2654435761) % 1000) + 1000) % 1000 < 200"
+_ANCHORS = f"{PLANTED}, {_BANS}, an as (select event_id, ts_us from pl where not exists (select 1 from bans where ts_us >= low_us and ts_us <= high_us + 300000000))"
 
 
 @query("nonfailure_anchors", f"{_ANCHORS} select * from an")
 def nonfailure_anchors(spark, d):
+    return sequences.nonfailure_anchors(fx.planted_log(spark, d), fx.failures(spark, d))
+
+
+@query("sample_anchors", f"{_ANCHORS} select * from an where {_SAMPLED}")
+def sample_anchors(spark, d):
+    """The random selection that shrinks training, a fifth of the anchors."""
     return sequences.nonfailure_anchors(fx.planted_log(spark, d), fx.failures(spark, d), rate=0.2)
 
 
-@query("nonfailure_anchors_all", f"{FAIL}, {_BANS}, {fx.SQL_LOG} select 'window' as ban, count(*) as n from el where not exists (select 1 from bans where ts_us >= low_us and ts_us <= high_us + 300000000) union all select 'anchor', count(*) from el where not exists (select 1 from bans where ts_us >= low_us and ts_us <= high_us)")
-def nonfailure_anchors_all(spark, d):
+@query("nonfailure_bans", f"{FAIL}, {_BANS}, {fx.SQL_LOG} select 'window' as ban, count(*) as n from el where not exists (select 1 from bans where ts_us >= low_us and ts_us <= high_us + 300000000) union all select 'anchor', count(*) from el where not exists (select 1 from bans where ts_us >= low_us and ts_us <= high_us)")
+def nonfailure_bans(spark, d):
     one = lambda b: sequences.nonfailure_anchors(fx.error_log(spark, d), fx.failures(spark, d), ban=b).agg(F.count(F.lit(1)).alias("n")).select(F.lit(b).alias("ban"), "n")
     return one("window").union(one("anchor"))
 
@@ -644,10 +651,8 @@ def nearest_fixed(spark, d):
     return s.join(n, "seq_id").agg(F.count(F.lit(1)).alias("n"), F.bool_and(F.col("loglik") <= 0).alias("never_positive"), F.round(F.corr("loglik", "n"), 3).alias("corr_with_length"))
 
 
-def small_models(spark, d, limit: int | None = None, **how):
+def small_models(spark, d, **how):
     packed, n = coded_failures(spark, d)
-    if limit:  # the first failures by time, as in the experiment on forty sequences
-        packed = packed.where(F.col("seq_id") <= limit)
     return packed, stored(hsmm.train_each(packed, n_symbols=n, **{**SMALL, **how}), "models")
 
 
@@ -686,18 +691,18 @@ def loglik_matrix(spark, d):
 
 def _markov_sql() -> str:
     """Likelihood of each sequence under the first-order chain of each other one, with a uniform background."""
-    return f"""{_SEQ}, st as (select seq_id, coalesce(lag(sym) over (partition by seq_id order by ts_us, event_id), -1) as a, sym as b from fs where seq_id <= 40),
+    return f"""{_SEQ}, st as (select seq_id, coalesce(lag(sym) over (partition by seq_id order by ts_us, event_id), -1) as a, sym as b from fs),
 n as (select seq_id as j, a, b, count(*) as n from st group by all), p as (select *, n / sum(n) over (partition by j, a) as p from n), z as (select count(distinct sym) as z from fs),
 ids as (select distinct seq_id as j from st), ll as (select st.seq_id as i, ids.j, sum(ln(0.75 * coalesce(p.p, 0) + 0.25 / z)) as loglik from st cross join ids cross join z left join p on p.j = ids.j and p.a = st.a and p.b = st.b group by 1, 2),
 dd as (select least(i, j) as i, greatest(i, j) as j, abs(avg(loglik)) as d from ll where i <> j group by 1, 2)"""
 
 
-def markov_matrix(spark, d, limit: int | None = None):
-    """i, j, loglik of the closed-form stand-in: sequence i under the chain of sequence j. limit: of the first failures by time only."""
+def markov_matrix(spark, d):
+    """i, j, loglik of the closed-form stand-in: sequence i under the chain of sequence j."""
     s = failure_seqs(spark, d)
     z = s.agg(F.count_distinct("sym").alias("z"))
     order = Window.partitionBy("seq_id").orderBy("ts_us", "event_id")
-    st = (s.where(F.col("seq_id") <= limit) if limit else s).select(F.col("seq_id").alias("i"), F.coalesce(F.lag("sym").over(order), F.lit(-1)).alias("a"), F.col("sym").alias("b"))
+    st = s.select(F.col("seq_id").alias("i"), F.coalesce(F.lag("sym").over(order), F.lit(-1)).alias("a"), F.col("sym").alias("b"))
     n = st.groupBy(F.col("i").alias("j"), "a", "b").agg(F.count(F.lit(1)).alias("n"))
     p = n.select("j", "a", "b", (F.col("n") / F.sum("n").over(Window.partitionBy("j", "a"))).alias("p"))
     grid = st.crossJoin(F.broadcast(n.select("j").distinct())).crossJoin(F.broadcast(z))
@@ -706,17 +711,17 @@ def markov_matrix(spark, d, limit: int | None = None):
 
 @query("loglik_matrix_markov", f"{_markov_sql()} select i, j, round(loglik, 4) as loglik from ll")
 def loglik_matrix_markov(spark, d):
-    return markov_matrix(spark, d, 40).withColumn("loglik", F.round("loglik", 4))
+    return markov_matrix(spark, d).withColumn("loglik", F.round("loglik", 4))
 
 
 @query("dissimilarity", f"{_markov_sql()} select i, j, round(d, 4) as d from dd")
 def dissimilarity(spark, d):
-    return dissim.symmetrise(markov_matrix(spark, d, 40)).withColumn("d", F.round("d", 4))
+    return dissim.symmetrise(markov_matrix(spark, d)).withColumn("d", F.round("d", 4))
 
 
 @query("dissimilarity_diagonal", f"{_markov_sql()} select i, round(abs(loglik), 4) as d from ll where i = j")
 def dissimilarity_diagonal(spark, d):
-    return dissim.diagonal(markov_matrix(spark, d, 40)).withColumn("d", F.round("d", 4))
+    return dissim.diagonal(markov_matrix(spark, d)).withColumn("d", F.round("d", 4))
 
 
 @query("own_model_rank")
@@ -747,39 +752,8 @@ def agglomerative_coefficient(spark, d):
     return cluster.coefficient(cluster.agnes(dd, "single")).select(F.lit("single").alias("method"), F.round("coefficient", 5).alias("coefficient"))
 
 
-# The queries above that have SQL are on the first forty failures; these are the same on all of them.
-def whole_sql(name: str) -> str:
-    return ORACLES[name].replace(" where seq_id <= 40", "")
-
-
-@query("loglik_matrix_markov_all", whole_sql("loglik_matrix_markov"))
-def loglik_matrix_markov_all(spark, d):
-    return markov_matrix(spark, d).withColumn("loglik", F.round("loglik", 4))
-
-
-@query("dissimilarity_all", whole_sql("dissimilarity"))
-def dissimilarity_all(spark, d):
-    return dissim.symmetrise(markov_matrix(spark, d)).withColumn("d", F.round("d", 4))
-
-
-@query("dissimilarity_diagonal_all", whole_sql("dissimilarity_diagonal"))
-def dissimilarity_diagonal_all(spark, d):
-    return dissim.diagonal(markov_matrix(spark, d)).withColumn("d", F.round("d", 4))
-
-
-@query("cluster_single_cut_all", whole_sql("cluster_single_cut"))
-def cluster_single_cut_all(spark, d):
-    return single_cut(dissimilarity_all(spark, d))
-
-
-@query("agglomerative_coefficient_all", whole_sql("agglomerative_coefficient"))
-def agglomerative_coefficient_all(spark, d):
-    dd = stored(dissimilarity_all(spark, d), "d")
-    return cluster.coefficient(cluster.agnes(dd, "single")).select(F.lit("single").alias("method"), F.round("coefficient", 5).alias("coefficient"))
-
-
-def hsmm_d(spark, d, limit: int | None = None, **how):
-    p, m = small_models(spark, d, limit, **how)
+def hsmm_d(spark, d, **how):
+    p, m = small_models(spark, d, **how)
     return stored(dissim.symmetrise(dissim.loglik_matrix(p, m)), "d")
 
 
@@ -858,14 +832,15 @@ def power_iteration(spark, d):
 
 # ---------------------------------------------------------------- prediction and measures
 
-_LABELLED = f"{_NON}, lb as (select seq_id, 1 as label, event_id, ts_us, sym, t_us from fs union all select seq_id, 0, event_id, ts_us, sym, t_us from nf where seq_id not in (select seq_id from fs))".replace(PLANTED, f"{_SEQ}", 1)
+# Failures have negative seq_id, so that no anchor shares their number.
+_LABELLED = f"{_NON}, lb as (select -seq_id as seq_id, 1 as label, event_id, ts_us, sym, t_us from fs union all select seq_id, 0, event_id, ts_us, sym, t_us from nf)".replace(PLANTED, f"{_SEQ}", 1)
 CUT_US = 1_705_795_200_000_000  # 2024-01-21
 
 
-def labelled(spark, d) -> DataFrame:
-    f = failure_seqs(spark, d).withColumn("label", F.lit(1))
-    n = nonfailure_seqs(spark, d).withColumn("label", F.lit(0))
-    n = n.join(f.select("seq_id").distinct(), "seq_id", "left_anti")
+def labelled(spark, d, rate: float = 1.0) -> DataFrame:
+    """All failure sequences and those of all non-failure anchors; rate thins the anchors before CUT_US, which only train."""
+    f = failure_seqs(spark, d).withColumns({"seq_id": -F.col("seq_id"), "label": F.lit(1)})
+    n = sequences.nonfailure_sequences(fx.planted_log(spark, d), fx.failures(spark, d), rate=rate, whole_from_us=CUT_US).withColumn("label", F.lit(0))
     return f.select("seq_id", "label", "event_id", "ts_us", "sym", "t_us").union(n.select("seq_id", "label", "event_id", "ts_us", "sym", "t_us"))
 
 
@@ -902,11 +877,12 @@ def f_measure(spark, d):
     return table(spark, d, "labels").select("doc_id", F.round(metrics.f_measure(F.col("quality").cast("double"), F.col("toxic").cast("double")), 6).alias("f"))
 
 
-_SPLIT = f"{_LABELLED}, tr as (select * from lb where t_us < {CUT_US}), te as (select * from lb where t_us >= {CUT_US})"
+# Only anchors of the training half are thinned; the test half is judged at every event.
+_SPLIT = f"{_LABELLED}, tr as (select * from lb where t_us < {CUT_US}), te as (select * from lb where t_us >= {CUT_US})".replace("from pl where not exists", f"from pl where ({_SAMPLED} or ts_us >= {CUT_US}) and not exists")
 
 
 def halves(spark, d):
-    return sequences.split(stored(labelled(spark, d), "labelled"), CUT_US)
+    return sequences.split(stored(labelled(spark, d, 0.2), "labelled"), CUT_US)
 
 
 @query("baseline_symbol_set", f"""{_SPLIT}, n as (select count(distinct seq_id) filter (label = 1) as n1, count(distinct seq_id) filter (label = 0) as n0 from tr),
@@ -949,56 +925,6 @@ def warning_match(spark, d):
     return metrics.match_warnings(w, fx.failures(spark, d), 5 * MINUTE, 5 * MINUTE)
 
 
-# The measures over every non-failure anchor. Failures have negative seq_id, so that no anchor has to be left out for sharing a number.
-_SAMPLED = "(((event_id * 2654435761) % 1000) + 1000) % 1000 < 200"
-_LABELLED_ALL = _LABELLED.replace(f"{_SAMPLED} and ", "").replace("select seq_id, 1 as label", "select -seq_id as seq_id, 1 as label").replace(" where seq_id not in (select seq_id from fs)", "")
-_COUNT_ALL = _COUNT.replace(_LABELLED, _LABELLED_ALL)
-_SPLIT_ALL = _SPLIT.replace(_LABELLED, _LABELLED_ALL.replace("from pl where not exists", f"from pl where ({_SAMPLED} or ts_us >= {CUT_US}) and not exists"))
-
-
-def labelled_all(spark, d, rate: float = 1.0) -> DataFrame:
-    """All failure sequences and those of all non-failure anchors; rate thins the anchors before CUT_US, which only train."""
-    f = failure_seqs(spark, d).withColumns({"seq_id": -F.col("seq_id"), "label": F.lit(1)})
-    n = sequences.nonfailure_sequences(fx.planted_log(spark, d), fx.failures(spark, d), rate=rate, whole_from_us=CUT_US).withColumn("label", F.lit(0))
-    return f.select("seq_id", "label", "event_id", "ts_us", "sym", "t_us").union(n.select("seq_id", "label", "event_id", "ts_us", "sym", "t_us"))
-
-
-def halves_all(spark, d):
-    return sequences.split(stored(labelled_all(spark, d, 0.2), "labelled"), CUT_US)
-
-
-@query("baseline_count_all", f"{_COUNT_ALL} select * from sc")
-def baseline_count_all(spark, d):
-    return baselines.count_rule(labelled_all(spark, d))
-
-
-@query("pr_curve_all", ORACLES["pr_curve"].replace(_COUNT, _COUNT_ALL))
-def pr_curve_all(spark, d):
-    return metrics.pr_curve(baseline_count_all(spark, d)).withColumns({c: F.round(c, 6) for c in ("prec", "rec", "f")})
-
-
-@query("max_f_all", ORACLES["max_f"].replace(_COUNT, _COUNT_ALL))
-def max_f_all(spark, d):
-    return metrics.max_f(baseline_count_all(spark, d)).withColumns({c: F.round(c, 6) for c in ("prec", "rec", "f")})
-
-
-@query("precision_recall_all", ORACLES["precision_recall"].replace(_COUNT, _COUNT_ALL))
-def precision_recall_all(spark, d):
-    return metrics.confusion(baseline_count_all(spark, d), 4.0).withColumns({c: F.round(c, 6) for c in ("prec", "rec")})
-
-
-@query("baseline_symbol_set_all", ORACLES["baseline_symbol_set"].replace(_SPLIT, _SPLIT_ALL))
-def baseline_symbol_set_all(spark, d):
-    train, test = halves_all(spark, d)
-    return baselines.symbol_set(train, test).withColumn("score", F.round("score", 5))
-
-
-@query("markov_loglik_all", ORACLES["markov_loglik"].replace(_SPLIT, _SPLIT_ALL))
-def markov_loglik_all(spark, d):
-    train, test = halves_all(spark, d)
-    return baselines.markov_score(train, test).withColumn("score", F.round("score", 4))
-
-
 #: The chain's settings on the hard log.
 CHAIN = {"iters": 5, "n_states": 3, "group_states": 3, "rate": 0.2}
 
