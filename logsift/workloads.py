@@ -202,6 +202,21 @@ def msg_reduction(spark, d):
     return got.select("stage", "n", r6("vs_previous", "vs_previous"), r6("vs_original", "vs_original"))
 
 
+def line_texts(spark, d) -> DataFrame:
+    """doc_id, line_no, msg, masked: each line of each document as a message."""
+    lines = table(spark, d, "documents").select("doc_id", F.posexplode(F.split("text", "\n")).alias("line_no", "msg"))
+    return lines.withColumn("masked", mask.mask_numbers("msg"))
+
+
+@query("msg_reduction_lines")
+def msg_reduction_lines(spark, d):
+    """The reduction on a large dictionary: all lines of all documents."""
+    lines = stored(line_texts(spark, d).groupBy("msg", "masked").agg(F.count(F.lit(1)).alias("n_records")), "lines")
+    m = stored(lines.select("masked").distinct(), "dictionary")
+    got = metrics.message_reduction(lines, editdist.assign_ids(m, editdist.pairs(m, 2)))
+    return got.select("stage", "n", r6("vs_previous", "vs_previous"), r6("vs_original", "vs_original"))
+
+
 _SWEEP = " union all ".join(f"""(with recursive {_DIC[5:]}, e as (select a.s as a, b.s as b from m a, m b where a.s <> b.s and levenshtein(a.s, b.s) <= {t}),
 walk as (select s, s as r from m union select w.s, e.b from walk w join e on e.a = w.r), g as (select s, min(r) as r from walk group by s) select {t} as tau, count(distinct r) as n_ids from g)""" for t in (1, 2, 3, 4, 5))
 
