@@ -109,6 +109,12 @@ def position_of(k: Column) -> Column:
     return out
 
 
+def schedule(planned: DataFrame) -> DataFrame:
+    """_row, pass, position, words of every document at every pass the plan takes, range-sorted by position: the order of training, without texts. planned: with a number _row of each row."""
+    due = planned.where("passes > 0").select("_row", "doc_id", "size", F.posexplode(F.transform(F.sequence(F.lit(0), F.col("passes") - 1), position_of)).alias("pass", "position"))
+    return due.repartitionByRange("position", "doc_id", "_row").sortWithinPartitions("position", "doc_id", "_row").select("_row", "pass", "position", F.col("size").alias("words"))
+
+
 def mixed(docs: DataFrame, **how) -> DataFrame:
     """The rows of docs, each as often as the plan takes it, range-sorted by training position; the columns of docs."""
     rows = docs.select(F.struct(*[docs[c] for c in docs.columns]).alias("_row"), F.col("doc_id").alias("_id"))
@@ -120,8 +126,13 @@ def mixed(docs: DataFrame, **how) -> DataFrame:
 
 def op8_mixing(spark: SparkSession, sf_dir: str) -> DataFrame:
     docs = spark.read.parquet(f"{sf_dir}/documents.parquet")
-    got = plan(docs.select("doc_id", "source", size_of(F.col("text")).alias("size")))
-    return got.select("doc_id", "size", "source_size", F.round("target", 3).alias("target"), "taken", F.round("position", 6).alias("position"))
+    planned = plan(docs.select("doc_id", "source", size_of(F.col("text")).alias("size")))
+    planned = stored(planned.withColumn("_row", F.monotonically_increasing_id()), "plan")
+    # what is taken is read from the mix as it was laid out in the order of training
+    mix = stored(schedule(planned), "mix").groupBy("_row").agg(F.sum("words").alias("taken"), F.min("position").alias("due"))
+    got = planned.drop("taken", "position").join(mix, "_row", "left")
+    position = F.coalesce("due", position_of(F.lit(0)))  # of documents that are not taken: when their words would be due
+    return got.select("doc_id", "size", "source_size", F.round("target", 3).alias("target"), F.coalesce("taken", F.lit(0)).cast("long").alias("taken"), F.round(position, 6).alias("position"))
 
 
 def _sql_invert(share: str, kind: int) -> str:

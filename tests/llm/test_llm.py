@@ -431,6 +431,19 @@ def test_mixing(spark, docs):
     assert m.columns == docs.columns and {r["doc_id"] for r in m.collect()} <= {i for i, _ in texts()}
 
 
+def test_mix_is_laid_out_in_the_order_of_training(spark, tmp_path, monkeypatch):
+    """The query reads what is taken from the mix, range-sorted by position; before, it never made one."""
+    rows = [(k % 190, ["a", "b", "c", None][min(3, k % 7)], " ".join(["w"] * int(1 + (k * 37) % 9))) for k in range(200)]
+    spark.createDataFrame(rows, "doc_id long, source string, text string").write.parquet(f"{tmp_path}/documents.parquet")
+    made, plain = [], mixing.schedule
+    monkeypatch.setattr(mixing, "schedule", lambda planned: made.append(plain(planned)) or made[-1])
+    got = mixing.op8_mixing(spark, str(tmp_path)).collect()
+    mix = made[0].collect()
+    assert [r["position"] for r in mix] == sorted(r["position"] for r in mix) and sum(r["words"] for r in mix) == sum(r["taken"] for r in got)
+    want = mixing.plan(spark.read.parquet(f"{tmp_path}/documents.parquet").select("doc_id", "source", mixing.size_of(F.col("text")).alias("size"))).collect()
+    assert sorted((r["doc_id"], r["size"], r["taken"], round(r["position"], 6)) for r in want) == sorted((r["doc_id"], r["size"], r["taken"], r["position"]) for r in got)
+
+
 def test_demand_is_inverted(spark):
     for heights in mixing.SCHEDULES:
         at = spark.range(0, 101).select((F.col("id") / 100).alias("s"), mixing.invert_demand(F.col("id") / 100, mixing.KNOTS, heights).alias("t")).collect()
