@@ -12,13 +12,18 @@ SEPARATOR = "\u0001"
 
 
 def read_rotated(spark: SparkSession, path: str) -> DataFrame:
-    """file, line_no, line, ts_us of all files of a log ring; line numbers follow the order inside each file.
+    """file, line_no, line, ts_us of all files of a log ring; line numbers, from 0 and with empty lines, follow the order inside each file.
 
-    Lines of one file are numbered through the byte order in which the text source reads them, so a file is read by one task; ring files are bounded by the rotation.
+    Files are read in blocks, line by line, whatever their size. A line's number is its place in its block, which a task reads in order, after the lines of the blocks before it (a row a block).
     """
-    lines = spark.read.text(path, wholetext=True).select(F.element_at(F.split("_metadata.file_path", "/"), -1).alias("file"), F.posexplode(F.split("value", "\r?\n")).alias("line_no", "line"))
-    lines = lines.where("line <> ''")
-    return lines.select("file", F.col("line_no").cast("long").alias("line_no"), "line", parse.to_epoch(F.regexp_extract("line", parse.HEADER, 1)).alias("ts_us"))
+    at = F.monotonically_increasing_id()
+    raw = spark.read.option("lineSep", "\n").text(path).select(F.col("_metadata.file_path").alias("_path"), F.col("_metadata.file_block_start").alias("_block"), at.alias("_at"), "value")
+    blocks = raw.groupBy("_path", "_block").agg(F.min("_at").alias("_low"), F.count(F.lit(1)).alias("_n"))
+    before = F.sum("_n").over(Window.partitionBy("_path").orderBy("_block").rowsBetween(Window.unboundedPreceding, -1))
+    blocks = blocks.select("_path", "_block", "_low", F.coalesce(before, F.lit(0)).alias("_before"))
+    lines = raw.join(F.broadcast(blocks), ["_path", "_block"]).withColumn("line", F.regexp_replace("value", "\r$", "")).where("line <> ''")
+    number = (F.col("_before") + F.col("_at") - F.col("_low")).cast("long")
+    return lines.select(F.element_at(F.split("_path", "/"), -1).alias("file"), number.alias("line_no"), "line", parse.to_epoch(F.regexp_extract("line", parse.HEADER, 1)).alias("ts_us"))
 
 
 def chronological(lines: DataFrame) -> DataFrame:
