@@ -45,9 +45,11 @@ def stamped(log: DataFrame, ids: DataFrame, masked: str = "masked") -> DataFrame
 
 def matched(warnings: DataFrame, failures: DataFrame, key: str, lead_s: int, period_s: int, delay: str = "10 minutes") -> DataFrame:
     """warning_id, failure_id of warnings at `at` with a failure (failed_at) of the same key within (at + lead, at + lead + period]."""
-    w = warnings.withWatermark("at", delay)
-    f = failures.withWatermark("failed_at", delay)
-    near = (w[key] == f[key]) & F.expr(f"failed_at > at + interval {lead_s} seconds and failed_at <= at + interval {lead_s + period_s} seconds")
+    # keys are few, so time is part of the key: a failure has one bucket of a period's width, a warning those that its period touches
+    bucket = lambda at, s=0: F.floor((F.unix_micros(at) + s * 1_000_000) / F.lit(period_s * 1_000_000))
+    w = warnings.withWatermark("at", delay).withColumn("_bucket", F.explode(F.sequence(bucket("at", lead_s), bucket("at", lead_s + period_s))))
+    f = failures.withWatermark("failed_at", delay).withColumn("_bucket", bucket("failed_at"))
+    near = (w[key] == f[key]) & (w["_bucket"] == f["_bucket"]) & F.expr(f"failed_at > at + interval {lead_s} seconds and failed_at <= at + interval {lead_s + period_s} seconds")
     return w.join(f, near).select("warning_id", "failure_id")
 
 
