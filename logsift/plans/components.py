@@ -2,20 +2,27 @@
 
 from __future__ import annotations
 
+import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from .scratch import stored
 
 
+#: Up to this many edges (3 MB) are joined up on the driver at once; more go in rounds.
+DRIVER_EDGES = 200_000
+
+
 def components(edges: DataFrame, rounds: int = 60) -> DataFrame:
     """edges: a, b (longs). id, component: the smallest id reachable from each id that has an edge.
 
-    Alternates two steps until nothing moves: each node's larger neighbours, then its smaller ones, are tied to the smallest of them. The number of
+    Few edges are joined up on the driver, since a round costs several shuffles, however small. For more, it alternates two steps until nothing moves: each node's larger neighbours, then its smaller ones, are tied to the smallest of them. The number of
     rounds grows with the logarithm of the graph's width; each one's edges are stored in the shared folder, and only a count and a sum come to the driver.
     """
     now = stored(edges.where("a <> b").select(F.greatest("a", "b").alias("u"), F.least("a", "b").alias("v")).distinct(), "edges")
     seen = _mark(now)
+    if seen[0] <= DRIVER_EDGES:
+        return _joined_up(now)
     for k in range(rounds):
         both = now.union(now.select(F.col("v").alias("u"), F.col("u").alias("v")))
         least = both.groupBy("u").agg(F.least(F.col("u"), F.min("v")).alias("m"))
@@ -33,5 +40,22 @@ def components(edges: DataFrame, rounds: int = 60) -> DataFrame:
     return pairs.union(pairs.select(F.col("component").alias("id"), "component").distinct())
 
 
+def _joined_up(edges: DataFrame) -> DataFrame:
+    got, root = edges.select("u", "v").toArrow(), {}
+
+    def top(x: int) -> int:
+        while (up := root.setdefault(x, x)) != x:
+            root[x] = x = root[up]
+        return x
+
+    for u, v in zip(got["u"].to_pylist(), got["v"].to_pylist()):
+        x, y = top(u), top(v)
+        if x != y:
+            root[max(x, y)] = min(x, y)
+    ids = list(root)
+    table = pa.table({"id": pa.array(ids, pa.int64()), "component": pa.array([top(x) for x in ids], pa.int64())})
+    return stored(edges.sparkSession.createDataFrame(table), "joined")
+
+
 def _mark(edges: DataFrame) -> tuple:
     return tuple(edges.agg(F.count(F.lit(1)), F.sum(F.xxhash64("u", "v").cast("decimal(38,0)"))).first())
