@@ -40,6 +40,29 @@ def components(edges: DataFrame, rounds: int = 60) -> DataFrame:
     return pairs.union(pairs.select(F.col("component").alias("id"), "component").distinct())
 
 
+def forest(edges: DataFrame) -> DataFrame:
+    """Of edges a, b (longs), those of a task that join what its edges before them have not: the same components from at most a row a node and task."""
+
+    def run(batches):
+        root: dict[int, int] = {}
+
+        def top(x: int) -> int:
+            while (up := root.setdefault(x, x)) != x:
+                root[x] = x = root[up]
+            return x
+
+        for batch in batches:
+            out = []
+            for a, b in zip(batch["a"].to_pylist(), batch["b"].to_pylist()):
+                x, y = top(a), top(b)
+                if x != y:
+                    root[max(x, y)] = min(x, y)
+                    out.append((a, b))
+            yield pa.RecordBatch.from_arrays([pa.array([x[k] for x in out], pa.int64()) for k in (0, 1)], ["a", "b"])
+
+    return edges.select(F.col("a").cast("long"), F.col("b").cast("long")).where("a is not null and b is not null").mapInArrow(run, "a long, b long")
+
+
 def _joined_up(edges: DataFrame) -> DataFrame:
     got, root = edges.select("u", "v").toArrow(), {}
 
