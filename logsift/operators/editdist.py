@@ -74,22 +74,59 @@ def _size(length: Column, i: Column, k: int) -> Column:
 
 
 def _segment(m: DataFrame, tau: int) -> DataFrame:
+    near, _ = near_by_number(m, tau)
+    return near.select("a", "b", "dist")
+
+
+def near_by_number(m: DataFrame, tau: int) -> tuple[DataFrame, DataFrame]:
+    """(ia, ib, a, b, dist of pairs within tau edits, a < b; id, masked) of distinct messages.
+
+    Messages are cut into tau + 1 segments, one of which a pair within tau edits shares. Keys of segments and numbers of messages are shuffled, no texts; only messages of a candidate pair are read again.
+    """
+    m = stored(m.select(F.monotonically_increasing_id().alias("id"), "masked"), "messages")
+    found = stored(_candidates(m, tau), "candidates")
+    used = found.select(F.explode(F.array("ix", "iy")).alias("id")).distinct()
+    used = F.broadcast(used) if used.limit(BROADCAST_LIMIT + 1).count() <= BROADCAST_LIMIT else used
+    texts = stored(m.join(used, "id", "left_semi"), "texts")
+    pairs = found.join(texts.toDF("ix", "x"), "ix").join(texts.toDF("iy", "y"), "iy")
+    first = F.col("x") < F.col("y")
+    pairs = pairs.select(F.when(first, F.col("ix")).otherwise(F.col("iy")).alias("ia"), F.when(first, F.col("iy")).otherwise(F.col("ix")).alias("ib"), F.least("x", "y").alias("a"), F.greatest("x", "y").alias("b"))
+    return pairs.withColumn("dist", F.expr(f"levenshtein(a, b, {int(tau)})")).where("dist >= 0").select("ia", "ib", "a", "b", "dist"), m
+
+
+def _candidates(m: DataFrame, tau: int) -> DataFrame:
+    """ix < iy: numbers of messages that share a segment where tau edits can put it.
+
+    Of edits that leave segment i as it is, i lie before it at most, or it is not the first such segment; tau - i lie after it, or it is not the last. So its shift is within i from its place
+    counted from the front, and within tau - i from that counted from the end (twelve keys a message for two edits, not 45).
+    """
     k = tau + 1
     m = m.withColumn("n", F.length("masked"))
-    numbers = F.array(*[F.lit(i) for i in range(k)])
-    index = m.where(F.col("n") >= k).select(F.col("masked").alias("x"), "n", F.explode(numbers).alias("i"))
-    index = index.select("x", "n", "i", F.substring(F.col("x"), _start(F.col("n"), F.col("i"), k) + 1, _size(F.col("n"), F.col("i"), k)).alias("seg"))
-    probe = m.select(F.col("masked").alias("y"), F.col("n").alias("ny"), F.explode(F.sequence(F.greatest(F.lit(k), F.col("n") - tau), F.greatest(F.lit(k), F.col("n")))).alias("n"))
-    probe = probe.select("y", "ny", "n", F.explode(numbers).alias("i")).select("y", "ny", "n", "i", F.explode(F.sequence(F.lit(-tau), F.lit(tau))).alias("s"))
-    begin = _start(F.col("n"), F.col("i"), k) + F.col("s")
-    size = _size(F.col("n"), F.col("i"), k)
-    probe = probe.where((begin >= 0) & (begin + size <= F.col("ny"))).select("y", "n", "i", F.substring(F.col("y"), begin + 1, size).alias("seg")).distinct()
-    got = index.join(probe, ["n", "i", "seg"]).where("x <> y").select(F.least("x", "y").alias("a"), F.greatest("x", "y").alias("b"))
+    numbers, key = F.array(*[F.lit(i) for i in range(k)]), lambda text, begin, size: F.xxhash64("n", "i", F.substring(text, begin + 1, size))
+    start, size = _start(F.col("n"), F.col("i"), k), _size(F.col("n"), F.col("i"), k)
+    index = m.where(F.col("n") >= k).select("id", "masked", "n", F.explode(numbers).alias("i")).select(F.col("id").alias("ix"), key(F.col("masked"), start, size).alias("key"))
+    probe = m.where(F.col("n") >= k).select("id", "masked", F.col("n").alias("ny"), F.explode(F.sequence(F.greatest(F.lit(k), F.col("n") - tau), F.col("n"))).alias("n"))
+    more = F.col("ny") - F.col("n")
+    low, high = F.greatest(-F.col("i"), more - (tau - F.col("i"))), F.least(F.col("i"), more + (tau - F.col("i")))
+    probe = probe.select("id", "masked", "ny", "n", F.explode(numbers).alias("i")).where(low <= high)
+    probe = probe.select("id", "masked", "ny", "n", "i", F.explode(F.sequence(low, high)).alias("s"))
+    begin = start + F.col("s")
+    probe = probe.where((begin >= 0) & (begin + size <= F.col("ny"))).select(F.col("id").alias("iy"), key(F.col("masked"), begin, size).alias("key"))
+    got = index.join(probe, "key").where("ix <> iy").select("ix", "iy")
     # messages too short to be cut are compared with all that are near in length
-    short = m.where(F.col("n") < k).select(F.col("masked").alias("x"))
-    near = m.where(F.col("n") < k + tau).select(F.col("masked").alias("y"))
-    got = got.union(short.join(near, F.col("x") != F.col("y")).select(F.least("x", "y"), F.greatest("x", "y")))
-    return _verified(got.distinct(), tau)
+    short = m.where(F.col("n") < k).select(F.col("id").alias("ix"))
+    near = m.where(F.col("n") < k + tau).select(F.col("id").alias("iy"))
+    got = got.union(short.join(near, F.col("ix") != F.col("iy")).select("ix", "iy"))
+    return got.select(F.least("ix", "iy").alias("ix"), F.greatest("ix", "iy").alias("iy")).distinct()
+
+
+def count_ids(messages: DataFrame, tau: int) -> DataFrame:
+    """n2, n3: how many distinct messages, and how many IDs assign_ids gives them by transitive links, without naming the IDs: those of no edge, and the components of the others."""
+    m = messages.select("masked").where("masked is not null").distinct()
+    near, m = near_by_number(m, tau)
+    part = components(near.select(F.col("ia").alias("a"), F.col("ib").alias("b")))
+    linked = part.agg(F.count(F.lit(1)).alias("linked"), F.count_distinct("component").alias("groups"))
+    return m.agg(F.count(F.lit(1)).alias("n2")).crossJoin(linked).select("n2", (F.col("n2") - F.col("linked") + F.col("groups")).alias("n3"))
 
 
 def q_grams(column: str | Column, q: int = 3) -> Column:
