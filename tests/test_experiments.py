@@ -91,3 +91,29 @@ def test_online_scores_by_learnt_rules(spark):
     before = [max((got[e] for e, t in rows if f - 330_000_000 <= t < f - 300_000_000), default=0.0) for (f,) in found]
     level = sorted(got.values())[int(len(got) * 0.9)]
     assert sum(x > level for x in before) > 0.5 * len([x for x in before if x])
+
+
+def test_slabs_are_the_long_form_without_its_rows(spark, small):
+    """Counts, trained models and scores of the windows of a slab's anchors, as from a row for each anchor and event; many anchors share a moment here."""
+    from logsift.operators import hsmm, predict, slabs
+
+    e = stored(fx.hard_log(spark, small).where("ts_us % 3 = 0").withColumn("k", F.explode(F.sequence(F.lit(0), F.lit(2)))), "e")
+    log = e.select((F.col("event_id") + F.col("k") * 10**6).alias("event_id"), F.expr("ts_us + k div 2 * 40000000").alias("ts_us"), "sym")
+    data = baselines.Prepared(log, fx.failures(spark, small), w.CUT_US, rate=0.5)
+    train, test = (stored(x, "x") for x in (data.train, data.test))
+    normal = train.where("label = 0")
+    assert sorted(map(tuple, data.normal.select("sym", "n").collect())) == sorted(map(tuple, normal.groupBy("sym").count().collect()))
+    packed = hsmm.coded(train.select("seq_id", "event_id", "ts_us", "sym", F.col("label").cast("long").alias("group_id")), data.codes)
+    more = slabs.Normal(data.slabs, data.window, data.code_of, *data.delays)
+    a, b = ({r["model_id"]: hsmm.from_row(r.asDict()) for r in m.collect()} for m in (hsmm.train_groups(packed, 2, data.n_symbols, 3), hsmm.train_groups(packed.where("group_id = 1"), 2, data.n_symbols, 3, more=more)))
+    assert a.keys() == b.keys() == {0, 1} and all(abs(getattr(a[g], k) - getattr(b[g], k)).max() < 1e-9 for g in a for k in ("pi", "p", "rate", "b"))
+    a[2] = hsmm.init(2, data.n_symbols, "other")
+    models = spark.createDataFrame([hsmm.to_row(g, m) for g, m in a.items()], hsmm.MODEL)
+    rules = spark.createDataFrame([(g, win, s, 1.0, True) for g in (1, 2) for win in range(6) for s in range(0, 126) if (g + win + s) % 3], "group_id long, win int, sym int, x double, passes boolean")
+    copies = test.crossJoin(spark.createDataFrame([(1,), (2,)], "group_id long"))
+    for rows, passing in ((copies, None), (baselines.noise.apply(baselines.noise.windows(copies, lead=data.lead), rules), {g: {(r["win"], r["sym"]) for r in rules.collect() if r["group_id"] == g} for g in (1, 2)})):
+        coded = stored(hsmm.coded(rows.select("seq_id", "event_id", "ts_us", "sym", "group_id"), data.codes), "coded")
+        for mode in ("max", "mixture"):
+            want = {r["seq_id"]: r["score"] for r in predict.score(coded, test.select("seq_id").distinct(), models, mode).collect()}
+            got = {r["seq_id"]: r["score"] for r in slabs.scores(data.slabs, data.window, data.code_of, a, passing, mode).collect()}
+            assert got.keys() == want.keys() and len(got) > 100 and max(abs(got[k] - want[k]) for k in want) < 1e-6
