@@ -2,8 +2,6 @@
 
 from __future__ import annotations
 
-import bisect
-import math
 from collections.abc import Iterator
 
 import numpy as np
@@ -12,7 +10,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 from pyspark.sql.streaming.stateful_processor import StatefulProcessor, StatefulProcessorHandle
 
-from ..operators import hsmm
+from ..operators import hsmm, slabs
 
 
 def availability(calls: DataFrame, limit_ms: float = 250.0, delay: str = "10 minutes") -> DataFrame:
@@ -62,48 +60,40 @@ class OnlinePredictor(StatefulProcessor):
     def __init__(self, models: dict, rules: dict, codes: dict, window_us: int, lead_us: int, length_us: int, timers: bool = False):
         self.models, self.rules, self.codes, self.timers = models, rules, codes, timers
         self.window_us, self.lead_us, self.length_us = window_us, lead_us, length_us
+        self.count = -(-window_us // length_us)
+        self.passing = {g: rules.get(g) for g in models}  # a group without rules keeps every symbol
 
     def init(self, handle: StatefulProcessorHandle) -> None:
         self.handle = handle
         self.events = handle.getListState("events", "ts_us long, event_id long, sym int")
 
     def handleInputRows(self, key, rows: Iterator[pd.DataFrame], timerValues) -> Iterator[pd.DataFrame]:
-        kept = sorted((int(r[0]), int(r[1]), int(r[2])) for r in self.events.get())
-        new = sorted((int(t), int(i), int(s)) for pdf in rows for t, i, s in zip(pdf["ts_us"], pdf["event_id"], pdf["sym"]))
-        out, first, everything = [], 0, sorted(set(kept) | set(new))
-        for t, i, _ in new:  # in order, so the window's older end only moves on
-            while everything[first][0] <= t - self.window_us:
-                first += 1
-            end = bisect.bisect_right(everything, (t, i, math.inf), first)
-            out.append((key[0], i, t, self.score(everything[first:end], t)))
-        if everything:
-            last = everything[-1][0]
-            self.events.put([e for e in everything if e[0] > last - self.window_us])
+        kept = [(int(r[0]), int(r[1]), int(r[2])) for r in self.events.get()]
+        frames = [pdf[["ts_us", "event_id", "sym"]].astype("int64") for pdf in rows]
+        new = pd.concat([*frames, pd.DataFrame([], columns=["ts_us", "event_id", "sym"], dtype="int64")]).sort_values(["ts_us", "event_id", "sym"], ignore_index=True)
+        every = pd.concat([pd.DataFrame(kept, columns=["ts_us", "event_id", "sym"], dtype="int64"), new]).drop_duplicates().sort_values(["ts_us", "event_id", "sym"], ignore_index=True)
+        ts, sym, now = (x.to_numpy(np.int64) for x in (every["ts_us"], every["sym"], new["ts_us"]))
+        # a window ends with the event itself, so later ones of its moment are not in it
+        place = pd.Series(np.arange(1, len(every) + 1), index=pd.MultiIndex.from_frame(every[["ts_us", "event_id"]]))
+        end = place.groupby(level=[0, 1]).max().reindex(pd.MultiIndex.from_frame(new[["ts_us", "event_id"]])).to_numpy(np.int64)
+        if len(every):
+            last = int(ts[-1])
+            self.events.put([tuple(e) for e in every[ts > last - self.window_us].itertuples(index=False, name=None)])
             if self.timers:
                 for old in self.handle.listTimers():
                     self.handle.deleteTimer(old)
                 self.handle.registerTimer((last + self.window_us) // 1000 + 1)
-        yield pd.DataFrame(out, columns=["key", "event_id", "ts_us", "score"])
+        yield pd.DataFrame({"key": [key[0]] * len(new), "event_id": new["event_id"], "ts_us": now, "score": self.scores(ts, sym, now, end)}, columns=["key", "event_id", "ts_us", "score"])
 
     def handleExpiredTimer(self, key, timerValues, expiredTimerInfo) -> Iterator[pd.DataFrame]:
         """The watermark has left the window of the key's last event behind: nothing of its state can matter again."""
         self.events.clear()
         yield pd.DataFrame([], columns=["key", "event_id", "ts_us", "score"])
 
-    def score(self, inside: list, now: int) -> float:
-        best = None
-        for g, m in self.models.items():
-            if g == 0:
-                continue
-            passing = self.rules.get(g)
-            seq = [e for e in inside if passing is None or ((now - e[0]) // self.length_us, e[2]) in passing]
-            t = np.array([e[0] for e in seq], float) / 1e6
-            y = np.array([self.codes.get(e[2], -1) for e in seq], np.int64)
-            tau = np.diff(t, prepend=t[:1])
-            gain = hsmm.log_likelihood(m, tau, y) - hsmm.log_likelihood(self.models[0], tau, y) if len(seq) else None
-            if gain is not None and (best is None or gain > best):
-                best = gain
-        return best if best is not None else 0.0
+    def scores(self, ts: np.ndarray, sym: np.ndarray, now: np.ndarray, end: np.ndarray) -> np.ndarray:
+        """Of the windows that end at `now`, with the first `end` of the events in order: the largest gain of a group, 0 where no filter leaves anything."""
+        begin = np.searchsorted(ts, now - self.window_us, "right")
+        return slabs.best(slabs.gains(ts, sym, slabs.coding(self.codes)(sym), now, begin, end, self.models, self.passing, self.length_us, self.count), "max")
 
     def close(self) -> None:
         pass

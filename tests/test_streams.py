@@ -2,6 +2,7 @@
 
 import time
 
+import numpy as np
 import pytest
 from pyspark.sql import functions as F
 
@@ -93,3 +94,26 @@ def test_a_late_warning_is_dropped(spark, tmp_path):
     f = in_files(spark, f"{tmp_path}/f", [[(7, 400)], [(8, 5400)], [(9, 9400)], [(10, 9999)]], "failure_id int, s long", "failed_at")
     got = run(streams.matched(w, f, "host", 300, 300), tmp_path, "late_matched")
     assert sorted(map(tuple, got.collect())) == [(1, 7), (2, 8), (4, 9)]
+
+
+def test_online_scores_are_of_each_window_so_far():
+    """As from a loop over events: a window ends with its event, also among others of its moment; a group without rules keeps all."""
+    from logsift.streaming.streams import OnlinePredictor
+
+    rng = np.random.default_rng(4)
+    models = {g: hsmm.init(2, 6, f"m{g}") for g in (0, 1, 2)}
+    rules = {1: {(w, s) for w in range(6) for s in range(6) if (w + s) % 3}}
+    p = OnlinePredictor(models, rules, {s: s for s in range(6)}, 300_000_000, 300_000_000, 50_000_000)
+    ts = np.sort(rng.integers(0, 60, 200)) * 10_000_000
+    sym = rng.integers(0, 7, 200)  # 6 is outside
+    got = p.scores(ts, sym, ts, np.arange(1, 201))
+    for k in range(200):
+        inside = [j for j in range(k + 1) if ts[j] > ts[k] - 300_000_000]
+        best = None
+        for g in (1, 2):
+            seq = [j for j in inside if g == 2 or ((ts[k] - ts[j]) // 50_000_000, sym[j]) in rules[1]]
+            t, y = ts[seq] / 1e6, np.where(sym[seq] < 6, sym[seq], -1)
+            if seq:
+                gain = hsmm.log_likelihood(models[g], np.diff(t, prepend=t[:1]), y) - hsmm.log_likelihood(models[0], np.diff(t, prepend=t[:1]), y)
+                best = gain if best is None or gain > best else best
+        assert abs(got[k] - (best or 0.0)) < 1e-9, k
